@@ -13,15 +13,56 @@ def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixture_digest(table(spark, sf_dir, "documents"))
 
 
+def op3_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from regroup.llm.near_dedup import similar_components
+
+    return similar_components(table(spark, sf_dir, "documents"), words=2)
+
+
+def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from regroup.llm.language_id import identify
+
+    return identify(table(spark, sf_dir, "documents"))
+
+
+def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from regroup.llm.decontaminate import contaminated
+
+    return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from regroup.llm.exact_dedup import exact_duplicates
 
     return exact_duplicates(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_mix_sources, op8_exact_dedup)}
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from regroup.llm.quality import fit, score
+
+    docs = table(spark, sf_dir, "documents")
+    return score(docs, fit(docs, table(spark, sf_dir, "labels")))
+
+
+QUERIES = {f.__name__: f for f in (op2_mix_sources, op3_minhash_near_dedup, op5_language_id, op7_decontaminate, op8_exact_dedup, op10_quality)}
 
 ORACLE_SQL = {
+    "op3_minhash_near_dedup": r"""
+        WITH RECURSIVE w AS (
+            SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws
+            FROM documents),
+        s AS (
+            SELECT doc_id, CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) = 1 THEN ws
+                ELSE list_distinct(list_transform(range(1, len(ws)), lambda i: ws[i] || ' ' || ws[i + 1])) END AS items FROM w),
+        e AS (SELECT doc_id, len(items) AS n, md5(unnest(items)) AS item FROM s),
+        p AS (
+            SELECT a.doc_id AS x, b.doc_id AS y, any_value(a.n) AS n, any_value(b.n) AS m, count(*) AS k
+            FROM e a JOIN e b ON a.item = b.item AND a.doc_id < b.doc_id AND least(a.n, b.n) * 100 >= greatest(a.n, b.n) * 80
+            GROUP BY ALL HAVING 100 * count(*) >= 80 * (any_value(a.n) + any_value(b.n) - count(*))),
+        g AS (SELECT x, y FROM p UNION ALL SELECT y, x FROM p),
+        r AS (SELECT doc_id AS id, doc_id AS root FROM documents UNION SELECT g.y, r.root FROM r JOIN g ON g.x = r.id),
+        c AS (SELECT id, min(root) AS component_id FROM r GROUP BY id)
+        SELECT s.doc_id, CAST(len(items) AS BIGINT) AS n_shingles, component_id, component_id = s.doc_id AS kept FROM s JOIN c ON c.id = s.doc_id""",
     "op8_exact_dedup": """
         WITH d AS (SELECT doc_id, sha256(regexp_replace(coalesce(text, ''), '[\\x20\\x09-\\x0D]+', ' ', 'g')) AS text_sha256 FROM documents)
         SELECT doc_id, min(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = min(doc_id) OVER w AS kept, text_sha256
