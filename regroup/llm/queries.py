@@ -7,6 +7,12 @@ from pyspark.sql import DataFrame, SparkSession
 from regroup.llm.common import table
 
 
+def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from regroup.llm.token_counts import default_vocabulary, read_pieces, token_counts
+
+    return token_counts(table(spark, sf_dir, "documents"), read_pieces(default_vocabulary()))
+
+
 def op2_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     from regroup.llm.mixing import mixture_digest
 
@@ -19,6 +25,12 @@ def op3_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return similar_components(table(spark, sf_dir, "documents"), words=2)
 
 
+def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from regroup.llm.pii import digest
+
+    return digest(table(spark, sf_dir, "documents"))
+
+
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     from regroup.llm.language_id import identify
 
@@ -44,7 +56,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(docs, fit(docs, table(spark, sf_dir, "labels")))
 
 
-QUERIES = {f.__name__: f for f in (op2_mix_sources, op3_minhash_near_dedup, op5_language_id, op7_decontaminate, op8_exact_dedup, op10_quality)}
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_mix_sources, op3_minhash_near_dedup, op4_pii, op5_language_id, op7_decontaminate, op8_exact_dedup, op10_quality)}
 
 ORACLE_SQL = {
     "op3_minhash_near_dedup": r"""
