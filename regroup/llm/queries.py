@@ -37,6 +37,12 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(table(spark, sf_dir, "documents"))
 
 
+def op6_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from regroup.llm.html_extract import extract_pages
+
+    return extract_pages(table(spark, sf_dir, "pages"))
+
+
 def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     from regroup.llm.decontaminate import contaminated
 
@@ -56,7 +62,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(docs, fit(docs, table(spark, sf_dir, "labels")))
 
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op2_mix_sources, op3_minhash_near_dedup, op4_pii, op5_language_id, op7_decontaminate, op8_exact_dedup, op10_quality)}
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_mix_sources, op3_minhash_near_dedup, op4_pii, op5_language_id, op6_html_extraction, op7_decontaminate, op8_exact_dedup, op10_quality)}
 
 ORACLE_SQL = {
     "op3_minhash_near_dedup": r"""
