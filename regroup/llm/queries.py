@@ -55,6 +55,12 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op9_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from regroup.llm.repeats import repeats_digest
+
+    return repeats_digest(table(spark, sf_dir, "documents"))
+
+
 def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     from regroup.llm.quality import fit, score
 
@@ -62,7 +68,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(docs, fit(docs, table(spark, sf_dir, "labels")))
 
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op2_mix_sources, op3_minhash_near_dedup, op4_pii, op5_language_id, op6_html_extraction, op7_decontaminate, op8_exact_dedup, op10_quality)}
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_mix_sources, op3_minhash_near_dedup, op4_pii, op5_language_id, op6_html_extraction, op7_decontaminate, op8_exact_dedup, op9_suffix_array_dedup, op10_quality)}
 
 ORACLE_SQL = {
     "op3_minhash_near_dedup": r"""
@@ -81,6 +87,22 @@ ORACLE_SQL = {
         r AS (SELECT doc_id AS id, doc_id AS root FROM documents UNION SELECT g.y, r.root FROM r JOIN g ON g.x = r.id),
         c AS (SELECT id, min(root) AS component_id FROM r GROUP BY id)
         SELECT s.doc_id, CAST(len(items) AS BIGINT) AS n_shingles, component_id, component_id = s.doc_id AS kept FROM s JOIN c ON c.id = s.doc_id""",
+    "op9_suffix_array_dedup": """
+        WITH d AS (SELECT doc_id, encode(coalesce(text, '')) AS b FROM documents),
+        n AS (SELECT doc_id, b, octet_length(b) AS n FROM d),
+        w AS (SELECT doc_id, s, md5(b[s + 1:s + 400]) AS h FROM (SELECT doc_id, b, unnest(range(0, n - 399)) AS s FROM n WHERE n >= 400)),
+        r AS (SELECT doc_id, s FROM (SELECT doc_id, s, count(*) OVER (PARTITION BY h) AS k FROM w) WHERE k > 1),
+        g AS (SELECT doc_id, s, CASE WHEN s - lag(s) OVER (PARTITION BY doc_id ORDER BY s) <= 400 THEN 0 ELSE 1 END AS fresh FROM r),
+        i AS (SELECT doc_id, s, sum(fresh) OVER (PARTITION BY doc_id ORDER BY s) AS run FROM g),
+        u AS (SELECT doc_id, run, min(s) AS lo, max(s) + 400 AS hi FROM i GROUP BY ALL),
+        p AS (SELECT doc_id, lo, hi, coalesce(lag(hi) OVER (PARTITION BY doc_id ORDER BY lo), 0) AS since FROM u),
+        k AS (
+            SELECT p.doc_id, sum(hi - lo) AS n_removed, count(*) AS n_spans,
+                string_agg(CASE WHEN lo > since THEN hex(b[since + 1:lo]) ELSE '' END, '' ORDER BY lo) || CASE WHEN max(hi) < any_value(n) THEN hex(any_value(b)[max(hi) + 1:any_value(n)]) ELSE '' END AS kept
+            FROM p JOIN n ON n.doc_id = p.doc_id GROUP BY p.doc_id)
+        SELECT n.doc_id, CAST(n AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans,
+            CASE WHEN k.doc_id IS NULL THEN sha256(b) ELSE sha256(unhex(kept)) END AS kept_sha256
+        FROM n LEFT JOIN k ON k.doc_id = n.doc_id""",
     "op8_exact_dedup": """
         WITH d AS (SELECT doc_id, sha256(regexp_replace(coalesce(text, ''), '[\\x20\\x09-\\x0D]+', ' ', 'g')) AS text_sha256 FROM documents)
         SELECT doc_id, min(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = min(doc_id) OVER w AS kept, text_sha256
