@@ -6,9 +6,9 @@
 2. Documents with equal sets become one node (the least doc_id), so a group of copies is one node.
 3. In each bucket, every node is paired with the bucket's least node only: a star. Pairs are confirmed on the full sets.
 4. A star can miss a link between two of its leaves. So buckets whose nodes lie in different components afterwards are taken up
-   again: nodes outside the bucket's largest component are compared with all nodes of other components there, if they are few;
-   a bucket in which they are many is split by agreement in a second band (a pair of similarity 0.8 agrees in one band
-   only with probability below 0.0001), then compared. No pair is dropped for a group's size.
+   again. In one of at most FEW nodes, the nodes outside its largest component are paired with those of other components. Larger ones
+   are joined into units by their largest component: in blocks of UNIT nodes, an inverted index of the full sets compares the nodes
+   outside it with the whole unit, and only links leave a task. No pair is dropped for a group's size.
 5. Components of the confirmed links.
 
 Cases: null or empty text, or white space only, has an empty set, links with nothing and stays; a text of fewer words than a shingle is
@@ -30,8 +30,8 @@ from regroup.plans.staging import narrow_side, stage
 
 BANDS, ROWS = 40, 6
 SIMILARITY_PERCENT = 80
-#: Nodes of a bucket outside its largest component that are compared with the whole bucket at once.
-FEW = 16
+#: Nodes of a bucket that is compared pair by pair, and nodes of a block of a larger unit.
+FEW, UNIT = 32, 3000
 #: Document ids (8 bytes) that a broadcast may hold.
 BROADCAST_ROWS = 1 << 20
 
@@ -134,6 +134,49 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.where(inter * 100 >= union * percent).select("a", "b")
 
 
+def block_links(nodes: np.ndarray, components: np.ndarray, sets: list[np.ndarray], asks: np.ndarray, percent: int) -> tuple[list[int], list[int]]:
+    """Links between the nodes that ask and any node of another component: one for each component that a node links to."""
+    sizes = np.array([len(x) for x in sets], np.int64)
+    owner = np.repeat(np.arange(len(sets)), sizes)
+    items = np.concatenate(sets) if sets else np.zeros(0, np.int64)
+    order = np.argsort(items, kind="stable")
+    known, first = np.unique(items[order], return_index=True)
+    bounds, posting = np.append(first, len(items)), owner[order]
+    a: list[int] = []
+    b: list[int] = []
+    for i in np.flatnonzero(asks):
+        at = np.searchsorted(known, sets[i])
+        lo, many = bounds[at], bounds[at + 1] - bounds[at]
+        spots = np.repeat(lo - np.concatenate(([0], np.cumsum(many)[:-1])), many) + np.arange(many.sum())
+        inter = np.bincount(posting[spots], minlength=len(sets))
+        union = sizes + sizes[i] - inter
+        hit = np.flatnonzero((inter * 100 >= union * percent) & (components != components[i]))
+        if len(hit):
+            _, one = np.unique(components[hit], return_index=True)
+            a += [int(nodes[i])] * len(one)
+            b += nodes[hit[one]].tolist()
+    return a, b
+
+
+def _unit_links(asked: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """asked(unit, node, component, asks) -> confirmed links(a, b). Blocks of members meet blocks of those that ask."""
+    sizes = asked.groupBy("unit").agg(F.ceil(F.count("*") / UNIT).cast("int").alias("blocks"), F.ceil(F.sum(F.col("asks").cast("int")) / UNIT).cast("int").alias("ask_blocks"))
+    rows = asked.join(sizes, "unit").join(sets, "node")
+    spread = F.xxhash64(F.lit("unit"), "node")
+    members = rows.select("*", F.pmod(spread, F.col("blocks")).alias("m"), F.explode(F.sequence(F.lit(0), F.col("ask_blocks") - 1)).alias("q")).withColumn("asks", F.lit(False))
+    asking = rows.where("asks").select("*", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("m"), F.pmod(spread, F.col("ask_blocks")).alias("q"))
+    both = members.select("unit", "m", "q", "node", "component", "items", "asks").union(asking.select("unit", "m", "q", "node", "component", "items", "asks"))
+
+    def solve(table: pa.Table) -> pa.Table:
+        lists = table.column("items").combine_chunks()
+        off, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
+        own = [flat[lo:hi] for lo, hi in zip(off, off[1:], strict=False)]
+        a, b = block_links(table.column("node").to_numpy(), table.column("component").to_numpy(), own, table.column("asks").to_numpy(zero_copy_only=False), percent)
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return both.groupBy("unit", "m", "q").applyInArrow(solve, "a long, b long")
+
+
 def _possible(n: str, m: str, percent: int):
     """The smaller set is large enough for the pair to be similar."""
     return F.least(n, m) * 100 >= F.greatest(n, m) * percent
@@ -154,31 +197,20 @@ def similar_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     stars = members.where("node <> centre").where(_possible("n", "m", percent)).select(F.col("centre").alias("a"), F.col("node").alias("b")).distinct()
     links = stage(_confirmed(stars, sets, percent), "links")
     found = connected_components(links)
-    open_rows, level = members.select("key", "node", "n"), 0
-    while True:
-        labelled = stage(open_rows.join(found, "node", "left").withColumn("component", F.coalesce("component", "node")), "labelled")
-        mixed = labelled.groupBy("key", "component").agg(F.count("*").alias("k")).groupBy("key").agg(F.sum("k").alias("all"), F.max(F.struct("k", "component")).alias("main"), F.count("*").alias("parts")).where("parts > 1")
-        mixed = mixed.select("key", F.col("main.component").alias("main"), (F.col("all") - F.col("main.k")).alias("minor"))
-        rest = stage(labelled.join(mixed, "key"), "rest")
-        if rest.isEmpty():
-            break
-        many = (F.col("minor") > FEW) & F.lit(level < 2)
-        few = rest.where(~many)
-        outer = few.where("component <> main").select("key", F.col("node").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-        pairs = outer.join(few.select("key", F.col("node").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb")), "key").where("ca <> cb").where(_possible("na", "nb", percent))
-        pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        more = stage(_confirmed(pairs, sets, percent), "links")
-        links = stage(links.union(more), "links") if not more.isEmpty() else links
-        found = connected_components(links) if not more.isEmpty() else found
-        level += 1
-        wide = rest.where(many)
-        if level > 2 or wide.isEmpty():
-            break
-        bands_of = leaders.select(F.col("doc_id").alias("node"), "keys")
-        finer = wide.select("key", "node", "n").join(bands_of, "node").select("node", "n", "key", F.explode("keys").alias("other")).where("key <> other")
-        finer = finer.select(F.xxhash64(F.least("key", "other"), F.greatest("key", "other")).alias("key"), "node", "n").distinct()
-        shared = finer.groupBy("key").agg(F.min("node").alias("lo"), F.max("node").alias("hi")).where("lo < hi").select("key")
-        open_rows = finer.join(shared, "key", "left_semi")
+    labelled = stage(members.select("key", "node", "n").join(found, "node", "left").withColumn("component", F.coalesce("component", "node")), "labelled")
+    parts = labelled.groupBy("key", "component").agg(F.count("*").alias("k")).groupBy("key").agg(F.sum("k").alias("all"), F.max(F.struct("k", "component")).alias("main"), F.count("*").alias("parts")).where("parts > 1")
+    rest = stage(labelled.join(parts.select("key", "all", F.col("main.component").alias("main")), "key"), "rest")
+    small = rest.where(F.col("all") <= FEW)
+    outer = small.where("component <> main").select("key", F.col("node").alias("x"), F.col("n").alias("nx"), F.col("component").alias("cx"))
+    pairs = outer.join(small.select("key", F.col("node").alias("y"), F.col("n").alias("ny"), F.col("component").alias("cy")), "key").where("cx <> cy").where(_possible("nx", "ny", percent))
+    more = _confirmed(pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), sets, percent)
+    large = rest.where(F.col("all") > FEW)
+    if not large.isEmpty():
+        asked = large.groupBy(F.col("main").alias("unit"), "node", "component").agg(F.max(F.col("component") != F.col("main")).alias("asks"))
+        more = more.union(_unit_links(stage(asked, "asked"), sets, percent))
+    more = stage(more, "more")
+    if not more.isEmpty():
+        found = connected_components(links.union(more))
     named = narrow.join(found.withColumnRenamed("node", "linked"), F.col("node") == F.col("linked"), "left")
     component = F.coalesce("component", "node", "doc_id")
     return named.select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))
