@@ -19,22 +19,23 @@ def u32_from_md5(text: Column) -> Column:
     return F.conv(F.substring(F.md5(text.cast("binary")), 1, 8), 16, 10).cast("bigint")
 
 
-def shingle_hashes(text: Column, k: int = 4) -> Column:
-    """32-bit hashes of all runs of k space-separated tokens; of the whole text if it has fewer."""
-    words = F.split(text, " ", -1)
+def shingle_hashes(words: Column, text: Column, k: int = 4) -> Column:
+    """32-bit hashes of all runs of k tokens; of the whole text if it has fewer. words must be a column, not an expression: a lambda would evaluate it anew."""
     runs = F.transform(F.sequence(F.lit(1), F.size(words) - k + 1), lambda i: u32_from_md5(F.array_join(F.slice(words, i, k), " ")))
     return F.when(F.size(words) >= k, runs).otherwise(F.array(u32_from_md5(text)))
 
 
-def features_sql(df: DataFrame, text: str, k: int = 4, n: int = 16, seed: int = 17) -> DataFrame:
-    """Add features: the maximum of each linear permutation modulo 2^32 over the text's shingles."""
-    hashed = df.withColumn("hashes", F.array_distinct(shingle_hashes(F.coalesce(F.col(text), F.lit("")), k)))
-    one = [F.aggregate("hashes", F.lit(-1).cast("bigint"), _most(m, a)) for m, a in permutation_constants(n, seed)]
-    return hashed.withColumn("features", F.array(*one)).drop("hashes")
+def features_sql(df: DataFrame, keys: list[str], text: str, k: int = 4, n: int = 16, seed: int = 17) -> DataFrame:
+    """(keys, features): the maximum of each linear permutation modulo 2^32 over the text's shingles.
 
-
-def _most(mul: int, add: int):
-    return lambda s, h: F.greatest(s, (h * F.lit(mul).cast("bigint") + F.lit(add).cast("bigint")) % F.lit(2**32).cast("bigint"))
+    One row per shingle and a plain maximum: compiled code and a partial aggregation, so a long text is never one array of results.
+    """
+    body = F.coalesce(F.col(text), F.lit(""))
+    cut = df.select(*keys, body.alias("body"), F.split(body, " ", -1).alias("words"))
+    rows = cut.select(*keys, F.explode(F.array_distinct(shingle_hashes(F.col("words"), F.col("body"), k))).alias("h"))
+    big = F.lit(2**32).cast("bigint")
+    most = [F.max((F.col("h") * F.lit(m).cast("bigint") + F.lit(a).cast("bigint")) % big).alias(f"f{j}") for j, (m, a) in enumerate(permutation_constants(n, seed))]
+    return rows.groupBy(*keys).agg(*most).select(*keys, F.array(*[f"f{j}" for j in range(n)]).alias("features"))
 
 
 def superfeatures(df: DataFrame, slots: int = 4, per: int = 4) -> DataFrame:

@@ -1 +1,161 @@
-"""Placeholder."""
+"""Tier migration over the documents: a file is a source's generation, a chunk is a document."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from regroup.config import ARCHIVE
+from regroup.functions.codecs import Codec
+from regroup.operators import archive as ar
+from regroup.operators.metrics import cumulative_saving, phase_factors
+from regroup.plans.staging import stage
+from regroup.queries.core import _sql_features, _sql_sorted, text_chunks
+from regroup.queries.registry import query
+from regroup.sources.tables import generations, load_table
+
+GENERATIONS = 3
+
+
+def files(spark, sf_dir, n: int = GENERATIONS) -> DataFrame:
+    """a_docs: one row per document of each backup."""
+    docs = generations(load_table(spark, sf_dir, "documents"), n)
+    return docs.select(F.col("source").alias("file_id"), F.col("generation").cast("int").alias("generation"), F.col("doc_id").alias("seq"), (F.col("generation").cast("bigint") * (1 << 36) + F.col("doc_id")).alias("pos"), F.col("text").alias("body"))
+
+
+def store(spark, sf_dir, region_bytes: int = 32 << 10) -> ar.Store:
+    return ar.build_store(files(spark, sf_dir), ARCHIVE, region_bytes)
+
+
+_FILES = f"""g AS (SELECT doc_id, source, unnest(range(0, {GENERATIONS})) AS generation, text AS raw FROM documents),
+    a_docs AS (SELECT source AS file_id, CAST(generation AS INT) AS generation, doc_id AS seq, CASE WHEN generation > 0 AND (doc_id + generation) % 7 = 0 THEN 'rev ' || generation || chr(10) || raw
+        WHEN generation > 0 AND (doc_id + generation) % 7 = 1 THEN replace(raw, '. ', '; ') ELSE raw END AS text FROM g WHERE generation = 0 OR (doc_id + generation) % 10 <> 0)"""
+_SQL = f"{_sql_features(12, 3)}, {_sql_sorted(3)}, m AS (SELECT c3.pos, coalesce(leader, c3.pos) AS leader, CAST(strlen(t.text) AS BIGINT) AS n FROM c3 JOIN t ON c3.pos = t.pos)"
+_PHASES = f"""{_SQL}, k AS (SELECT leader, CAST(sum(n) AS BIGINT) AS bytes, CASE WHEN count(*) = 1 THEN 1 ELSE 0 END AS single FROM m GROUP BY leader),
+    q AS (SELECT leader, row_number() OVER w - 1 AS cluster_no, least(3, 1 + CAST(floor((sum(bytes) OVER w - bytes) * 3.0 / (SELECT sum(bytes) FROM k)) AS INT)) AS phase FROM k WINDOW w AS (ORDER BY single, bytes DESC, leader))"""
+
+
+@query("SELECT event_id FROM events WHERE ts < TIMESTAMP '2024-01-31' AND ts >= TIMESTAMP '2024-01-17'")
+def archive_candidates(spark, sf_dir):
+    return ar.select_candidates(load_table(spark, sf_dir, "events"), "2024-01-31", 14).select("event_id")
+
+
+def text_members(spark, sf_dir) -> DataFrame:
+    """Distinct texts as chunks of a store: fp, pos, byte_len, sf (12 features in 3 slots)."""
+    sizes = load_table(spark, sf_dir, "documents").groupBy("text").agg(F.min("doc_id").alias("pos")).select("pos", F.sha2(F.col("text").cast("binary"), 256).alias("fp"), F.octet_length("text").cast("bigint").alias("byte_len"))
+    return stage(text_chunks(spark, sf_dir, 12, 3).join(sizes, "pos").select("fp", "pos", "byte_len", "sf"), "members")
+
+
+@query(f"WITH {_SQL} SELECT pos, leader FROM m")
+def archive_clusters(spark, sf_dir):
+    return ar.clusters_of(text_members(spark, sf_dir)).select("pos", "leader")
+
+
+@query(f"WITH {_PHASES} SELECT pos, m.leader, cluster_no, phase FROM m JOIN q ON m.leader = q.leader")
+def archive_phases(spark, sf_dir):
+    return ar.assign_phase(ar.clusters_of(text_members(spark, sf_dir))).select("pos", "leader", "cluster_no", "phase")
+
+
+@query(f"WITH {_PHASES} SELECT pos, phase, CAST(floor((sum(n) OVER (PARTITION BY phase ORDER BY cluster_no, pos) - n) / 131072) AS BIGINT) AS region_no FROM m JOIN q ON m.leader = q.leader")
+def archive_region_assignment(spark, sf_dir):
+    return ar.pack_regions(ar.assign_phase(ar.clusters_of(text_members(spark, sf_dir)))).select("pos", "phase", "region_no")
+
+
+@query(f"WITH {_SQL} SELECT count(*) AS wanted, count(*) AS passed FROM m WHERE pos % 3 = 0")
+def archive_bloom_no_false_negatives(spark, sf_dir):
+    """All wanted chunks pass the filters that were built from them."""
+    members = text_members(spark, sf_dir)
+    wanted = members.where("pos % 3 = 0")
+    filters = [ar.bloom_build(wanted.select(F.get("sf", F.lit(s)).alias("v")), 0.01) for s in range(3)]
+    passed = ar.bloom_might_contain(members.select("pos", "sf"), filters).where("pos % 3 = 0")
+    return wanted.agg(F.count("*").alias("wanted")).join(passed.agg(F.count("*").alias("passed")))
+
+
+@query(f"WITH {_FILES} SELECT file_id, generation, CAST(sum(strlen(text)) AS BIGINT) AS n_bytes, sha256(string_agg(text, '' ORDER BY seq)) AS sha256 FROM a_docs GROUP BY ALL")
+def archive_rebuild_all_files(spark, sf_dir):
+    return ar.read_back(store(spark, sf_dir))
+
+
+@query(f"WITH {_FILES} SELECT 'archive' AS tier, 1 AS version, count(DISTINCT sha256(text)) AS chunks FROM a_docs")
+def archive_index_delta(spark, sf_dir):
+    m = ar.migrate(store(spark, sf_dir))
+    return m.index.groupBy("tier", "version").agg(F.count("*").alias("chunks"))
+
+
+@query(f"WITH {_FILES} SELECT DISTINCT sha256(text) AS fp FROM a_docs WHERE sha256(text) NOT IN (SELECT sha256(text) FROM a_docs WHERE generation = {GENERATIONS - 1})")
+def archive_gc(spark, sf_dir):
+    s = store(spark, sf_dir)
+    return ar.collect_garbage(s, s.file_chunks.where(F.col("generation") == GENERATIONS - 1).select("file_id", "generation").distinct())
+
+
+@query("SELECT CAST(0 AS BIGINT) AS damaged")
+def archive_scrub(spark, sf_dir):
+    return ar.scrub(store(spark, sf_dir)).agg(F.count("*").alias("damaged"))
+
+
+@query()
+def archive_summary(spark, sf_dir):
+    """Logical, dedup, fast-codec and gzip bytes of the store."""
+    s = store(spark, sf_dir)
+    logical = s.file_chunks.join(s.containers.select("fp", "byte_len"), "fp").agg(F.sum("byte_len").alias("logical"))
+    sizes = None
+    for name in ("lz", "gzip"):
+        one = ar.copy_tier(s, Codec(name)).agg(F.sum("raw_len").alias("dedup"), F.sum("comp_len").alias("out")).withColumn("codec", F.lit(name))
+        sizes = one if sizes is None else sizes.union(one)
+    return sizes.join(logical).withColumn("cf", F.col("dedup") / F.col("out"))
+
+
+@query()
+def archive_cf_by_phase(spark, sf_dir):
+    s = store(spark, sf_dir)
+    regrouped = phase_factors(ar.migrate(s, fpp=0.01).regions).withColumn("way", F.lit("regrouped"))
+    return regrouped.union(phase_factors(ar.copy_tier(s)).withColumn("way", F.lit("plain")))
+
+
+@query()
+def archive_saved_cumulative(spark, sf_dir):
+    s = store(spark, sf_dir)
+    return cumulative_saving(ar.migrate(s).regions).withColumn("way", F.lit("regrouped")).union(cumulative_saving(ar.copy_tier(s)).withColumn("way", F.lit("plain")))
+
+
+@query()
+def archive_packed_regions(spark, sf_dir):
+    m = ar.migrate(store(spark, sf_dir), policy="packed", cap=32 << 10)
+    return m.regions.select("phase", "region_no", "raw_len", "comp_len")
+
+
+@query()
+def readback_regions_touched(spark, sf_dir):
+    """Reading back everything and the last generation: layout as it was, wholly regrouped, top third only."""
+    s = store(spark, sf_dir)
+    plain = ar.copy_tier(s)
+    layouts = {"original": (s.index, plain.select(F.col("region_no").alias("region_id"), F.col("comp_len").alias("region_len")))}
+    for name, phases in (("regrouped", (1, 2, 3)), ("top third", (1,))):
+        m = ar.migrate(s, phases=phases, cap=32 << 10)
+        layouts[name] = (m.index, ar.region_lengths(m.regions))
+    out = None
+    for name, (index, lengths) in layouts.items():
+        cost = ar.readback_cost(s.file_chunks, index, lengths, cache_regions=16)
+        for scope, rows in (("all", cost), ("last", cost.where(F.col("generation") == GENERATIONS - 1))):
+            one = rows.agg(F.sum("regions").alias("regions"), F.sum("fetches").alias("fetches"), F.sum("bytes").alias("bytes"), F.sum("seconds").alias("seconds")).select(F.lit(name).alias("layout"), F.lit(scope).alias("scope"), "*")
+            out = one if out is None else out.union(one)
+    return out
+
+
+@query()
+def migration_frequency(spark, sf_dir):
+    """The same events moved at once, in 14 days and in 7: fewer chunks meet, so the factor falls."""
+    events = load_table(spark, sf_dir, "events")
+    body = F.concat_ws(",", *[F.coalesce(F.col(c).cast("string"), F.lit("")) for c in events.columns], F.lit("\n"))
+    lines = events.withColumn("line", body).withColumn("block", F.floor(F.col("event_id") / 8))
+    chunks = lines.groupBy("block").agg(F.min("ts").alias("ts"), F.array_sort(F.collect_list(F.struct("event_id", "line"))).alias("x")).select("block", "ts", F.concat_ws("", F.transform("x", lambda v: v.line)).alias("body"))
+    chunks = stage(chunks, "chunks")
+    out = None
+    for span in (31, 14, 7):
+        for first in range(0, 31, span):
+            begin = F.lit("2024-01-01").cast("timestamp_ntz") + F.make_dt_interval(F.lit(first))
+            own = chunks.where((F.col("ts") >= begin) & (F.col("ts") < begin + F.make_dt_interval(F.lit(span))))
+            f = own.select(F.lit("events").alias("file_id"), F.lit(0).alias("generation"), F.col("block").alias("seq"), F.col("block").alias("pos"), "body")
+            regions = ar.migrate(ar.build_store(f)).regions.agg(F.sum("raw_len").alias("raw"), F.sum("comp_len").alias("out")).withColumn("span", F.lit(span))
+            out = regions if out is None else out.union(regions)
+    return out.groupBy("span").agg((F.sum("raw") / F.sum("out")).alias("cf"))

@@ -108,9 +108,9 @@ def _sql_features(n: int = 16, slots: int = 4) -> str:
 
 
 def text_chunks(spark, sf_dir, n: int = 16, slots: int = 4) -> DataFrame:
-    """Distinct texts as chunks: scope, pos (first document), text, features, sf."""
+    """Distinct texts as chunks: scope, pos (first document), features, sf."""
     one = _docs(spark, sf_dir).groupBy("text").agg(F.min("doc_id").alias("pos")).select(F.lit("").alias("scope"), "pos", "text")
-    return superfeatures(features_sql(one, "text", n=n), slots, n // slots)
+    return superfeatures(features_sql(one, ["scope", "pos"], "text", n=n), slots, n // slots)
 
 
 def _joined(c: str):

@@ -381,7 +381,7 @@ def fn_date(spark, sf_dir):
     return _t(spark, sf_dir, "orders").select("o_orderkey", F.year(d).cast("bigint").alias("y"), F.quarter(d).cast("bigint").alias("q"), F.date_trunc("month", d).cast("timestamp_ntz").alias("m"), F.datediff(F.lit("1999-01-01").cast("date"), d.cast("date")).cast("bigint").alias("age"), (d + F.make_dt_interval(F.lit(14))).alias("due"))
 
 
-@query("SELECT l_orderkey, l_linenumber, l_partkey, (l_partkey & 255) ^ (l_suppkey << 3) AS x, bit_count(l_partkey) AS b, CAST(ceil(l_quantity / 7) AS BIGINT) AS c, CAST(floor(log2(l_orderkey + 1)) AS BIGINT) AS f, CAST(l_extendedprice AS BIGINT) % 97 AS m FROM lineitem")
+@query("SELECT l_orderkey, l_linenumber, l_partkey, xor(l_partkey & 255, l_suppkey << 3) AS x, bit_count(l_partkey) AS b, CAST(ceil(l_quantity / 7) AS BIGINT) AS c, CAST(floor(log2(l_orderkey + 1)) AS BIGINT) AS f, CAST(l_extendedprice AS BIGINT) % 97 AS m FROM lineitem")
 def fn_math_bits(spark, sf_dir):
     c = F.col
     return _t(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", c("l_partkey").bitwiseAND(255).bitwiseXOR(F.shiftleft("l_suppkey", 3)).alias("x"), F.bit_count("l_partkey").cast("bigint").alias("b"), F.ceil(c("l_quantity") / 7).cast("bigint").alias("c"), F.floor(F.log2(c("l_orderkey") + 1)).cast("bigint").alias("f"), (F.rint(c("l_extendedprice")).cast("bigint") % 97).alias("m"))

@@ -1 +1,58 @@
-"""Placeholder."""
+"""Streaming queries over events, each run to the end of what is there."""
+
+from __future__ import annotations
+
+import uuid
+
+from pyspark.sql import functions as F
+
+from regroup.plans.staging import shared_folder
+from regroup.queries.registry import query
+from regroup.sources.tables import load_table
+from regroup.streaming import streams as st
+
+
+@query("SELECT DISTINCT user_id FROM events")
+def stream_dedup(spark, sf_dir):
+    return st.run_once(st.dedup_stream(st.read_events_stream(spark, sf_dir), "user_id").select("user_id"))
+
+
+@query("SELECT event_type, time_bucket(INTERVAL 1 DAY, ts) AS start, time_bucket(INTERVAL 1 DAY, ts) + INTERVAL 1 DAY AS \"end\", count(*) AS n FROM events GROUP BY ALL")
+def stream_tumbling(spark, sf_dir):
+    return st.run_once(st.windowed_counts(st.read_events_stream(spark, sf_dir), "tumbling", "1 day", by=["event_type"]), "complete")
+
+
+@query("SELECT start, start + INTERVAL 2 DAYS AS \"end\", count(*) AS n FROM (SELECT unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY])::TIMESTAMP AS start FROM events) GROUP BY start")
+def stream_sliding(spark, sf_dir):
+    return st.run_once(st.windowed_counts(st.read_events_stream(spark, sf_dir), "sliding", "2 days", "1 day"), "complete")
+
+
+@query("""WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER w + INTERVAL 12 HOURS THEN 0 ELSE 1 END AS f FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+    s AS (SELECT user_id, ts, sum(f) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g)
+    SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 12 HOURS AS "end", count(*) AS n FROM s GROUP BY user_id, k""")
+def stream_session(spark, sf_dir):
+    return st.run_once(st.windowed_counts(st.read_events_stream(spark, sf_dir), "session", "12 hours", by=["user_id"]), "complete")
+
+
+@query("SELECT event_id FROM events WHERE user_id NOT IN (SELECT c_custkey FROM customer WHERE c_nationkey < 12)")
+def stream_static_anti(spark, sf_dir):
+    known = load_table(spark, sf_dir, "customer").where("c_nationkey < 12").select(F.col("c_custkey").alias("user_id"))
+    return st.run_once(st.stream_new_chunks(st.read_events_stream(spark, sf_dir), known, "user_id").select("event_id"))
+
+
+@query()
+def stream_stateful_cluster(spark, sf_dir):
+    rows = st.read_events_stream(spark, sf_dir).select(F.col("event_id").alias("pos"), F.array(F.xxhash64("user_id"), F.xxhash64("event_type", "user_id")).alias("sf"))
+    return st.run_once(st.stateful_cluster(rows)).groupBy("leader").agg(F.count("*").alias("members"))
+
+
+@query("SELECT count(*) AS moved FROM events")
+def stream_migration(spark, sf_dir):
+    """Each micro-batch goes to the archive tier as its own version."""
+    path = f"{shared_folder(spark)}/migration-{uuid.uuid4().hex}"
+
+    def move(batch, batch_id):
+        batch.select("event_id").withColumn("version", F.lit(batch_id)).write.mode("overwrite").parquet(f"{path}/archive/batch={batch_id}")
+
+    st.run_migration(st.read_events_stream(spark, sf_dir), move, path)
+    return spark.read.parquet(f"{path}/archive").agg(F.count("*").alias("moved"))
