@@ -1 +1,177 @@
-"""Placeholder."""
+"""The experiments over the corpora, one query each: factors, in-task codec speeds, stage seconds. Rows only: codec bytes have no SQL."""
+
+from __future__ import annotations
+
+import time
+
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from regroup.config import DEFAULT_SCALED, LARGE_SCALED, SMALL_SCALED, ChunkSpec, Config
+from regroup.functions.codecs import Codec
+from regroup.operators import cluster
+from regroup.operators.metrics import timed
+from regroup.operators.movers import move
+from regroup.operators.recipe import recipe_packs
+from regroup.plans import codec as plans
+from regroup.plans import costmodel
+from regroup.plans.staging import stage
+from regroup.queries.registry import query
+from regroup.sources.tables import CORPORA, corpus
+
+CFG = Config(chunks=DEFAULT_SCALED)
+STRIPE = 1 << 20
+CODECS = ("gzip", "bzip2", "lzma", "longrange")
+
+
+def corpora(spark, sf_dir, names=CORPORA) -> DataFrame:
+    """Several corpora as objects of one stage table."""
+    out = None
+    for n in names:
+        one = corpus(spark, sf_dir, n, STRIPE)
+        out = one if out is None else out.union(one)
+    return stage(out, "corpora")
+
+
+def coded(moved: DataFrame, codecs: list[Codec]) -> DataFrame:
+    """(object_id, codec, level, raw, out, enc_s, dec_s): each object as one stream through each codec, timed inside the task."""
+    grid = F.explode(F.array(*[F.struct(F.lit(c.name).alias("codec"), F.lit(c.strength).alias("level"), F.lit(c.window or 0).cast("long").alias("window")) for c in codecs]))
+
+    def run(table: pa.Table) -> pa.Table:
+        table = table.sort_by("out_no")
+        raw = b"".join(table.column("payload").to_pylist())
+        name, level, window = (table.column(c)[0].as_py() for c in ("codec", "level", "window"))
+        codec = Codec(name, level, window or None)
+        a = time.perf_counter()
+        blob = codec.encode(raw)
+        b = time.perf_counter()
+        codec.decode(blob)
+        c = time.perf_counter()
+        return pa.table({"object_id": table.column("object_id").slice(0, 1), "codec": [name], "level": pa.array([level], pa.int32()), "window": pa.array([window], pa.int64()), "raw": pa.array([len(raw)], pa.int64()), "out": pa.array([len(blob)], pa.int64()), "enc_s": [b - a], "dec_s": [c - b]})
+
+    rows = moved.select("object_id", "out_no", "payload", grid.alias("c")).select("object_id", "out_no", "payload", "c.*")
+    return rows.groupBy("object_id", "codec", "level", "window").applyInArrow(run, "object_id string, codec string, level int, window bigint, raw bigint, out bigint, enc_s double, dec_s double")
+
+
+def plain_bytes(stripes: DataFrame) -> DataFrame:
+    return stripes.select("object_id", F.col("base_offset").alias("out_no"), "payload")
+
+
+def both_ways(stripes: DataFrame, codecs: list[Codec], cfg: Config = CFG) -> DataFrame:
+    """Plain and regrouped results of each codec, with factors (recipe counted) and megabytes a second of the object's bytes."""
+    p = plans.plan(plans.analyse(stripes, cfg), cfg)
+    recipe = recipe_packs(p.restore).groupBy("object_id").agg(F.sum("comp_len").alias("recipe_bytes"))
+    sizes = stripes.groupBy("object_id").agg(F.sum(F.octet_length("payload")).alias("raw_bytes"))
+    again = coded(move(stripes, p.layout), codecs).join(recipe, "object_id").withColumn("regrouped", F.lit(True))
+    alone = coded(plain_bytes(stripes), codecs).withColumns({"recipe_bytes": F.lit(0).cast("long"), "regrouped": F.lit(False)})
+    rows = again.select(alone.columns).union(alone).join(sizes, "object_id")
+    mb = F.col("raw_bytes") / 2.0**20
+    return rows.select("object_id", "codec", "level", "regrouped", "raw_bytes", F.col("raw").alias("unique_bytes"), (F.col("out") + F.col("recipe_bytes")).alias("out_bytes"), "recipe_bytes", (F.col("raw_bytes") / (F.col("out") + F.col("recipe_bytes"))).alias("cf"), (mb / F.col("enc_s")).alias("codec_mb_s"), (mb / F.col("dec_s")).alias("decode_mb_s"))
+
+
+@query()
+def cf_by_codec(spark, sf_dir):
+    """Dataset summary, compression and decompression against factor: four codecs, plain and regrouped, six corpora."""
+    rows = both_ways(corpora(spark, sf_dir), [Codec(c) for c in CODECS])
+    key = ["object_id", "codec"]
+    base = rows.where("not regrouped").select(*key, F.col("cf").alias("cf_plain"))
+    return rows.join(base, key).withColumn("gain_percent", 100 * (F.col("cf") / F.col("cf_plain") - 1))
+
+
+@query()
+def cf_max_levels(spark, sf_dir):
+    """Default and maximal levels, plain and regrouped, on one corpus with distant copies."""
+    codecs = [Codec("gzip"), Codec("gzip").max(), Codec("bzip2"), Codec("lzma"), Codec("lzma").max(), Codec("longrange"), Codec("longrange").max()]
+    return both_ways(corpora(spark, sf_dir, ("c_docs",)), codecs)
+
+
+@query()
+def cf_breakdown(spark, sf_dir):
+    """The factor as dedup times codec times what regrouping or delta adds."""
+    stripes = corpora(spark, sf_dir)
+    p = plans.plan(plans.analyse(stripes, CFG), CFG)
+    gz = [Codec("gzip")]
+    source_order = p.layout.withColumn("out_no", F.col("chunk_no"))
+    raw = stripes.groupBy("object_id").agg(F.sum(F.octet_length("payload")).alias("raw_bytes"))
+    name = lambda df, c: df.select("object_id", F.col("out").alias(c), F.col("raw").alias(f"{c}_in"))
+    dedup, again = name(coded(move(stripes, source_order), gz), "dedup_out"), name(coded(move(stripes, p.layout), gz), "regrouped_out")
+    scripts = plans.delta_rows(stripes, p).select("object_id", F.col("chunk_no").alias("out_no"), "payload")
+    all_ = raw.join(dedup, "object_id").join(again, "object_id").join(name(coded(scripts, gz), "delta_out"), "object_id")
+    unique = F.col("dedup_out_in")
+    return all_.select("object_id", "raw_bytes", (F.col("raw_bytes") / unique).alias("cf_dedup"), (unique / F.col("dedup_out")).alias("cf_codec"), (F.col("dedup_out") / F.col("regrouped_out")).alias("cf_extra_regroup"), (F.col("dedup_out") / F.col("delta_out")).alias("cf_extra_delta"))
+
+
+def _stages(spark, sf_dir, names, configs: dict[str, Config]) -> DataFrame:
+    """Factor and seconds by stage for each configuration and corpus."""
+    rows = []
+    for name in names:
+        stripes = corpora(spark, sf_dir, (name,))
+        raw = stripes.agg(F.sum(F.octet_length("payload"))).first()[0]
+        plain_s, _, plain = timed(lambda s=stripes: coded(plain_bytes(s), [Codec("gzip")]).agg(F.sum("out")).first()[0])
+        for label, cfg in configs.items():
+            seg_s, _, chunks = timed(lambda s=stripes, c=cfg: plans.analyse(s, c))
+            clu_s, _, p = timed(lambda k=chunks, c=cfg: plans.plan(k, c))
+            out_s, _, out = timed(lambda s=stripes, c=cfg, q=p: plans.regroup_compress(s, c, q).groupBy("kind").agg(F.sum("comp_len")).collect())
+            sizes = {r[0]: r[1] for r in out}
+            shares = {r[0]: r[1] for r in cluster.slot_shares(p.assign).collect()}
+            followers = sum(shares.values())
+            rows.append((name, label, raw, plain, sizes.get("frame", 0), sizes.get("recipe", 0), raw / sum(sizes.values()), raw / plain, seg_s, clu_s, out_s, plain_s, chunks.count(), followers, shares.get(1, 0) / followers if followers else None))
+    return spark.createDataFrame(rows, "dataset string, variant string, raw_bytes long, plain_bytes long, frame_bytes long, recipe_bytes long, cf double, cf_plain double, t_segment double, t_cluster double, t_reorganise_compress double, t_plain double, chunks long, followers long, first_slot_share double")
+
+
+@query()
+def cf_chunk_size(spark, sf_dir):
+    return _stages(spark, sf_dir, ("c_docs_gen2",), {str(c.avg): CFG.but(chunks=c) for c in (SMALL_SCALED, DEFAULT_SCALED, LARGE_SCALED)})
+
+
+@query()
+def cf_chunk_kind(spark, sf_dir):
+    return _stages(spark, sf_dir, ("c_docs_gen2",), {k: CFG.but(chunks=ChunkSpec(k, 2048)) for k in ("fixed", "variable")})
+
+
+@query()
+def cf_slots(spark, sf_dir):
+    """Super-features of four features each: 1 to 4 slots."""
+    return _stages(spark, sf_dir, ("c_docs",), {str(n): CFG.but(n_slots=n, n_features=4 * n) for n in (1, 2, 3, 4)})
+
+
+@query()
+def cf_matching(spark, sf_dir):
+    return _stages(spark, sf_dir, ("c_docs",), {m: CFG.but(matching=m) for m in ("greedy", "sorted", "best", "components")})
+
+
+@query()
+def movers_under_memory(spark, sf_dir):
+    """Ways of moving under a memory of half the object: modelled seconds (disk: 108 MB/s, 134 reads/s; flash: 264 MB/s, 22000 reads/s) and measured ones."""
+    stripes = corpora(spark, sf_dir, ("c_docs",))
+    p = plans.plan(plans.analyse(stripes, CFG), CFG)
+    size = p.layout.agg(F.sum("byte_len")).first()[0]
+    band, chunk = int(size / 2 * 0.6), size / max(1, p.layout.count())
+    rows = []
+    for mover, media in (("memory", "disk"), ("per_chunk", "flash"), ("per_chunk", "disk"), ("multipass", "disk"), ("shuffle", "disk")):
+        bw, iops = (108 * 2**20, 134) if media == "disk" else (264 * 2**20, 22_000)
+        passes = costmodel.passes(size, band) if mover == "multipass" else 1
+        model = costmodel.cost_per_chunk(size, chunk, iops) if mover == "per_chunk" else costmodel.cost_multipass(size, passes, bw)
+        took, _, _ = timed(lambda m=mover: move(stripes, p.layout, m, band).agg(F.sum(F.octet_length("payload"))).first())
+        rows.append((mover, media, passes, size * passes if mover != "per_chunk" else 0, int(size / chunk) if mover == "per_chunk" else 0, float(model), took))
+    return spark.createDataFrame(rows, "mover string, medium string, passes int, sequential_bytes long, random_reads long, modelled_s double, measured_s double")
+
+
+@query()
+def block_sort_context(spark, sf_dir):
+    """The block-sorting transform, and back, on each document's bytes."""
+    from regroup.functions.codecs import bwt, ibwt
+    from regroup.sources.tables import load_table
+
+    def run(batches):
+        for b in batches:
+            ok, runs = [], []
+            for x in b.column(1).to_pylist():
+                data = (x or "").encode()
+                last, at = bwt(data)
+                ok.append(ibwt(last, at) == data)
+                runs.append(sum(1 for i in range(1, len(last)) if last[i] != last[i - 1]) + 1 if last else 0)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ok), pa.array(runs, pa.int64())], ["item_id", "exact", "runs"])
+
+    return load_table(spark, sf_dir, "benchmark").select("item_id", "text").mapInArrow(run, "item_id long, exact boolean, runs long")
