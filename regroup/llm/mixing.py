@@ -143,7 +143,10 @@ def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str
     """The mix itself: docs' columns (text cut to the words taken) with shard, epoch, words and position_key; order a shard by position_key."""
     rows = _taken(docs, doc_id, text, source, shards, seed, weights, max_repeats, block_docs)
     drawn = rows.withColumn("__pick", F.explode("__picks"))
-    cut = F.when(F.col("__pick.words") < F.col("__size"), F.regexp_extract(F.col(text), F.concat(F.lit(f"^(?:[{SPACE}]*+[^{SPACE}]++){{"), F.col("__pick.words").cast("string"), F.lit("}")), 0)).otherwise(F.col(text))
+    body = F.col(text)
+    parts = F.split(body, f"[{SPACE}]+", F.col("__pick.words").cast("int") + body.rlike(f"^[{SPACE}]").cast("int") + 1)
+    rest = F.length(F.element_at(parts, -1))
+    cut = F.when(F.col("__pick.words") < F.col("__size"), F.regexp_replace(F.substring(body, F.lit(1), F.length(body) - rest), f"[{SPACE}]+$", "")).otherwise(body)
     mark = F.xxhash64(F.lit(seed + 2), F.col("__pick.shard"), F.col("__pick.epoch"), F.col("__key"))
     kept = [F.col(c) if c != text else cut.alias(c) for c in docs.columns]
     return drawn.select(*kept, F.col("__pick.shard").alias("shard"), F.col("__pick.epoch").alias("epoch"), F.col("__pick.words").alias("words"), mark.alias("position_key"))
