@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from regroup.config import ChunkSpec
 from regroup.functions import kernels
@@ -12,27 +13,27 @@ from regroup.functions.codecs import Codec
 from regroup.functions.delta import delta_decode, delta_encode
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def gz_len(body: pd.Series, level: pd.Series) -> pd.Series:
     return pd.Series([None if b is None else len(Codec("gzip", int(n)).encode(b)) for b, n in zip(body, level, strict=True)], dtype="Int64")
 
 
-@F.pandas_udf("binary")
+@F.pandas_udf(T.BinaryType())
 def compress(body: pd.Series, codec: pd.Series) -> pd.Series:
     return pd.Series([None if b is None else Codec(c).encode(b) for b, c in zip(body, codec, strict=True)])
 
 
-@F.pandas_udf("binary")
+@F.pandas_udf(T.BinaryType())
 def decompress(body: pd.Series, codec: pd.Series) -> pd.Series:
     return pd.Series([None if b is None else Codec(c).decode(b) for b, c in zip(body, codec, strict=True)])
 
 
-@F.pandas_udf("binary")
+@F.pandas_udf(T.BinaryType())
 def delta(base: pd.Series, target: pd.Series) -> pd.Series:
     return pd.Series([delta_encode(a, b) for a, b in zip(base, target, strict=True)])
 
 
-@F.pandas_udf("binary")
+@F.pandas_udf(T.BinaryType())
 def patch(base: pd.Series, script: pd.Series) -> pd.Series:
     return pd.Series([delta_decode(a, b) for a, b in zip(base, script, strict=True)])
 

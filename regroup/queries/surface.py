@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from regroup.functions.udfs import register_all
 from regroup.queries.registry import query
 from regroup.sources.tables import load_table
 
 
 def _views(spark, sf_dir):
+    from regroup.functions.udfs import register_all  # needs a running session
     register_all(spark)
     load_table(spark, sf_dir, "documents").createOrReplaceTempView("rg_documents")
 
