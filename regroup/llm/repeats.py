@@ -36,7 +36,8 @@ REACH = LENGTH - GRAM  # a string begins at most so many bytes before its anchor
 MOST = 1500
 BIN_BYTES = 1_000_000
 BLOCKS = (25, 5, 1)
-BROADCAST_ROWS = 1 << 18
+#: Document ids (8 bytes) that a broadcast may hold.
+BROADCAST_ROWS = 1 << 20
 
 
 def prefix_sums(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -191,9 +192,16 @@ def _places(rows: DataFrame) -> DataFrame:
     return rows.groupBy("doc_id", "th").agg(F.array_sort(F.collect_set("pos")).alias("places"))
 
 
+def _only(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The texts that wanted(doc_id, ...) names. Ids alone are broadcast, if few: rows with lists of places never are."""
+    ids = narrow_side(stage(wanted.select(F.col("doc_id").alias("__id")).distinct(), "ids"), BROADCAST_ROWS)
+    return docs.join(ids, F.col("doc_id").eqNullSafe(F.col("__id")), "left_semi")
+
+
 def _read_at(docs: DataFrame, places: DataFrame, with_bytes: bool) -> DataFrame:
-    side = narrow_side(places, BROADCAST_ROWS)
-    return _context_rows(docs.join(side, ["doc_id", "th"]).select("doc_id", "th", "text", "places"), with_bytes)
+    side = places.withColumnsRenamed({"doc_id": "__id", "th": "__th"}).hint("shuffle_merge")
+    both = _only(docs, places).join(side, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("th") == F.col("__th")))
+    return _context_rows(both.select("doc_id", "th", "text", "places"), with_bytes)
 
 
 def _sorted_bins(contexts: DataFrame) -> DataFrame:
@@ -313,8 +321,13 @@ def _prepared(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
 
 
 def _marked(docs: DataFrame) -> DataFrame:
-    spans = repeated_spans(docs).withColumnsRenamed({"doc_id": "__id", "th": "__th"})
-    return docs.join(narrow_side(spans, BROADCAST_ROWS), F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("th") == F.col("__th")), "left").select("doc_id", "text", "found")
+    """docs + found. Texts without a repeat go straight on; only the others are shuffled to meet their runs."""
+    spans = repeated_spans(docs)
+    side = spans.withColumnsRenamed({"doc_id": "__id", "th": "__th"}).hint("shuffle_merge")
+    ids = narrow_side(stage(spans.select(F.col("doc_id").alias("__id")).distinct(), "ids"), BROADCAST_ROWS)
+    same = F.col("doc_id").eqNullSafe(F.col("__id"))
+    hit = docs.join(ids, same, "left_semi").join(side, same & (F.col("th") == F.col("__th")), "left").select("doc_id", "text", "found")
+    return docs.join(ids, same, "left_anti").select("doc_id", "text", F.lit(None).cast(spans.schema["found"].dataType).alias("found")).union(hit)
 
 
 def repeats_digest(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

@@ -29,7 +29,7 @@ def suffix_array(symbols: np.ndarray) -> np.ndarray:
     one, two = np.arange(1, n + (n % 3 == 1), 3), np.arange(2, n, 3)
     cover = np.concatenate((one, two))
     key = (s[cover] * base + s[cover + 1]) * base + s[cover + 2]
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     new = np.ones(len(cover), bool)
     new[1:] = key[order][1:] != key[order][:-1]
     name = np.empty(len(cover), np.int64)
@@ -43,7 +43,7 @@ def suffix_array(symbols: np.ndarray) -> np.ndarray:
     top = len(cover) + 2
     zero = np.arange(0, n, 3)
     zero_key = s[zero] * top + rank[zero + 1]
-    zero = zero[np.argsort(zero_key, kind="stable")]
+    zero = zero[np.argsort(zero_key)]
     ones, twos = sorted_cover[sorted_cover % 3 == 1], sorted_cover[sorted_cover % 3 == 2]
     below = np.searchsorted(s[ones] * top + rank[ones + 1], s[zero] * top + rank[zero + 1])
     below += np.searchsorted((s[twos] * base + s[twos + 1]) * top + rank[twos + 2], (s[zero] * base + s[zero + 1]) * top + rank[zero + 2])
