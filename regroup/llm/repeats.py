@@ -8,8 +8,8 @@ on bins that no pair of equal strings can straddle:
    anchors at the same distance. An anchor whose gram hash occurs once in the corpus settles all its strings.
 2. Contexts. A repeated anchor stands for the strings around it: its context is the at most 2 * LENGTH - GRAM bytes that they cover. Equal
    contexts are counted, not copied. If a gram has one context only, all its strings are repeated as often as the context.
-3. The distinct contexts of other grams are dealt into bins by gram. A bin's suffix array is built by sorting sampled triples, naming them,
-   recursing and merging; neighbours with equal prefixes of LENGTH bytes, which belong to the same gram at the same distance
+3. The distinct contexts of other grams are dealt into bins by gram and cut, exactly, to the strings whose block of distances has bytes that
+   another context shares. A bin's suffix array is built by sorting sampled triples, naming them, recursing and merging; neighbours with equal prefixes of LENGTH bytes, which belong to the same gram at the same distance
    from it, are repeated. Prefixes are compared byte by byte.
 4. A gram with more than MOST contexts never meets in one task. Its strings are told apart by counting: blocks of strings by the hash of
    the bytes that all strings of a block share, then smaller blocks of those that occur twice, down to single strings.
@@ -35,7 +35,9 @@ LENGTH, GRAM = 400, 200
 REACH = LENGTH - GRAM  # a string begins at most so many bytes before its anchor
 MOST = 1500
 BIN_BYTES = 1_000_000
-BLOCKS = (25, 5, 1)
+BLOCKS = (20, 1)
+#: Distances in a block when contexts of one bin are narrowed before they are sorted.
+NARROW = 8
 #: Document ids (8 bytes) that a broadcast may hold.
 BROADCAST_ROWS = 1 << 20
 
@@ -204,6 +206,39 @@ def _read_at(docs: DataFrame, places: DataFrame, with_bytes: bool) -> DataFrame:
     return _context_rows(both.select("doc_id", "th", "text", "places"), with_bytes)
 
 
+def _block_keys(raw: np.ndarray, anchor: np.ndarray, near: np.ndarray, far: np.ndarray, row: np.ndarray, low: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of the blocks (row, low: width distances from the anchor) that hold a string of their context: row, low, and the hash of the bytes
+    that all strings of the block share. A context that holds one string of a block holds these bytes, also where it ends in the block."""
+    high = np.minimum(low + width - 1, REACH)
+    there = (high >= near[row]) & (low <= far[row])
+    row, low, high = row[there], low[there], high[there]
+    total, down = prefix_sums(raw)
+    return row, low, _hash(total, down, anchor[row] - low, anchor[row] - high + LENGTH)
+
+
+def narrowed(contexts: list[bytes], gram: np.ndarray, lead: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Begin and end, in each context, of the bytes whose strings can have a twin in another context of the same gram; begin = end: none.
+
+    Equal strings have equal blocks, so a block that no other context of the gram has settles its strings. The suffix array then sorts
+    only what is left.
+    """
+    sizes = np.array([len(c) for c in contexts], np.int64)
+    near, far = np.maximum(lead + LENGTH - sizes, 0), np.minimum(lead, REACH)
+    lows = np.arange(0, REACH + 1, NARROW)
+    row, low = np.repeat(np.arange(len(contexts)), len(lows)), np.tile(lows, len(contexts))
+    raw = np.frombuffer(b"".join(contexts), np.uint8)
+    row, low, key = _block_keys(raw, np.cumsum(sizes) - sizes + lead, near, far, row, low, NARROW)
+    key = mix64(key + mix64((gram[row] * (REACH + 1) + low).astype(np.uint64)))
+    _, which, times = np.unique(key, return_inverse=True, return_counts=True)
+    alive = times[which] > 1
+    first, last = np.full(len(contexts), REACH + 1), np.full(len(contexts), -1)
+    np.minimum.at(first, row[alive], low[alive])
+    np.maximum.at(last, row[alive], low[alive] + NARROW - 1)
+    first, last = np.maximum(first, near), np.minimum(last, far)
+    some = first <= last
+    return np.where(some, lead - last, 0), np.where(some, lead - first + LENGTH, 0)
+
+
 def _sorted_bins(contexts: DataFrame) -> DataFrame:
     """contexts(gram, mark, lead, body) -> (gram, mark, runs) by suffix arrays of bins of about BIN_BYTES."""
     rows = contexts.count()
@@ -214,6 +249,10 @@ def _sorted_bins(contexts: DataFrame) -> DataFrame:
         table = table.sort_by("gram")
         gram, lead, body = table.column("gram").to_numpy(), table.column("lead").to_numpy().astype(np.int64), table.column("body").to_pylist()
         number = np.unique(gram, return_inverse=True)[1]
+        begin, end = narrowed(body, number, lead)
+        left = np.flatnonzero(begin < end)
+        body = [body[i][begin[i] : end[i]] for i in left]
+        table, number, begin, lead = table.take(pa.array(left)), number[left], begin[left], lead[left] - begin[left]
         ends = np.cumsum([len(b) + 1 for b in body])
         runs: list[list[int]] = []
         lo = 0
@@ -223,7 +262,7 @@ def _sorted_bins(contexts: DataFrame) -> DataFrame:
             if hi < len(body):
                 back = int(np.searchsorted(number, number[hi]))
                 hi = back if back > lo else int(np.searchsorted(number, number[lo], "right"))
-            runs += [_ranges(s) for s in repeated_starts(body[lo:hi], number[lo:hi], lead[lo:hi])]
+            runs += [_ranges(s + b) for s, b in zip(repeated_starts(body[lo:hi], number[lo:hi], lead[lo:hi]), begin[lo:hi], strict=True)]
             lo = hi
         return pa.table({"gram": table.column("gram"), "mark": table.column("mark"), "runs": pa.array(runs, pa.list_(pa.int32()))})
 
@@ -231,52 +270,40 @@ def _sorted_bins(contexts: DataFrame) -> DataFrame:
 
 
 def _counted(contexts: DataFrame) -> DataFrame:
-    """The same for grams with too many contexts: counts of shared bytes of blocks of strings, block by smaller block.
+    """The same for grams with too many contexts: counts of the bytes that the strings of a block share, block by smaller block.
 
-    A block is a range of distances from the anchor. A block that a text's edge cuts short is taken string by string at once.
+    A block is a range of distances from the anchor; the last blocks are single strings.
     """
     contexts = stage(contexts, "hot")
-    blocks, done = None, None
+    alive = None
     for level, width in enumerate(BLOCKS):
         parent = BLOCKS[level - 1] if level else REACH + 1
-        source = contexts.withColumn("from", F.array(F.lit(0))) if blocks is None else contexts.join(blocks, ["gram", "mark"])
+        if alive is None:
+            source = contexts.withColumn("from", F.array(F.lit(0)))
+        else:
+            source = contexts.join(alive.groupBy("gram", "mark").agg(F.collect_set("low").alias("from")), ["gram", "mark"])
 
         def run(batches, width=width, parent=parent):
-            for batch in batches:
-                gram, mark, lead = (batch.column(i).to_numpy() for i in range(3))
-                rows: list[list[np.ndarray]] = []
-                for i, (body, lows) in enumerate(zip(batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True)):
-                    raw = np.frombuffer(body, np.uint8)
-                    total, down = prefix_sums(raw)
-                    far, near = int(lead[i]), int(lead[i]) + LENGTH - len(raw)  # distances that fit: near..far
-                    lo = np.unique(np.concatenate([np.arange(x, min(x + parent, REACH + 1), width) for x in lows]))
-                    hi = np.minimum(lo + width - 1, REACH)
-                    whole = (lo >= near) & (hi <= far)
-                    part = [np.arange(max(a, near), min(b, far) + 1) for a, b in zip(lo[~whole], hi[~whole], strict=True)]
-                    single = np.concatenate(part) if part else np.zeros(0, np.int64)
-                    lo, hi = np.concatenate((lo[whole], single)), np.concatenate((hi[whole], single))
-                    key = _hash(total, down, far - lo, far - hi + LENGTH)
-                    rows.append([np.full(len(lo), i), lo, hi - lo + 1, key])
-                if rows:
-                    at, lo, wide, key = (np.concatenate(x) for x in zip(*rows, strict=True))
-                    yield pa.RecordBatch.from_arrays([pa.array(gram[at]), pa.array(mark[at]), pa.array(lo.astype(np.int32)), pa.array(wide.astype(np.int32)), pa.array(key.view(np.int64))], ["gram", "mark", "low", "width", "key"])
-
-        cores = stage(source.select("gram", "mark", "lead", "body", "from").mapInArrow(run, "gram long, mark long, low int, width int, key long"), "cores")
-        # single strings of cut blocks must meet the same strings of whole blocks, so whole blocks that hold them go on to single strings
-        shared = cores.groupBy("gram", "low", "width", "key").agg(F.count("*").alias("n")).where("n > 1").drop("n")
-        alive = cores.join(shared, ["gram", "low", "width", "key"], "left_semi")
-        singles = alive.where("width = 1").select("gram", "mark", "low")
-        done = singles if done is None else done.union(singles)
-        early = cores.where("width = 1").select("gram", F.floor(F.col("low") / width).cast("int").alias("cell")).distinct() if width > 1 else None
-        wide = alive.where("width > 1").select("gram", "mark", "low")
-        if early is not None:
-            touched = cores.where("width > 1").withColumn("cell", F.floor(F.col("low") / width).cast("int")).join(early, ["gram", "cell"], "left_semi").select("gram", "mark", "low")
-            again = cores.where("width = 1").select("gram", "mark", "low")
-            wide = wide.union(touched).union(again.withColumn("low", (F.floor(F.col("low") / width) * width).cast("int")))
-        blocks = stage(wide.groupBy("gram", "mark").agg(F.collect_set("low").alias("from")), "blocks")
-    hits = done.distinct().join(contexts.select("gram", "mark", "lead"), ["gram", "mark"])
+            for whole in batches:
+                for batch in slices(whole, "body"):
+                    gram, mark, lead = (batch.column(i).to_numpy() for i in range(3))
+                    body, lows = batch.column(3).to_pylist(), batch.column(4)
+                    sizes = np.array([len(b) for b in body], np.int64)
+                    far = lead.astype(np.int64)
+                    steps = np.arange(0, parent, width)
+                    per = np.diff(lows.offsets.to_numpy())
+                    low = (lows.flatten().to_numpy().astype(np.int64)[:, None] + steps).ravel()
+                    row = np.repeat(np.repeat(np.arange(len(body)), per), len(steps))
+                    fits = low <= REACH
+                    at = np.cumsum(sizes) - sizes + far
+                    row, low, key = _block_keys(np.frombuffer(b"".join(body), np.uint8), at, np.maximum(far + LENGTH - sizes, 0), far, row[fits], low[fits], width)
+                    yield pa.RecordBatch.from_arrays([pa.array(gram[row]), pa.array(mark[row]), pa.array(lead[row]), pa.array(low.astype(np.int32)), pa.array(key.view(np.int64))], ["gram", "mark", "lead", "low", "key"])
+
+        cores = stage(source.select("gram", "mark", "lead", "body", "from").mapInArrow(run, "gram long, mark long, lead int, low int, key long"), "cores")
+        shared = cores.groupBy("gram", "low", "key").agg(F.count("*").alias("n")).where("n > 1").drop("n")
+        alive = cores.join(shared, ["gram", "low", "key"], "left_semi")
     start = F.col("lead") - F.col("low")
-    return hits.groupBy("gram", "mark").agg(F.flatten(F.array_sort(F.collect_set(F.array(start, start)))).alias("runs"))
+    return alive.groupBy("gram", "mark").agg(F.flatten(F.array_sort(F.collect_set(F.array(start, start)))).alias("runs"))
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
