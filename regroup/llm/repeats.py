@@ -24,6 +24,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -329,17 +330,21 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     return stage(spans, "spans")
 
 
-def _cut(raw: np.ndarray, found: list[dict]) -> tuple[np.ndarray, int]:
-    """The bytes that stay, and how many runs go."""
+def _gone(raw: np.ndarray, off: np.ndarray, found: pa.ListArray) -> tuple[np.ndarray, np.ndarray]:
+    """Of a batch of texts and their found runs: which bytes go, and where maximal removed runs begin (a run is within one text)."""
     edge = np.zeros(len(raw) + 1, np.int64)
-    for f in found:
-        base = f["pos"] - f["lead"]
-        r = f["runs"]
-        for first, last in zip(r[::2], r[1::2], strict=True):
-            edge[base + first] += 1
-            edge[base + last + LENGTH] -= 1
+    pos, lead, runs = found.flatten().flatten()
+    base = np.repeat(off[:-1], pc.fill_null(pc.list_value_length(found), 0).to_numpy()) + pos.to_numpy() - lead.to_numpy()
+    base = np.repeat(base, pc.list_value_length(runs).to_numpy() // 2)
+    flat = runs.flatten().to_numpy()
+    np.add.at(edge, base + flat[::2], 1)
+    np.add.at(edge, base + flat[1::2] + LENGTH, -1)
     gone = np.cumsum(edge[:-1]) > 0
-    return ~gone, int((gone[1:] & ~gone[:-1]).sum() + (len(gone) > 0 and gone[0]))
+    first = gone.copy()
+    first[1:] &= ~gone[:-1]
+    heads = off[:-1][np.diff(off) > 0]
+    first[heads] = gone[heads]
+    return gone, np.flatnonzero(first)
 
 
 def _prepared(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
@@ -364,14 +369,14 @@ def repeats_digest(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
         for whole in batches:
             for batch in slices(whole):
                 raw, off = utf8(batch.column(1))
-                rows = []
-                for i, found in enumerate(batch.column(2).to_pylist()):
+                gone, heads = _gone(raw, off, batch.column(2))
+                removed = np.diff(np.concatenate(([0], np.cumsum(gone)))[off])
+                spans = np.diff(np.searchsorted(heads, off))
+                marks = []
+                for i, n in enumerate(removed):
                     own = raw[off[i] : off[i + 1]]
-                    stay, spans = _cut(own, found) if found else (None, 0)
-                    left = own if stay is None else own[stay]
-                    rows.append((len(own), len(own) - len(left), spans, hashlib.sha256(left.tobytes()).hexdigest()))
-                cols = list(zip(*rows, strict=True))
-                yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in cols[:3]), pa.array(cols[3])], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+                    marks.append(hashlib.sha256((own[~gone[off[i] : off[i + 1]]] if n else own).tobytes()).hexdigest())
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(off)), pa.array(removed), pa.array(spans), pa.array(marks, pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
     return _marked(_prepared(docs, doc_id, text)).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
@@ -383,10 +388,10 @@ def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
         for whole in batches:
             for batch in slices(whole):
                 raw, off = utf8(batch.column(1))
+                gone, _ = _gone(raw, off, batch.column(2))
                 left, spans = [], []
-                for i, found in enumerate(batch.column(2).to_pylist()):
-                    own = raw[off[i] : off[i + 1]]
-                    stay = _cut(own, found)[0] if found else np.ones(len(own), bool)
+                for i in range(batch.num_rows):
+                    own, stay = raw[off[i] : off[i + 1]], ~gone[off[i] : off[i + 1]]
                     left.append(own[stay].tobytes())
                     edge = np.flatnonzero(np.diff(np.concatenate(([0], (~stay).astype(np.int8), [0]))))
                     spans.append([{"first": int(a), "end": int(b)} for a, b in zip(edge[::2], edge[1::2], strict=True)])
