@@ -9,12 +9,15 @@ from regroup.config import ARCHIVE
 from regroup.functions.codecs import Codec
 from regroup.operators import archive as ar
 from regroup.operators.metrics import cumulative_saving, phase_factors
+from regroup.operators.positions import running_totals
 from regroup.plans.staging import stage
 from regroup.queries.core import _sql_features, _sql_sorted, text_chunks
 from regroup.queries.registry import query
 from regroup.sources.tables import generations, load_table
 
 GENERATIONS = 3
+ARCHIVES = ("a_docs", "a_conv", "a_pages", "a_events")
+EVENTS_A_CHUNK = 8
 
 
 def files(spark, sf_dir, n: int = GENERATIONS) -> DataFrame:
@@ -23,8 +26,53 @@ def files(spark, sf_dir, n: int = GENERATIONS) -> DataFrame:
     return docs.select(F.col("source").alias("file_id"), F.col("generation").cast("int").alias("generation"), F.col("doc_id").alias("seq"), (F.col("generation").cast("bigint") * (1 << 36) + F.col("doc_id")).alias("pos"), F.col("text").alias("body"))
 
 
-def store(spark, sf_dir, region_bytes: int = 32 << 10) -> ar.Store:
-    return ar.build_store(files(spark, sf_dir), ARCHIVE, region_bytes)
+def event_chunks(events: DataFrame) -> DataFrame:
+    """Events as files of a day and chunks of up to EVENTS_A_CHUNK lines in order of time: file_id, generation, seq, pos, body, events."""
+    body = F.concat(F.concat_ws(",", *[F.coalesce(F.col(c).cast("string"), F.lit("")) for c in events.columns]), F.lit("\n"))
+    lines = events.select(F.coalesce(F.date_format("ts", "yyyy-MM-dd"), F.lit("")).alias("file_id"), "ts", "event_id", body.alias("line"))
+    placed = running_totals(lines.withColumn("size", F.octet_length("line").cast("long")), ["file_id", "ts", "event_id", "line"], "size", scope="file_id")
+    blocks = placed.groupBy("file_id", F.floor(F.col("row_no") / EVENTS_A_CHUNK).alias("seq")).agg(F.array_sort(F.collect_list(F.struct("row_no", "line"))).alias("x"))
+    chunks = blocks.select("file_id", "seq", F.concat_ws("", F.transform("x", lambda v: v.line)).alias("body"), F.size("x").cast("long").alias("events"))
+    return _numbered(chunks, ["file_id", "seq"]).select("file_id", F.lit(0).alias("generation"), "seq", "pos", "body", "events")
+
+
+def _numbered(rows: DataFrame, order: list[str]) -> DataFrame:
+    """rows with pos, their place in the order."""
+    return running_totals(rows.withColumn("size", F.lit(1).cast("long")), order, "size").withColumnRenamed("row_no", "pos").drop("size", "start")
+
+
+def archive_files(spark, sf_dir, name: str) -> DataFrame:
+    """One of the datasets of ARCHIVES as files(file_id, generation, seq, pos, body): documents of backups; turns, files by conversation; pages, files by
+    host; blocks of events, files by day."""
+    if name == "a_docs":
+        return files(spark, sf_dir)
+    if name == "a_events":
+        return event_chunks(load_table(spark, sf_dir, "events")).drop("events")
+    if name == "a_conv":
+        t = load_table(spark, sf_dir, "conversations")
+        own = t.select(F.coalesce(F.pmod("conv_id", F.lit(8)), F.lit(-1)).cast("string").alias("file_id"), "conv_id", "turn", F.concat(F.coalesce("role", F.lit("")), F.lit(": "), F.coalesce("text", F.lit("")), F.lit("\n")).alias("body"))
+        rows = _numbered(own, ["file_id", "conv_id", "turn", "body"])
+    elif name == "a_pages":
+        t = load_table(spark, sf_dir, "pages")
+        host = F.coalesce(F.lower(F.regexp_extract("url", "^[a-zA-Z]+://([^/:?#]+)", 1)), F.lit(""))
+        own = t.select(F.pmod(F.xxhash64(host), F.lit(8)).cast("string").alias("file_id"), "page_id", F.coalesce("html", F.lit("")).alias("body"))
+        rows = _numbered(own, ["file_id", "page_id", "body"])
+    else:
+        raise KeyError(name)
+    return rows.select("file_id", F.lit(0).alias("generation"), F.col("pos").alias("seq"), "pos", "body")
+
+
+def store(spark, sf_dir, region_bytes: int = 32 << 10, name: str = "a_docs") -> ar.Store:
+    return ar.build_store(archive_files(spark, sf_dir, name), ARCHIVE, region_bytes)
+
+
+def each_archive(spark, sf_dir, measure) -> DataFrame:
+    """measure(store) of every dataset, one below the other, with the dataset's name."""
+    out = None
+    for name in ARCHIVES:
+        one = measure(store(spark, sf_dir, name=name)).select(F.lit(name).alias("dataset"), "*")
+        out = one if out is None else out.union(one)
+    return out
 
 
 _FILES = f"""g AS (SELECT doc_id, source, unnest(range(0, {GENERATIONS})) AS generation, text AS raw FROM documents),
@@ -95,27 +143,34 @@ def archive_scrub(spark, sf_dir):
 
 @query()
 def archive_summary(spark, sf_dir):
-    """Logical, dedup, fast-codec and gzip bytes of the store."""
-    s = store(spark, sf_dir)
-    logical = s.file_chunks.join(s.containers.select("fp", "byte_len"), "fp").agg(F.sum("byte_len").alias("logical"))
-    sizes = None
-    for name in ("lz", "gzip"):
-        one = ar.copy_tier(s, Codec(name)).agg(F.sum("raw_len").alias("dedup"), F.sum("comp_len").alias("out")).withColumn("codec", F.lit(name))
-        sizes = one if sizes is None else sizes.union(one)
-    return sizes.join(logical).withColumn("cf", F.col("dedup") / F.col("out"))
+    """Logical, dedup, fast-codec and gzip bytes of each archive dataset."""
+
+    def measure(s: ar.Store) -> DataFrame:
+        logical = s.file_chunks.join(s.containers.select("fp", "byte_len"), "fp").agg(F.sum("byte_len").alias("logical"))
+        sizes = None
+        for name in ("lz", "gzip"):
+            one = ar.copy_tier(s, Codec(name)).agg(F.sum("raw_len").alias("dedup"), F.sum("comp_len").alias("out")).withColumn("codec", F.lit(name))
+            sizes = one if sizes is None else sizes.union(one)
+        return sizes.join(logical).withColumn("cf", F.col("dedup") / F.col("out"))
+
+    return each_archive(spark, sf_dir, measure)
 
 
 @query()
 def archive_cf_by_phase(spark, sf_dir):
-    s = store(spark, sf_dir)
-    regrouped = phase_factors(ar.migrate(s, fpp=0.01).regions).withColumn("way", F.lit("regrouped"))
-    return regrouped.union(phase_factors(ar.copy_tier(s)).withColumn("way", F.lit("plain")))
+    def measure(s: ar.Store) -> DataFrame:
+        regrouped = phase_factors(ar.migrate(s, fpp=0.01).regions).withColumn("way", F.lit("regrouped"))
+        return regrouped.union(phase_factors(ar.copy_tier(s)).withColumn("way", F.lit("plain")))
+
+    return each_archive(spark, sf_dir, measure)
 
 
 @query()
 def archive_saved_cumulative(spark, sf_dir):
-    s = store(spark, sf_dir)
-    return cumulative_saving(ar.migrate(s).regions).withColumn("way", F.lit("regrouped")).union(cumulative_saving(ar.copy_tier(s)).withColumn("way", F.lit("plain")))
+    def measure(s: ar.Store) -> DataFrame:
+        return cumulative_saving(ar.migrate(s).regions).withColumn("way", F.lit("regrouped")).union(cumulative_saving(ar.copy_tier(s)).withColumn("way", F.lit("plain")))
+
+    return each_archive(spark, sf_dir, measure)
 
 
 @query()

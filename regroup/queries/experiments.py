@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from regroup.config import DEFAULT_SCALED, LARGE_SCALED, SMALL_SCALED, ChunkSpec, Config
+from regroup.config import BAND_SHARE, DEFAULT_SCALED, LARGE_SCALED, SMALL_SCALED, ChunkSpec, Config
 from regroup.functions.codecs import Codec
 from regroup.operators import cluster
 from regroup.operators.metrics import timed
@@ -23,6 +23,10 @@ from regroup.sources.tables import CORPORA, corpus
 CFG = Config(chunks=DEFAULT_SCALED)
 STRIPE = 1 << 20
 CODECS = ("gzip", "bzip2", "lzma", "longrange")
+#: Corpora of the chunk sweeps: high, template-heavy and repeated data.
+CHUNK_CORPORA = ("c_docs", "c_pages", "c_docs_gen2")
+#: The corpus that is also moved under a memory that nearly holds it, and that memory's share of its bytes.
+NEARLY_FITS, NEAR_SHARE = "c_docs", 0.95
 
 
 def corpora(spark, sf_dir, names=CORPORA) -> DataFrame:
@@ -122,18 +126,18 @@ def _stages(spark, sf_dir, names, configs: dict[str, Config]) -> DataFrame:
 
 @query()
 def cf_chunk_size(spark, sf_dir):
-    return _stages(spark, sf_dir, ("c_docs_gen2",), {str(c.avg): CFG.but(chunks=c) for c in (SMALL_SCALED, DEFAULT_SCALED, LARGE_SCALED)})
+    return _stages(spark, sf_dir, CHUNK_CORPORA, {str(c.avg): CFG.but(chunks=c) for c in (SMALL_SCALED, DEFAULT_SCALED, LARGE_SCALED)})
 
 
 @query()
 def cf_chunk_kind(spark, sf_dir):
-    return _stages(spark, sf_dir, ("c_docs_gen2",), {k: CFG.but(chunks=ChunkSpec(k, 2048)) for k in ("fixed", "variable")})
+    return _stages(spark, sf_dir, CHUNK_CORPORA, {k: CFG.but(chunks=ChunkSpec(k, 2048)) for k in ("fixed", "variable")})
 
 
 @query()
 def cf_slots(spark, sf_dir):
     """Super-features of four features each: 1 to 4 slots."""
-    return _stages(spark, sf_dir, ("c_docs",), {str(n): CFG.but(n_slots=n, n_features=4 * n) for n in (1, 2, 3, 4)})
+    return _stages(spark, sf_dir, CORPORA, {str(n): CFG.but(n_slots=n, n_features=4 * n) for n in (1, 2, 3, 4)})
 
 
 @query()
@@ -143,19 +147,27 @@ def cf_matching(spark, sf_dir):
 
 @query()
 def movers_under_memory(spark, sf_dir):
-    """Ways of moving under a memory of half the object: modelled seconds (disk: 108 MB/s, 134 reads/s; flash: 264 MB/s, 22000 reads/s) and measured ones."""
-    stripes = corpora(spark, sf_dir, ("c_docs",))
-    p = plans.plan(plans.analyse(stripes, CFG), CFG)
-    size = p.layout.agg(F.sum("byte_len")).first()[0]
-    band, chunk = int(size / 2 * 0.6), size / max(1, p.layout.count())
+    """Ways of moving each corpus under a memory of half of it, and one under a memory that nearly holds it: modelled seconds (disk: 108 MB/s,
+    134 reads/s; flash: 264 MB/s, 22000 reads/s) and measured ones. Where the object nearly fits, positioned reads go through a cache: one pass fills it,
+    and only chunks of the share that does not fit are read again."""
     rows = []
-    for mover, media in (("memory", "disk"), ("per_chunk", "flash"), ("per_chunk", "disk"), ("multipass", "disk"), ("shuffle", "disk")):
-        bw, iops = (108 * 2**20, 134) if media == "disk" else (264 * 2**20, 22_000)
-        passes = costmodel.passes(size, band) if mover == "multipass" else 1
-        model = costmodel.cost_per_chunk(size, chunk, iops) if mover == "per_chunk" else costmodel.cost_multipass(size, passes, bw)
-        took, _, _ = timed(lambda m=mover: move(stripes, p.layout, m, band).agg(F.sum(F.octet_length("payload"))).first())
-        rows.append((mover, media, passes, size * passes if mover != "per_chunk" else 0, int(size / chunk) if mover == "per_chunk" else 0, float(model), took))
-    return spark.createDataFrame(rows, "mover string, medium string, passes int, sequential_bytes long, random_reads long, modelled_s double, measured_s double")
+    for name in CORPORA:
+        stripes = corpora(spark, sf_dir, (name,))
+        p = plans.plan(plans.analyse(stripes, CFG), CFG)
+        size, count = p.layout.agg(F.coalesce(F.sum("byte_len"), F.lit(0)), F.count("*")).first()
+        chunk = max(1, size) / max(1, count)
+        for share in (0.5, NEAR_SHARE) if name == NEARLY_FITS else (0.5,):
+            memory = int(size * share)
+            band = max(1, int(size * share * BAND_SHARE))
+            for mover, media in (("memory", "disk"), ("per_chunk", "flash"), ("per_chunk", "disk"), ("multipass", "disk"), ("shuffle", "disk")):
+                bw, iops = (108 * 2**20, 134) if media == "disk" else (264 * 2**20, 22_000)
+                passes, reads = costmodel.passes(size, band) if mover == "multipass" else 1, 0
+                if mover == "per_chunk":
+                    passes, reads = (0, size / chunk) if share < NEAR_SHARE else (1, (size - memory) / chunk)
+                model = costmodel.cost_multipass(size, passes, bw) + costmodel.cost_per_chunk(reads * chunk, chunk, iops)
+                took, _, _ = timed(lambda m=mover, s=stripes, q=p, b=band: move(s, q.layout, m, b).agg(F.sum(F.octet_length("payload"))).first())
+                rows.append((name, memory, mover, media, passes, size * passes, int(reads), float(model), took))
+    return spark.createDataFrame(rows, "dataset string, memory_bytes long, mover string, medium string, passes int, sequential_bytes long, random_reads long, modelled_s double, measured_s double")
 
 
 @query()
