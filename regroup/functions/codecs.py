@@ -15,6 +15,8 @@ from regroup.functions import varint
 LEVELS = {"gzip": (6, 9), "bzip2": (9, 9), "lzma": (6, 9), "longrange": (6, 9), "lz": (1, 1), "zstd": (3, 19), "none": (0, 0)}
 #: Dedup windows of the long-range codec, default and maximal, and its block size.
 RANGE_WINDOWS, RANGE_BLOCK = (64 << 20, 2 << 30), 64
+#: Bytes that one block-sorting transform takes.
+SORT_BLOCK = 900_000
 
 
 @dataclass(frozen=True)
@@ -143,13 +145,16 @@ def long_range_decode(blob: bytes) -> bytes:
 
 
 def bwt(data: bytes) -> tuple[bytes, int]:
-    """Last column of the sorted rotations, and where the text itself stands among them; ranks by doubling."""
+    """Last column of the sorted rotations, and where the text itself stands among them; ranks by seven bytes, then by doubling."""
     n = len(data)
     if not n:
         return b"", 0
     raw = np.frombuffer(data, np.uint8)
-    rank, width = np.unique(raw, return_inverse=True)[1].astype(np.int64), 1
-    while width < n:
+    turned, key, width = np.resize(raw, n + 7).astype(np.int64), np.zeros(n, np.int64), 7
+    for i in range(width):
+        key = key << 8 | turned[i : n + i]
+    rank = np.unique(key, return_inverse=True)[1]
+    while width < n and rank.max() < n - 1:  # done as soon as all rotations differ
         rank = np.unique(rank * (n + 1) + rank[(np.arange(n) + width) % n], return_inverse=True)[1]
         width *= 2
     order = np.argsort(rank, kind="stable")
@@ -157,10 +162,18 @@ def bwt(data: bytes) -> tuple[bytes, int]:
 
 
 def ibwt(last: bytes, index: int) -> bytes:
-    raw = np.frombuffer(last, np.uint8)
-    follow = np.argsort(raw, kind="stable")
+    follow = np.argsort(np.frombuffer(last, np.uint8), kind="stable").tolist()
     out, at = bytearray(), index
-    for _ in range(len(raw)):
+    for _ in follow:
         at = follow[at]
-        out.append(raw[at])
+        out.append(last[at])
     return bytes(out)
+
+
+def bwt_blocks(data: bytes, block: int = SORT_BLOCK) -> list[tuple[bytes, int]]:
+    """Any length: the transform of each block, with an index of its own."""
+    return [bwt(data[at : at + block]) for at in range(0, len(data), block)]
+
+
+def ibwt_blocks(blocks: list[tuple[bytes, int]]) -> bytes:
+    return b"".join(ibwt(last, index) for last, index in blocks)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -172,18 +173,20 @@ def movers_under_memory(spark, sf_dir):
 
 @query()
 def block_sort_context(spark, sf_dir):
-    """The block-sorting transform, and back, on each document's bytes."""
-    from regroup.functions.codecs import bwt, ibwt
+    """The block-sorting transform, and back, on each document's bytes; a text of over SORT_BLOCK bytes in blocks with an index each."""
+    from regroup.functions.codecs import bwt_blocks, ibwt_blocks
     from regroup.sources.tables import load_table
 
     def run(batches):
         for b in batches:
-            ok, runs = [], []
-            for x in b.column(1).to_pylist():
-                data = (x or "").encode()
-                last, at = bwt(data)
-                ok.append(ibwt(last, at) == data)
-                runs.append(sum(1 for i in range(1, len(last)) if last[i] != last[i - 1]) + 1 if last else 0)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ok), pa.array(runs, pa.int64())], ["item_id", "exact", "runs"])
-
-    return load_table(spark, sf_dir, "benchmark").select("item_id", "text").mapInArrow(run, "item_id long, exact boolean, runs long")
+            ok, runs, many = [], [], []
+            for x in b.column(1):
+                data = (x.as_py() or "").encode()
+                blocks = bwt_blocks(data)
+                ok.append(ibwt_blocks(blocks) == data)
+                raw = [np.frombuffer(last, np.uint8) for last, _ in blocks]
+                runs.append(sum(int(np.count_nonzero(r[1:] != r[:-1])) + 1 for r in raw))
+                many.append(len(blocks))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ok, pa.bool_()), pa.array(runs, pa.int64()), pa.array(many, pa.int32())], ["doc_id", "exact", "runs", "blocks"])
+
+    return load_table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, exact boolean, runs long, blocks int")
