@@ -7,6 +7,7 @@ import uuid
 from pyspark.sql import functions as F
 
 from regroup.plans.staging import shared_folder
+from regroup.queries.archive import event_chunks
 from regroup.queries.registry import query
 from regroup.sources.tables import load_table
 from regroup.streaming import streams as st
@@ -48,11 +49,10 @@ def stream_stateful_cluster(spark, sf_dir):
 
 @query("SELECT count(*) AS moved FROM events")
 def stream_migration(spark, sf_dir):
-    """Each micro-batch goes to the archive tier as its own version."""
+    """Each micro-batch is moved to the archive tier under its id; counted are the events whose chunks the archive's index and regions hold."""
     path = f"{shared_folder(spark)}/migration-{uuid.uuid4().hex}"
-
-    def move(batch, batch_id):
-        batch.select("event_id").withColumn("version", F.lit(batch_id)).write.mode("overwrite").parquet(f"{path}/archive/batch={batch_id}")
-
-    st.run_migration(st.read_events_stream(spark, sf_dir), move, path)
-    return spark.read.parquet(f"{path}/archive").agg(F.count("*").alias("moved"))
+    st.run_migration(st.read_events_stream(spark, sf_dir), lambda batch, batch_id: st.migrate_batch(batch, batch_id, path, event_chunks), path)
+    files, index, regions = (spark.read.parquet(f"{path}/{name}") for name in ("files", "index", "regions"))
+    held = regions.select("batch", "iteration", (F.col("phase").cast("long") * (1 << 40) + F.col("region_no")).alias("region_id"))
+    there = index.where("tier = 'archive'").join(held, ["batch", "iteration", "region_id"], "left_semi")
+    return files.join(there.select("batch", "iteration", "fp"), ["batch", "iteration", "fp"], "left_semi").agg(F.coalesce(F.sum("events"), F.lit(0)).alias("moved"))

@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 import uuid
+from datetime import timedelta
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from regroup.plans.staging import shared_folder
+from regroup.operators import archive
+from regroup.plans.staging import shared_folder, stage
 
 
 def read_events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -75,3 +77,32 @@ def stateful_cluster(df: DataFrame, shards: int = 8) -> DataFrame:
 def run_migration(stream: DataFrame, migrate_batch, path: str) -> None:
     """Call migrate_batch(batch, batch_id) once per micro-batch; a batch that was done before a failure is not done again under another id."""
     stream.writeStream.foreachBatch(migrate_batch).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start().awaitTermination()
+
+
+def migrate_batch(batch: DataFrame, batch_id: int, path: str, chunks, span_days: int = 14, ts: str = "ts") -> None:
+    """Move one micro-batch to the archive tier: candidates of each span up to the batch's end, then rows without a time; each iteration clusters, phases,
+    packs, compresses and indexes what it moves.
+
+    chunks(rows) -> files(file_id, generation, seq, pos, body, events). Written under the batch's id, which a repeated batch overwrites: regions, files
+    (with the events of each chunk) and index, whose version is the batch's.
+    """
+    rows = stage(batch.withColumn(ts, F.col(ts).cast("timestamp_ntz")), "batch")
+    first, last = rows.agg(F.min(ts), F.max(ts)).first()
+    parts = [rows.where(F.col(ts).isNull())]
+    end = None if last is None else last + timedelta(microseconds=1)
+    while end is not None and end > first:
+        parts.append(archive.select_candidates(rows, end.isoformat(), span_days, ts))
+        end -= timedelta(days=span_days)
+    tables: dict[str, DataFrame] = {}
+    for turn, part in enumerate(parts):
+        files = stage(chunks(part), "chunks")
+        if turn and files.isEmpty():
+            continue
+        store = archive.build_store(files)
+        moved = archive.migrate(store)
+        own = store.file_chunks.join(files.select("file_id", "seq", "events"), ["file_id", "seq"])
+        for name, one in (("regions", moved.regions), ("files", own), ("index", moved.index.withColumn("version", F.lit(batch_id + 1).cast("long")))):
+            one = one.withColumn("iteration", F.lit(turn))
+            tables[name] = tables[name].union(one) if name in tables else one
+    for name, one in tables.items():
+        one.write.mode("overwrite").parquet(f"{path}/{name}/batch={batch_id}")

@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
+import datetime
 import random
+import zlib
+
+from pyspark.sql import functions as F
 
 from regroup.functions import codecs
 from regroup.queries import experiments
+from regroup.queries.archive import event_chunks
+from regroup.streaming import streams
 
 
 def test_block_sorting_reads_whole_documents(spark, tmp_path):
@@ -24,3 +30,17 @@ def test_bwt_against_sorted_rotations():
         turns = sorted(data[i:] + data[:i] for i in range(n))
         last, at = codecs.bwt(data)
         assert last == bytes(x[-1] for x in turns) and turns[at] == data
+
+
+def test_stream_migration_moves_through_the_archive(spark, tmp_path):
+    begin = datetime.datetime(2024, 1, 1)
+    rows = [(i, None if i == 7 else begin + datetime.timedelta(hours=9 * i), i % 3, "view") for i in range(80)]
+    batch = spark.createDataFrame(rows, "event_id long, ts timestamp, user_id long, event_type string")
+    for _ in range(2):  # a repeated batch leaves one version
+        streams.migrate_batch(batch, 4, str(tmp_path), event_chunks)
+    files, index, regions = (spark.read.parquet(f"{tmp_path}/{x}") for x in ("files", "index", "regions"))
+    assert files.agg(F.sum("events")).first()[0] == 80
+    assert {(x.batch, x.tier, x.version) for x in index.collect()} == {(4, "archive", 5)}
+    assert len({x.iteration for x in index.collect()}) == 4  # 29.6 days in spans of 14, and the row without a time
+    bodies = sorted(line for x in regions.collect() for line in zlib.decompress(x.blob).decode().splitlines())
+    assert sorted(int(line.split(",")[0]) for line in bodies) == list(range(80))
