@@ -87,7 +87,8 @@ def _block_values(raw: np.ndarray, block: int) -> np.ndarray:
 def long_range_encode(data: bytes, window: int = RANGE_WINDOWS[0], block: int = RANGE_BLOCK) -> bytes:
     """Literals and copies: repeats of aligned blocks anywhere in the window before, each extended as far as it goes.
 
-    An index of aligned blocks is sorted once; all places are looked up in it together, and only hits are walked.
+    An index of aligned blocks is sorted once by value and place; all places are looked up in it together, each finds the latest equal block before it,
+    and only hits are walked.
     """
     raw, n = np.frombuffer(data, np.uint8), len(data)
     ops: list[int] = []
@@ -96,12 +97,15 @@ def long_range_encode(data: bytes, window: int = RANGE_WINDOWS[0], block: int =
     if n >= 2 * block:
         value = _block_values(raw, block)
         aligned = np.arange(0, len(value), block)
-        known, first = np.unique(value[aligned], return_index=True)
+        known, rank = np.unique(value[aligned], return_inverse=True)
+        keys = np.sort(rank.astype(np.int64) * (n + 1) + aligned)  # by value, then by place
         slot = np.minimum(np.searchsorted(known, value), len(known) - 1)
-        source = aligned[first[slot]]
-        hits = np.flatnonzero((known[slot] == value) & (source < np.arange(len(value))) & (np.arange(len(value)) - source <= window))
-        places = hits.tolist()
-        sources = source[hits].tolist()
+        hits = np.flatnonzero(known[slot] == value)
+        base = slot[hits] * (n + 1)
+        source = keys[np.maximum(np.searchsorted(keys, base + hits) - 1, 0)] - base  # the latest before the place, or negative
+        near = (source >= 0) & (source < hits) & (hits - source <= window)
+        places = hits[near].tolist()
+        sources = source[near].tolist()
         for place, src in zip(places, sources, strict=True):
             if place < at or data[src : src + block] != data[place : place + block]:
                 continue

@@ -44,3 +44,13 @@ def test_stream_migration_moves_through_the_archive(spark, tmp_path):
     assert len({x.iteration for x in index.collect()}) == 4  # 29.6 days in spans of 14, and the row without a time
     bodies = sorted(line for x in regions.collect() for line in zlib.decompress(x.blob).decode().splitlines())
     assert sorted(int(line.split(",")[0]) for line in bodies) == list(range(80))
+
+
+def test_long_range_codec_finds_repeats_near_a_lost_first_one():
+    r = random.Random(3)
+    own = r.randbytes(512)
+    data = own + r.randbytes(8192 - 512) + own + r.randbytes(512) + own
+    blob = codecs.long_range_encode(data, window=2048)
+    assert codecs.long_range_decode(blob) == data and len(blob) < len(data) - 450
+    for data in (b"a" * 5000, b"ab" * 999, r.randbytes(700), own * 3 + b"x" + own[5:] * 2):
+        assert codecs.long_range_decode(codecs.long_range_encode(data, window=300)) == data
