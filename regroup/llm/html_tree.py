@@ -10,12 +10,14 @@ _TAG = re.compile(r"<(?:!--.*?(?:-->|\Z)|(/?)([a-zA-Z][^\s/>]*+)((?:[^>\"']|\"[^
 _ATTRS = re.compile(r"(?:class|id|role|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _WORDS = re.compile(r"[a-z]+|[A-Z][a-z]*")
 #: Element names by what the reader does with them.
-VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-SKIPPED = frozenset("script style template noscript iframe object svg math select textarea button head title canvas video audio datalist".split())
-RAW = frozenset("script style textarea title iframe noscript template".split())
+VOID = frozenset("area base basefont bgsound br col embed hr img input link meta param source track wbr".split())
+SKIPPED = frozenset("script style template noscript iframe object svg math select textarea button head title canvas video audio datalist noframes".split())
+RAW = frozenset("script style textarea title iframe noframes noscript template".split())
 BLOCKS = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol p pre search section summary table tbody td tfoot th thead tr ul".split()
 )
+#: What may stand in a head; anything else, and text, ends it.
+HEAD = frozenset("base basefont bgsound head html link meta noframes noscript script style template title".split())
 #: What an opening element ends: (names it closes, names at which the search stops).
 _ENDS_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section table ul dd dt li".split())
 _CLOSES = {
@@ -74,8 +76,16 @@ def read(html: str) -> Page:
                 skip_depth -= 1
             stack.pop()
 
+    def end_head() -> None:
+        for depth in range(len(stack) - 1, 0, -1):
+            if stack[depth][0] == "head":
+                pop_to(depth)
+                break
+
     def say(raw: str) -> None:
         nonlocal links
+        if stack[-1][0] == "head" and not raw.isspace():
+            end_head()
         if not skip_depth and raw:
             text = unescape(raw) if "&" in raw else raw
             parts.append(text)
@@ -96,6 +106,8 @@ def read(html: str) -> Page:
             continue
         name = name.lower()
         if m[1]:
+            if name in ("body", "br", "html"):
+                end_head()
             if name == "br":
                 parts.append(" ")
                 continue
@@ -106,6 +118,10 @@ def read(html: str) -> Page:
                 if name not in BLOCKS and stack[depth][0] in BLOCKS and name != "a":
                     break
             continue
+        if name == "head" and (page.run_text or any(x not in ("", "html") for x, _ in stack)):
+            continue
+        if name not in HEAD:
+            end_head()
         if name in _ENDS_P:
             for depth in range(len(stack) - 1, 0, -1):
                 own = stack[depth][0]

@@ -9,6 +9,7 @@ import zlib
 from pyspark.sql import functions as F
 
 from regroup.functions import codecs
+from regroup.llm import html_tree
 from regroup.queries import experiments
 from regroup.queries.archive import event_chunks
 from regroup.streaming import streams
@@ -54,3 +55,9 @@ def test_long_range_codec_finds_repeats_near_a_lost_first_one():
     assert codecs.long_range_decode(blob) == data and len(blob) < len(data) - 450
     for data in (b"a" * 5000, b"ab" * 999, r.randbytes(700), own * 3 + b"x" + own[5:] * 2):
         assert codecs.long_range_decode(codecs.long_range_encode(data, window=300)) == data
+
+
+def test_html_head_may_end_without_its_tag():
+    for page in ("<html><head><title>x</title><body><p>hi</p>", "<head><meta a=b><p>hi</p></head>", "<head><title>x</title>hi", "<head><link><div></head>hi</div>", "<head></body>hi", "<p>hi<head></p>"):
+        assert html_tree.read(page).run_text == ["hi"], page
+    assert html_tree.read("<head> <title>x</title><style>p</style> <noscript><p>no</p></noscript></head><body>hi").run_text == ["hi"]
