@@ -7,12 +7,16 @@ distance is computed, between the item and the stretch of text where the piece's
 Texts and items are compared in lower case with white space runs as one space. k = floor(error_rate * length). The benchmark is taken
 in blocks of at most BLOCK_BYTES (a stated query set against all rows): a block is what tasks receive, whatever the benchmark's size.
 
-Cases: null or empty items and items of fewer than MIN_CHARS characters attest nothing and match nothing; null or empty texts
-match nothing; equal items are reported each; repeated rows are reported each; empty tables give empty results.
+Items of fewer than MIN_CHARS characters match without errors, and only as whole words: a border lies between two characters unless both are of
+words (letters, digits, underscores, combining marks) in a script that sets spaces between words.
+
+Cases: null or empty items, or of white space only, match nothing; null or empty texts match nothing; equal items are reported each; repeated rows are reported each; empty tables give empty results.
 """
 
 from __future__ import annotations
 
+import re
+import unicodedata
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -24,6 +28,8 @@ from regroup.llm.textkit import slices
 ERROR_RATE = 0.06
 MIN_CHARS = 20
 BLOCK_BYTES = 4 << 20
+#: Scripts that set no spaces between words: Thai to Tibetan, Burmese, Khmer, Chinese and Japanese.
+_NO_SPACES = re.compile("[\u0e00-\u0fff\u1000-\u109f\u1780-\u17ff\u2e80-\u312f\u31a0-\ua4cf\uf900-\ufaff\uff66-\uff9f\U00020000-\U0003ffff]")
 
 
 def normal(text: str) -> str:
@@ -37,6 +43,15 @@ def pieces(item: str, errors: int) -> list[tuple[int, str]]:
     return [(a, item[a:b]) for a, b in zip(cuts, cuts[1:], strict=False)]
 
 
+def _of_word(c: str) -> bool:
+    return (c.isalnum() or c == "_" or unicodedata.category(c)[0] == "M") and not _NO_SPACES.match(c)
+
+
+def whole_words(text: str, begin: int, end: int) -> bool:
+    """Both ends of the stretch are borders of words."""
+    return not (begin > 0 and _of_word(text[begin - 1]) and _of_word(text[begin])) and not (end < len(text) and _of_word(text[end - 1]) and _of_word(text[end]))
+
+
 def best_match(item: str, text: str) -> tuple[int, int]:
     """Least edit distance between the item and any stretch of text, and where that stretch ends first: Myers' bit vectors."""
     m = len(item)
@@ -68,8 +83,9 @@ class Matcher:
     def __init__(self, items: list[tuple[int | None, str]], error_rate: float = ERROR_RATE, min_chars: int = MIN_CHARS):
         import ahocorasick
 
-        self.items = [(i, t) for i, t in ((i, normal(t or "")) for i, t in items) if len(t) >= min_chars]
-        self.errors = [int(error_rate * len(t)) for _, t in self.items]
+        self.items = [(i, t) for i, t in ((i, normal(t or "")) for i, t in items) if t]
+        self.short = [len(t) < min_chars for _, t in self.items]
+        self.errors = [0 if short else int(error_rate * len(t)) for (_, t), short in zip(self.items, self.short, strict=True)]
         found: dict[str, list[tuple[int, int]]] = {}
         for n, (_, t) in enumerate(self.items):
             for at, piece in pieces(t, self.errors[n]):
@@ -89,9 +105,14 @@ class Matcher:
         begins: dict[int, list[int]] = {}
         for end, (size, uses) in self.automaton.iter(text):
             for n, at in uses:
+                if self.short[n] and (n in begins or not whole_words(text, end + 1 - size, end + 1)):
+                    continue
                 begins.setdefault(n, []).append(end + 1 - size - at)
         for n, starts in begins.items():
             item_id, item = self.items[n]
+            if self.short[n]:
+                yield item_id, 0, starts[0] + len(item)
+                continue
             exact = text.find(item) if len(starts) > self.errors[n] else -1
             if exact >= 0:
                 yield item_id, 0, exact + len(item)

@@ -9,12 +9,22 @@ import zlib
 from pyspark.sql import functions as F
 
 from regroup.functions import codecs
-from regroup.llm import html_tree
+from regroup.llm import decontaminate, html_tree
 from regroup.queries import experiments
 from regroup.queries.archive import event_chunks
 from regroup.streaming import streams
 
 
+def test_long_range_codec_finds_repeats_near_a_lost_first_one():
+    r = random.Random(3)
+    own = r.randbytes(512)
+    data = own + r.randbytes(8192 - 512) + own + r.randbytes(512) + own
+    blob = codecs.long_range_encode(data, window=2048)
+    assert codecs.long_range_decode(blob) == data and len(blob) < len(data) - 450
+    for data in (b"a" * 5000, b"ab" * 999, r.randbytes(700), own * 3 + b"x" + own[5:] * 2):
+        assert codecs.long_range_decode(codecs.long_range_encode(data, window=300)) == data
+
+
 def test_block_sorting_reads_whole_documents(spark, tmp_path):
     r = random.Random(5)
     texts = [None, "", "abab", "medium " * 300 + "é", "".join(r.choice("abcdé ") for _ in range(900_001))]
@@ -47,17 +57,15 @@ def test_stream_migration_moves_through_the_archive(spark, tmp_path):
     assert sorted(int(line.split(",")[0]) for line in bodies) == list(range(80))
 
 
-def test_long_range_codec_finds_repeats_near_a_lost_first_one():
-    r = random.Random(3)
-    own = r.randbytes(512)
-    data = own + r.randbytes(8192 - 512) + own + r.randbytes(512) + own
-    blob = codecs.long_range_encode(data, window=2048)
-    assert codecs.long_range_decode(blob) == data and len(blob) < len(data) - 450
-    for data in (b"a" * 5000, b"ab" * 999, r.randbytes(700), own * 3 + b"x" + own[5:] * 2):
-        assert codecs.long_range_decode(codecs.long_range_encode(data, window=300)) == data
-
-
 def test_html_head_may_end_without_its_tag():
     for page in ("<html><head><title>x</title><body><p>hi</p>", "<head><meta a=b><p>hi</p></head>", "<head><title>x</title>hi", "<head><link><div></head>hi</div>", "<head></body>hi", "<p>hi<head></p>"):
         assert html_tree.read(page).run_text == ["hi"], page
     assert html_tree.read("<head> <title>x</title><style>p</style> <noscript><p>no</p></noscript></head><body>hi").run_text == ["hi"]
+
+
+def test_short_benchmark_items_match_as_whole_words():
+    hits = lambda items, text: {x[0] for x in decontaminate.Matcher(list(enumerate(items))).matches(text)}
+    items = ["What is 2+2?", "cat", "", None, " ", "数学", "abcdefghijklmnopqr"]
+    assert hits(items, "So: what  IS 2+2? I ask") == {0}
+    assert hits(items, "concatenate cats") == set() and hits(items, "concat, (cat)") == {1} and hits(items, "cat") == {1}
+    assert hits(items, "我爱数学吗") == {5} and hits(items, "xx abcdefghiXklmnopqr") == set()
