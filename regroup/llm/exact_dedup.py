@@ -146,17 +146,19 @@ def exact_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text"
 
 
 def exact_dedup(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """docs without the rows that repeat another row's text; of rows with the same doc_id and text one stays."""
+    """docs without the rows that repeat another row's text; of rows with the same doc_id (or all without one) and text one stays."""
     candidates = _candidates(docs, doc_id, text)
     groups = stage(_groups(candidates), "groups")
     norm = normal_space(F.col(text))
     marked = docs.withColumns({"__own_fp": F.xxhash64(norm), "__own_sha": F.sha2(norm, 256)})
     side = narrow_side(groups, BROADCAST_ROWS >> 3)
     joined = marked.join(side, (F.col("__own_fp") == F.col("__fp")) & (F.col("__own_sha") == F.col("__sha")), "left")
-    kept = joined.where(F.col("__keep").isNull() | (F.col(doc_id) == F.col("__keep")))
-    again = stage(candidates.groupBy("fp", F.sha2("norm", 256).alias("sha"), "doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id"), "again")
+    kept = joined.where(F.col("__fp").isNull() | F.col(doc_id).eqNullSafe(F.col("__keep")))
+    again = stage(candidates.groupBy("fp", F.sha2("norm", 256).alias("sha"), "doc_id").agg(F.count("*").alias("n")).where("n > 1").select(F.col("doc_id").alias("__id"), "sha"), "again")
     if again.isEmpty():
         return kept.select(docs.columns)
-    twice = kept.join(again.distinct(), kept[doc_id] == again["doc_id"], "left_semi")
-    once = kept.join(again, kept[doc_id] == again["doc_id"], "left_anti")
+    again = narrow_side(again, BROADCAST_ROWS >> 3)
+    same = (kept["__own_sha"] == again["sha"]) & kept[doc_id].eqNullSafe(again["__id"])
+    twice = kept.join(again, same, "left_semi")
+    once = kept.join(again, same, "left_anti")
     return once.select(docs.columns).unionByName(twice.dropDuplicates([doc_id, "__own_sha"]).select(docs.columns))

@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 
 from regroup.llm.textkit import LOWER, Words, mix64, shingles, slices, utf8
 from regroup.operators.components import connected_components
+from regroup.operators.positions import running_totals
 from regroup.plans.staging import narrow_side, stage
 
 BANDS, ROWS = 40, 6
@@ -216,7 +217,26 @@ def similar_components(docs: DataFrame, doc_id: str = "doc_id", text: str = "tex
     return named.select("doc_id", "n_shingles", component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))
 
 
+def numbered(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """(__id, __sha, __no): a number for each pair of doc_id and text, in order of doc_id with null last."""
+    pairs = docs.select(F.col(doc_id).cast("long").alias("__id"), F.sha2(F.coalesce(F.col(text), F.lit("")).cast("binary"), 256).alias("__sha")).distinct()
+    order = pairs.withColumns({"__null": F.col("__id").isNull(), "__one": F.lit(1).cast("long")})
+    return stage(running_totals(order, ["__null", "__id", "__sha"], "__one").select("__id", "__sha", F.col("row_no").cast("long").alias("__no")), "numbers")
+
+
 def near_dedup(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", words: int = 5, percent: int = SIMILARITY_PERCENT) -> DataFrame:
-    """docs without the rows that are near copies of a row with a smaller doc_id (or of one linked to it). Needs distinct doc_ids or null."""
-    verdict = stage(similar_components(docs, doc_id, text, words, percent).where("not kept").select("doc_id").distinct(), "dropped")
-    return docs.join(narrow_side(verdict, BROADCAST_ROWS), docs[doc_id] == verdict["doc_id"], "left_anti")
+    """docs without the rows that are near copies of a row with a smaller doc_id (or of one linked to it); null is the largest. Where ids are null or
+    repeat, rows are told apart by doc_id and text, so a verdict is on one text; rows alike in both are one."""
+    known = docs.agg(F.count("*").alias("n"), F.countDistinct(F.col(doc_id).cast("long")).alias("ids")).first()
+    if known.n == known.ids:
+        verdict = stage(similar_components(docs, doc_id, text, words, percent).where("not kept").select("doc_id").distinct(), "dropped")
+        return docs.join(narrow_side(verdict, BROADCAST_ROWS), docs[doc_id] == verdict["doc_id"], "left_anti")
+    numbers = numbered(docs, doc_id, text)
+    sha = F.sha2(F.coalesce(F.col(text), F.lit("")).cast("binary"), 256)
+    one = docs.select(F.col(doc_id).cast("long").alias("__doc"), F.col(text).alias("__text"), sha.alias("__own"))
+    one = one.join(numbers, one["__doc"].eqNullSafe(numbers["__id"]) & (one["__own"] == numbers["__sha"]))
+    one = stage(one.groupBy("__no").agg(F.first("__text").alias("__text")), "texts")
+    dropped = stage(similar_components(one, "__no", "__text", words, percent).where("not kept").select(F.col("doc_id").alias("__gone")), "dropped")
+    verdict = narrow_side(stage(numbers.join(dropped, numbers["__no"] == dropped["__gone"], "left_semi").select("__id", "__sha"), "verdict"), BROADCAST_ROWS >> 3)
+    marked = docs.withColumn("__own", sha)
+    return marked.join(verdict, marked[doc_id].eqNullSafe(verdict["__id"]) & (marked["__own"] == verdict["__sha"]), "left_anti").drop("__own")

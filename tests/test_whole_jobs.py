@@ -9,7 +9,7 @@ import zlib
 from pyspark.sql import functions as F
 
 from regroup.functions import codecs
-from regroup.llm import decontaminate, html_tree
+from regroup.llm import decontaminate, exact_dedup, html_tree, near_dedup
 from regroup.queries import experiments
 from regroup.queries.archive import event_chunks
 from regroup.streaming import streams
@@ -69,3 +69,15 @@ def test_short_benchmark_items_match_as_whole_words():
     assert hits(items, "So: what  IS 2+2? I ask") == {0}
     assert hits(items, "concatenate cats") == set() and hits(items, "concat, (cat)") == {1} and hits(items, "cat") == {1}
     assert hits(items, "我爱数学吗") == {5} and hits(items, "xx abcdefghiXklmnopqr") == set()
+
+
+def test_verdicts_hold_where_ids_are_null_or_repeat(spark):
+    base = [f"w{i}" for i in range(100)]
+    near = " ".join([*base[:-1], "end"])
+    rows = [(3, " ".join(base), "a"), (7, "a clean text of its own", "b"), (7, near, "c"), (None, near + "s", "d"), (None, "another text", "e"), (None, "more", "f"), (None, "more", "g"), (9, None, "h")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, mark string")
+    kept = near_dedup.near_dedup(docs)
+    assert kept.columns == docs.columns and sorted(r.mark for r in kept.collect()) == ["a", "b", "e", "f", "g", "h"]
+    once = exact_dedup.exact_dedup(docs)
+    marks = {r.mark for r in once.collect()}
+    assert once.columns == docs.columns and len(marks & {"f", "g"}) == 1 and marks >= {"a", "b", "c", "d", "e", "h"}
