@@ -6,6 +6,7 @@ import uuid
 
 from pyspark.sql import functions as F
 
+from regroup.operators import cluster
 from regroup.plans.staging import shared_folder
 from regroup.queries.archive import event_chunks
 from regroup.queries.registry import query
@@ -43,8 +44,17 @@ def stream_static_anti(spark, sf_dir):
 
 @query()
 def stream_stateful_cluster(spark, sf_dir):
-    rows = st.read_events_stream(spark, sf_dir).select(F.col("event_id").alias("pos"), F.array(F.xxhash64("user_id"), F.xxhash64("event_type", "user_id")).alias("sf"))
-    return st.run_once(st.stateful_cluster(rows)).groupBy("leader").agg(F.count("*").alias("members"))
+    """Clusters of the stream by two independent slots (user; type and hour), and the share of cluster_greedy's followers that the shards find a leader for:
+    a match through the second slot with a leader of another shard is lost."""
+    slots = F.array(F.xxhash64("user_id"), F.xxhash64("event_type", F.date_trunc("hour", "ts")))
+    rows = st.read_events_stream(spark, sf_dir).select(F.col("event_id").alias("pos"), slots.alias("sf"))
+    found = st.run_once(st.stateful_cluster(rows))
+    events = load_table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    greedy = cluster.METHODS["greedy"](events.select(F.lit("").alias("scope"), F.col("event_id").alias("pos"), slots.alias("sf")), 2)
+    wanted = greedy.where("leader <> pos").select("pos")
+    hits = found.where("leader <> pos").select("pos", F.lit(1).alias("hit"))
+    recall = wanted.join(hits, "pos", "left").agg((F.count("hit") / F.count("*")).alias("recall"))
+    return found.groupBy("leader").agg(F.count("*").alias("members")).join(F.broadcast(recall))
 
 
 @query("SELECT count(*) AS moved FROM events")

@@ -6,11 +6,14 @@ import datetime
 import random
 import zlib
 
+import pyarrow as pa
+import pyarrow.parquet as pq
 from pyspark.sql import functions as F
 
 from regroup.functions import codecs
 from regroup.llm import decontaminate, exact_dedup, html_tree, near_dedup
 from regroup.queries import experiments
+from regroup.queries import streams as query_streams
 from regroup.queries.archive import event_chunks
 from regroup.streaming import streams
 
@@ -81,3 +84,12 @@ def test_verdicts_hold_where_ids_are_null_or_repeat(spark):
     once = exact_dedup.exact_dedup(docs)
     marks = {r.mark for r in once.collect()}
     assert once.columns == docs.columns and len(marks & {"f", "g"}) == 1 and marks >= {"a", "b", "c", "d", "e", "h"}
+
+
+def test_stream_clusters_tell_their_recall(spark, tmp_path):
+    begin = datetime.datetime(2024, 1, 1)
+    rows = [(i, begin + datetime.timedelta(minutes=10 * i), i * 7 % 40, "view") for i in range(60)]
+    columns = dict(zip(("event_id", "ts", "user_id", "event_type"), map(list, zip(*rows, strict=True)), strict=True))
+    pq.write_table(pa.table(columns), f"{tmp_path}/events.parquet")
+    got = query_streams.stream_stateful_cluster(spark, str(tmp_path)).collect()
+    assert sum(r.members for r in got) == 60 and {r.recall < 1 for r in got} == {True} and got[0].recall > 0
