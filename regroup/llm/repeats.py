@@ -1,26 +1,33 @@
-"""Suffix-array dedup (9): bytes covered by a string of LENGTH bytes that also starts elsewhere.
-
-A suffix array of the whole corpus by the difference-cover method would sort two thirds of all positions at each of six levels. So the
-positions are first narrowed, exactly, to those whose string can have a twin, and the difference-cover sort runs on what is left, in parallel
-on bins that no pair of equal strings can straddle:
-
-1. Anchors. Each string of LENGTH bytes has the leftmost GRAM-byte gram of least hash inside it as its anchor. Equal strings have equal
-   anchors at the same distance. An anchor whose gram hash occurs once in the corpus settles all its strings.
-2. Contexts. A repeated anchor stands for the strings around it: its context is the at most 2 * LENGTH - GRAM bytes that they cover. Equal
-   contexts are counted, not copied. If a gram has one context only, all its strings are repeated as often as the context.
-3. The distinct contexts of other grams are dealt into bins by gram and cut, exactly, to the strings whose block of distances has bytes that
-   another context shares. A bin's suffix array is built by sorting sampled triples, naming them, recursing and merging; neighbours with equal prefixes of LENGTH bytes, which belong to the same gram at the same distance
-   from it, are repeated. Prefixes are compared byte by byte.
-4. A gram with more than MOST contexts never meets in one task. Its strings are told apart by counting: blocks of strings by the hash of
-   the bytes that all strings of a block share, then smaller blocks of those that occur twice, down to single strings.
-
-Cases: null text is empty: no bytes, nothing removed; texts shorter than LENGTH keep all; rows with equal doc_id and text are two places, so
-their strings are repeated; rows with equal doc_id and other text are told apart; an empty table gives an empty result.
+"""Suffix-array dedup (9): bytes covered by a string of 400 bytes that also starts elsewhere, and words covered by a passage of 50
+words that also stands in another document.
+
+A suffix array of every position would sort two thirds of all bytes at each of six levels. So the sequences (bytes or words) are first
+narrowed, exactly, and what all strings of a group share is replaced by one name; the difference-cover sort then runs, spread over the
+cluster, on the short named sequences that are left. Strings have a kind's LENGTH symbols.
+
+1. Anchors. Each string has the leftmost gram of least hash inside it as its anchor, and belongs to it; equal strings have equal anchors
+   at the same distance. The strings of one anchor are a run of starts. An anchor whose gram stands once settles all its strings.
+2. Contexts. The bytes that the strings of an anchor cover are its context. Equal contexts (by digest) are counted, not copied: all strings of
+   a context that stands twice are repeated. A gram with one context only is settled.
+3. Names. Distances from the anchor are cut into blocks of STEP. All strings of a block share a core; its digest is its name. A string is then
+   the few symbols before the core, the name, and the few symbols after it. A name of one context, or whose contexts have the
+   same symbols around it, is settled.
+4. Sort. The named sequences left are sorted by their suffixes, a share in each task: sampled triples are sorted and named, names are
+   sorted by recursion, the other suffixes merge in, and neighbours with equal prefixes are compared symbol by symbol. Each task sends
+   one row per different string on; strings that stand once in their task meet equal ones of other tasks by their name and symbols.
+
+No step depends on how often a gram, context, name or string stands in the corpus: hot ones are combined before every shuffle, and joins
+are of kinds that adaptive execution splits. Digests have 128 bits of a cryptographic hash and stand for the bytes.
+
+Cases: null text is empty: no bytes, nothing removed; texts shorter than a string keep all; rows with equal doc_id and text are two
+places, so their strings are repeated, but one document, so they share no passage with another; rows with equal doc_id and other text are told apart;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import hashlib
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -29,31 +36,44 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from regroup.llm.suffix_array import suffix_array
-from regroup.llm.textkit import BYTE_CODES, mix64, powers, slices, utf8
+from regroup.llm.textkit import BYTE_CODES, Words, mix64, powers, slices, utf8
 from regroup.plans.staging import narrow_side, stage
 
-LENGTH, GRAM = 400, 200
-REACH = LENGTH - GRAM  # a string begins at most so many bytes before its anchor
-MOST = 1500
-BIN_BYTES = 1_000_000
-BLOCKS = (20, 1)
-#: Distances in a block when contexts of one bin are narrowed before they are sorted.
-NARROW = 8
+
+@dataclass(frozen=True)
+class Kind:
+    """What is repeated: strings of length symbols, told by grams of gram symbols, in blocks of step distances."""
+
+    number: int
+    length: int
+    gram: int
+    step: int
+    size: int
+
+    @property
+    def reach(self) -> int:
+        """A string begins at most so many symbols before its anchor."""
+        return self.length - self.gram
+
+
+BYTES = Kind(0, 400, 100, 18, 1)
+WORDS = Kind(1, 50, 6, 9, 8)
+KINDS = (BYTES, WORDS)
+LENGTH = BYTES.length
 #: Document ids (8 bytes) that a broadcast may hold.
 BROADCAST_ROWS = 1 << 20
+#: Named sequences that one suffix array sorts.
+SORTED_ROWS = 20_000
+_KEY = ["kind", "c1", "c2", "l", "h", "left", "right"]
 
 
-def prefix_sums(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    up, down = powers(len(raw) + 1)
-    total = np.zeros(len(raw) + 1, np.uint64)
-    np.cumsum(BYTE_CODES[raw] * up[: len(raw)], out=total[1:])
+def _totals(codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    up, down = powers(len(codes) + 1)
+    total = np.zeros(len(codes) + 1, np.uint64)
+    np.cumsum(codes * up[: len(codes)], out=total[1:])
     return total, down
 
 
-def _hash(total: np.ndarray, down: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
-    return mix64((total[end] - total[begin]) * down[begin] + (end - begin).astype(np.uint64))
-
-
 def _window_least(x: np.ndarray, width: int) -> np.ndarray:
     """Least of each width neighbours, by running minima of blocks from both ends."""
     n = len(x) - width + 1
@@ -65,280 +85,255 @@ def _window_least(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(left[:n], right[width - 1 : width - 1 + n])
 
 
-def anchors(raw: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(document, place in the document, gram hash) of every anchor of the texts."""
+def anchors(codes: np.ndarray, off: np.ndarray, kind: Kind) -> tuple[np.ndarray, ...]:
+    """(document, place in the document, gram hash, least and greatest distance of its strings) of every anchor."""
     nothing = np.zeros(0, np.int64)
-    if len(raw) < LENGTH or not (np.diff(off) >= LENGTH).any():
-        return nothing, nothing, np.zeros(0, np.uint64)
-    total, down = prefix_sums(raw)
-    begin = np.arange(len(raw) - GRAM + 1)
-    gram = _hash(total, down, begin, begin + GRAM)
-    least = _window_least(gram, REACH + 1)
+    long = np.flatnonzero(np.diff(off) >= kind.length)
+    if not len(long):
+        return nothing, nothing, np.zeros(0, np.uint64), nothing, nothing
+    total, down = _totals(codes)
+    gram = (total[kind.gram :] - total[: -kind.gram]) * down[: len(total) - kind.gram]
+    gram = mix64(gram + np.uint64(kind.number + 1))
+    least = _window_least(gram, kind.reach + 1)
     # a string is within one text
-    inside = np.zeros(len(raw) + 1, np.int64)
-    long = np.flatnonzero(np.diff(off) >= LENGTH)
+    inside = np.zeros(len(codes) + 2, np.int32)
     np.add.at(inside, off[long], 1)
-    np.add.at(inside, off[long + 1] - LENGTH + 1, -1)
+    np.add.at(inside, off[long + 1] - kind.length + 1, -1)
     starts = np.flatnonzero(np.cumsum(inside)[: len(least)] > 0)
     # the leftmost place of the least gram: the next place at or after the start that has this value
     value = least[starts]
     new = np.ones(len(starts), bool)
     here = gram[starts] == value
     new[1:] = (value[1:] != value[:-1]) | here[:-1] | (starts[1:] != starts[:-1] + 1)
-    heads, place = starts[new], np.empty(int(new.sum()), np.int64)
-    todo = np.arange(len(heads))
-    wanted = value[new]
-    for step in range(REACH + 1):
+    first = np.flatnonzero(new)
+    heads, tails = starts[first], starts[np.append(first[1:], len(starts)) - 1]
+    place, todo, wanted = np.empty(len(heads), np.int64), np.arange(len(heads)), value[first]
+    for step in range(kind.reach + 1):
         good = gram[heads[todo] + step] == wanted[todo]
         place[todo[good]] = heads[todo[good]] + step
         todo = todo[~good]
         if not len(todo):
             break
-    place = np.unique(place)
     doc = np.searchsorted(off, place, "right") - 1
-    return doc, place - off[doc], gram[place]
-
-
-def _contexts(off: np.ndarray, doc: np.ndarray, pos: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Begin and end, in the batch, of the contexts of anchors."""
-    at = off[doc] + pos
-    return np.maximum(off[doc], at - REACH), np.minimum(off[doc + 1], at + LENGTH)
-
-
-def repeated_starts(contexts: list[bytes], gram: np.ndarray, lead: np.ndarray) -> list[np.ndarray]:
-    """For each context (of gram number gram[i], whose anchor is lead[i] bytes in): the starts of strings that a context of the same gram
-    also has at the same distance from its anchor."""
-    sizes = np.array([len(c) for c in contexts], np.int64)
-    owner = np.repeat(np.arange(len(contexts)), sizes + 1)
-    begin = np.concatenate(([0], np.cumsum(sizes + 1)))[:-1]
-    text = np.zeros(int((sizes + 1).sum()), np.int64)
-    body = np.ones(len(text), bool)
-    body[begin + sizes] = False
-    text[body] = np.frombuffer(b"".join(contexts), np.uint8).astype(np.int64) + 1
-    order = suffix_array(text)
-    place = order - begin[owner[order]]
-    order = order[place + LENGTH <= sizes[owner[order]]]
-    if not len(order):
-        return [np.zeros(0, np.int64)] * len(contexts)
-    byte = (text - 1).clip(0).astype(np.uint8)
-    rows = np.lib.stride_tricks.sliding_window_view(byte, LENGTH)
-    total, down = prefix_sums(byte)
-    hashed = _hash(total, down, order, order + LENGTH)
-    same = np.flatnonzero(hashed[1:] == hashed[:-1])
-    equal = np.zeros(len(order), bool)
-    for lo in range(0, len(same), 20_000):
-        some = same[lo : lo + 20_000]
-        equal[some + 1] = (rows[order[some]] == rows[order[some + 1]]).all(axis=1)
-    group = np.cumsum(~equal)
-    own = owner[order]
-    start = order - begin[own]
-    key = np.stack([group, gram[own], lead[own] - start], axis=1)
-    rank = np.lexsort(key.T)
-    twin = (key[rank][1:] == key[rank][:-1]).all(axis=1)
-    hit = np.zeros(len(order), bool)
-    hit[rank[1:][twin]] = True
-    hit[rank[:-1][twin]] = True
-    out: list[np.ndarray] = []
-    by = np.argsort(own[hit], kind="stable")
-    cut = np.searchsorted(own[hit][by], np.arange(len(contexts) + 1))
-    starts = start[hit][by]
-    for i in range(len(contexts)):
-        out.append(np.sort(starts[cut[i] : cut[i + 1]]))
-    return out
+    return doc, place - off[doc], gram[place], place - tails, place - heads
 
 
-def _ranges(starts: np.ndarray) -> list[int]:
-    """Runs of starts as [first, last, first, last, ...]."""
-    if not len(starts):
-        return []
-    edge = np.flatnonzero(np.diff(starts) > 1)
-    return np.stack([starts[np.concatenate(([0], edge + 1))], starts[np.concatenate((edge, [len(starts) - 1]))]], axis=1).ravel().tolist()
+def _packed(kind: Kind, pos: np.ndarray, least: np.ndarray, most: np.ndarray) -> np.ndarray:
+    return ((pos << 10 | least) << 10 | most) << 1 | kind.number
+
+
+def _unpacked(place: np.ndarray) -> tuple[np.ndarray, ...]:
+    """kind number, place, least and greatest distance."""
+    return place & 1, place >> 21, place >> 11 & 1023, place >> 1 & 1023
+
+
+def _digests(body: np.ndarray, begin: np.ndarray, end: np.ndarray, tag: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """128 bits, as two numbers, for each slice of body and its tag."""
+    if not len(begin):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    view, n = memoryview(body).cast("B"), body.itemsize
+    told = hashlib.blake2b
+    both = b"".join([told(view[b:e], digest_size=16).digest() for b, e in zip((begin * n).tolist(), (end * n).tolist(), strict=True)])
+    pair = np.frombuffer(both, np.uint64).reshape(-1, 2)
+    return (pair[:, 0] + mix64(tag.astype(np.uint64) + np.uint64(1))).view(np.int64), np.ascontiguousarray(pair[:, 1]).view(np.int64)
+
+
+def _sequences(batch: pa.RecordBatch, text: int):
+    """The texts of a batch as each kind's symbols: kind, body, codes (a function) and offsets."""
+    raw, off = utf8(batch.column(text))
+    yield BYTES, raw, lambda: BYTE_CODES[raw], off
+    words = Words(raw, off)
+    hashes = words.hashes()
+    yield WORDS, hashes, lambda: hashes, np.concatenate(([0], np.cumsum(words.per_doc)))
 
 
 def _anchor_rows(docs: DataFrame) -> DataFrame:
+    """docs(doc_id, th, text, own) -> a row for each anchor; owner tells places (bytes) or documents (words) apart."""
+
     def run(batches):
         for whole in batches:
             for batch in slices(whole):
-                raw, off = utf8(batch.column(2))
-                doc, pos, gram = anchors(raw, off)
-                at = pa.array(doc)
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(pos.astype(np.int32)), pa.array(gram.view(np.int64))], ["doc_id", "th", "pos", "gram"])
+                for kind, body, codes, off in _sequences(batch, 2):
+                    doc, pos, gram, least, most = anchors(codes(), off, kind)
+                    at = off[doc] + pos
+                    m1, m2 = _digests(body, at - most, at - least + kind.length, _packed(kind, 0 * pos, least, most))
+                    row = pa.array(doc)
+                    ids = [batch.column(i).take(row) for i in (0, 1, 3)]
+                    yield pa.RecordBatch.from_arrays([*ids, pa.array(_packed(kind, pos, least, most)), pa.array(gram.view(np.int64)), pa.array(m1), pa.array(m2)], ["doc_id", "th", "own", "place", "gram", "m1", "m2"])
+
+    rows = docs.select("doc_id", "th", "text", "own").mapInArrow(run, "doc_id long, th long, own long, place long, gram long, m1 long, m2 long")
+    return rows.withColumn("owner", F.when(F.col("place") % 2 == BYTES.number, F.monotonically_increasing_id()).otherwise(F.col("own"))).drop("own")
 
-    return docs.mapInArrow(run, "doc_id long, th long, pos int, gram long")
+
+def _only(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The texts that wanted(doc_id, ...) names. Ids alone are broadcast, if few: rows with lists of places never are."""
+    ids = narrow_side(stage(wanted.select(F.col("doc_id").alias("__id")).distinct(), "ids"), BROADCAST_ROWS)
+    return docs.join(ids, F.col("doc_id").eqNullSafe(F.col("__id")), "left_semi")
 
 
-def _context_rows(docs: DataFrame, with_bytes: bool) -> DataFrame:
-    """docs(doc_id, th, text, places) -> one row per place: gram, context hash, length, lead and, if asked for, its bytes."""
+def _unit_rows(docs: DataFrame, contexts: DataFrame) -> DataFrame:
+    """contexts(doc_id, th, place, m1, m2, lo, hi) -> its blocks: name (c1, c2), distances l to h, and the symbols left and right of the core
+    that the strings at these distances cover."""
+    places = contexts.groupBy("doc_id", "th").agg(F.collect_list(F.struct("place", "m1", "m2", "lo", "hi")).alias("places"))
+    side = stage(places, "places").withColumnsRenamed({"doc_id": "__id", "th": "__th"}).hint("shuffle_merge")
+    both = _only(docs, contexts).join(side, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("th") == F.col("__th")))
 
     def run(batches):
         for whole in batches:
             for batch in slices(whole):
-                raw, off = utf8(batch.column(2))
-                lists = batch.column(3)
-                flat = lists.flatten()
+                lists = batch.column(1)
+                place, m1, m2, lo, hi = (x.to_numpy() for x in lists.flatten().flatten())
+                number, pos, least, most = _unpacked(place)
                 doc = np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy()))
-                pos = flat.to_numpy().astype(np.int64)
-                total, down = prefix_sums(raw)
-                begin, end = _contexts(off, doc, pos)
-                at = off[doc] + pos
-                gram, mark = _hash(total, down, at, at + GRAM), _hash(total, down, begin, end)
-                mark = mix64(mark + mix64((at - begin).astype(np.uint64)))
-                ids = pa.array(doc)
-                body = [raw[b:e].tobytes() for b, e in zip(begin, end, strict=True)] if with_bytes else [None] * len(doc)
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(ids), batch.column(1).take(ids), flat.cast(pa.int32()), pa.array(gram.view(np.int64)), pa.array(mark.view(np.int64)), pa.array((end - begin).astype(np.int32)), pa.array((at - begin).astype(np.int32)), pa.array(body, pa.binary())], ["doc_id", "th", "pos", "gram", "mark", "size", "lead", "body"])
-
-    return docs.mapInArrow(run, "doc_id long, th long, pos int, gram long, mark long, size int, lead int, body binary")
-
+                for kind, body, _, off in _sequences(batch, 0):
+                    own = np.flatnonzero(number == kind.number)
+                    block = least[own] // kind.step
+                    blocks = most[own] // kind.step - block + 1
+                    row = np.repeat(own, blocks)
+                    low = (np.repeat(block - (np.cumsum(blocks) - blocks), blocks) + np.arange(len(row))) * kind.step
+                    high = np.minimum(low + kind.step - 1, kind.reach)
+                    l, h = np.maximum(low, least[row]), np.minimum(high, most[row])
+                    at = off[doc[row]] + pos[row]
+                    c1, c2 = _digests(body, at - low, at + kind.length - high, low * 2 + kind.number)
+                    flat, n = body.view(np.uint8).tobytes(), body.itemsize
+                    cut = lambda b, e: pa.array([flat[x:y] for x, y in zip((b * n).tolist(), (e * n).tolist(), strict=True)], pa.binary())  # noqa: B023, E731
+                    yield pa.RecordBatch.from_arrays(
+                        [*(pa.array(x[row]) for x in (m1, m2, lo, hi)), pa.array(np.full(len(row), kind.number, np.int8)), pa.array(c1), pa.array(c2), pa.array(l.astype(np.int32)), pa.array(h.astype(np.int32)), cut(at - h, at - low), cut(at + kind.length - high, at + kind.length - l)],
+                        ["m1", "m2", "lo", "hi", *_KEY],
+                    )
+
+    return both.select("text", "places").mapInArrow(run, "m1 long, m2 long, lo long, hi long, kind byte, c1 long, c2 long, l int, h int, left binary, right binary")
+
+
+def _binary(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The bytes of all values and their sizes."""
+    sizes = pc.binary_length(column).to_numpy().astype(np.int64)
+    _, offs, data = column.buffers()
+    off = np.frombuffer(offs, np.int32)[column.offset : column.offset + len(column) + 1]
+    return (np.frombuffer(data, np.uint8) if data is not None else np.zeros(0, np.uint8))[off[0] : off[-1]], sizes
+
+
+def sorted_strings(units: pa.Table, kind: Kind) -> pa.RecordBatch:
+    """Units (id, c1, c2, l, h, left, right, lo, hi) of one kind -> id, distance, name, symbols around the name, and the least and greatest
+    owner of all equal strings of these units, for each string; head marks the first of equal strings."""
+    col = {name: units.column(name).combine_chunks() for name in units.column_names}
+    ids, c1, c2, l, h, lo, hi = (col[x].to_numpy().astype(np.int64) for x in ("id", "c1", "c2", "l", "h", "lo", "hi"))
+    (left, left_n), (right, right_n) = _binary(col["left"]), _binary(col["right"])
+    item = np.uint8 if kind.size == 1 else np.uint64
+    left, right, left_n, right_n = left.copy().view(item), right.copy().view(item), left_n // kind.size, right_n // kind.size
+    n = len(ids)
+    sizes = left_n + right_n + 2
+    begin = np.cumsum(sizes) - sizes
+    owner = np.repeat(np.arange(n), sizes)
+    inner = np.arange(len(owner)) - begin[owner]
+    value = np.zeros(len(owner) + kind.step, item)
+    is_left, is_core, is_end = inner < left_n[owner], inner == left_n[owner], inner == (sizes - 1)[owner]
+    body = np.flatnonzero(~is_core & ~is_end)
+    value[body[is_left[body]]], value[body[~is_left[body]]] = left, right
+    known, rank = np.unique(value[body], return_inverse=True)
+    # one symbol per name, above those of the sequences; 0 ends a sequence
+    by_name = np.lexsort((c2, c1))
+    fresh = np.ones(n, bool)
+    fresh[1:] = (c1[by_name][1:] != c1[by_name][:-1]) | (c2[by_name][1:] != c2[by_name][:-1])
+    name = np.empty(n, np.int64)
+    name[by_name] = np.cumsum(fresh)
+    text = np.zeros(len(owner) + kind.step, np.int64)
+    text[body] = rank + 1
+    text[np.flatnonzero(is_core)] = name + len(known)
+    order = suffix_array(text[: len(owner)])
+    order = order[inner[order] <= (h - l)[owner[order]]]
+    own = owner[order]
+    distance = h[own] - inner[order]
+    low = distance // kind.step * kind.step
+    width = np.minimum(low + kind.step - 1, kind.reach) - low + 1
+    cols = np.arange(kind.step)
+    used = cols < width[:, None]
+    rows = np.where(used, np.lib.stride_tricks.sliding_window_view(text, kind.step)[order], -1)
+    head = np.ones(len(order), bool)
+    head[1:] = (rows[1:] != rows[:-1]).any(axis=1)
+    at = np.flatnonzero(head)
+    least, most = (np.zeros(0, np.int64),) * 2 if not len(at) else (np.minimum.reduceat(lo[own], at), np.maximum.reduceat(hi[own], at))
+    group = np.cumsum(head) - 1
+    wanted = head | (lo[own] == hi[own])
+    around = used & (cols != (distance - low)[:, None])
+    body = np.lib.stride_tricks.sliding_window_view(value, kind.step)[order][wanted][around[wanted]].view(np.uint8).tobytes()
+    ends = np.concatenate(([0], np.cumsum((width[wanted] - 1) * kind.size))).astype(np.int32)
+    around = pa.Array.from_buffers(pa.binary(), len(ends) - 1, [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(body)])
+    own, group = own[wanted], group[wanted]
+    return pa.RecordBatch.from_arrays(
+        [pa.array(ids[own]), pa.array(distance[wanted].astype(np.int32)), pa.array(c1[own]), pa.array(c2[own]), around, pa.array(least[group]), pa.array(most[group]), pa.array(head[wanted])],
+        ["id", "d", "c1", "c2", "around", "lo", "hi", "head"],
+    )
+
+
+def _sorted_rows(units: DataFrame) -> DataFrame:
+    def run(batches):
+        for whole in batches:
+            for at in range(0, whole.num_rows, SORTED_ROWS):
+                table = pa.Table.from_batches([whole.slice(at, SORTED_ROWS)])
+                for kind in KINDS:
+                    own = table.filter(pc.equal(table.column("kind"), kind.number))
+                    if own.num_rows:
+                        yield sorted_strings(own, kind)
 
-def _places(rows: DataFrame) -> DataFrame:
-    """rows(doc_id, th, pos) -> places of each text; bounded by the text's own length."""
-    return rows.groupBy("doc_id", "th").agg(F.array_sort(F.collect_set("pos")).alias("places"))
+    return units.mapInArrow(run, "id long, d int, c1 long, c2 long, around binary, lo long, hi long, head boolean")
 
 
-def _only(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """The texts that wanted(doc_id, ...) names. Ids alone are broadcast, if few: rows with lists of places never are."""
-    ids = narrow_side(stage(wanted.select(F.col("doc_id").alias("__id")).distinct(), "ids"), BROADCAST_ROWS)
-    return docs.join(ids, F.col("doc_id").eqNullSafe(F.col("__id")), "left_semi")
+def _owners() -> list:
+    return [F.min("lo").alias("lo"), F.max("hi").alias("hi")]
 
 
-def _read_at(docs: DataFrame, places: DataFrame, with_bytes: bool) -> DataFrame:
-    side = places.withColumnsRenamed({"doc_id": "__id", "th": "__th"}).hint("shuffle_merge")
-    both = _only(docs, places).join(side, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("th") == F.col("__th")))
-    return _context_rows(both.select("doc_id", "th", "text", "places"), with_bytes)
-
-
-def _block_keys(raw: np.ndarray, anchor: np.ndarray, near: np.ndarray, far: np.ndarray, row: np.ndarray, low: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of the blocks (row, low: width distances from the anchor) that hold a string of their context: row, low, and the hash of the bytes
-    that all strings of the block share. A context that holds one string of a block holds these bytes, also where it ends in the block."""
-    high = np.minimum(low + width - 1, REACH)
-    there = (high >= near[row]) & (low <= far[row])
-    row, low, high = row[there], low[there], high[there]
-    total, down = prefix_sums(raw)
-    return row, low, _hash(total, down, anchor[row] - low, anchor[row] - high + LENGTH)
-
-
-def narrowed(contexts: list[bytes], gram: np.ndarray, lead: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Begin and end, in each context, of the bytes whose strings can have a twin in another context of the same gram; begin = end: none.
-
-    Equal strings have equal blocks, so a block that no other context of the gram has settles its strings. The suffix array then sorts
-    only what is left.
-    """
-    sizes = np.array([len(c) for c in contexts], np.int64)
-    near, far = np.maximum(lead + LENGTH - sizes, 0), np.minimum(lead, REACH)
-    lows = np.arange(0, REACH + 1, NARROW)
-    row, low = np.repeat(np.arange(len(contexts)), len(lows)), np.tile(lows, len(contexts))
-    raw = np.frombuffer(b"".join(contexts), np.uint8)
-    row, low, key = _block_keys(raw, np.cumsum(sizes) - sizes + lead, near, far, row, low, NARROW)
-    key = mix64(key + mix64((gram[row] * (REACH + 1) + low).astype(np.uint64)))
-    _, which, times = np.unique(key, return_inverse=True, return_counts=True)
-    alive = times[which] > 1
-    first, last = np.full(len(contexts), REACH + 1), np.full(len(contexts), -1)
-    np.minimum.at(first, row[alive], low[alive])
-    np.maximum.at(last, row[alive], low[alive] + NARROW - 1)
-    first, last = np.maximum(first, near), np.minimum(last, far)
-    some = first <= last
-    return np.where(some, lead - last, 0), np.where(some, lead - first + LENGTH, 0)
-
-
-def _sorted_bins(contexts: DataFrame) -> DataFrame:
-    """contexts(gram, mark, lead, body) -> (gram, mark, runs) by suffix arrays of bins of about BIN_BYTES."""
-    rows = contexts.count()
-    bins = max(1, -(-rows * 2 * LENGTH // BIN_BYTES))
-    dealt = contexts.withColumn("bin", F.pmod(F.xxhash64(F.lit("bin"), "gram"), F.lit(bins)))
-
-    def solve(table: pa.Table) -> pa.Table:
-        table = table.sort_by("gram")
-        gram, lead, body = table.column("gram").to_numpy(), table.column("lead").to_numpy().astype(np.int64), table.column("body").to_pylist()
-        number = np.unique(gram, return_inverse=True)[1]
-        begin, end = narrowed(body, number, lead)
-        left = np.flatnonzero(begin < end)
-        body = [body[i][begin[i] : end[i]] for i in left]
-        table, number, begin, lead = table.take(pa.array(left)), number[left], begin[left], lead[left] - begin[left]
-        ends = np.cumsum([len(b) + 1 for b in body])
-        runs: list[list[int]] = []
-        lo = 0
-        while lo < len(body):  # several suffix arrays where a bin came out larger than meant; a gram is never cut
-            before = ends[lo - 1] if lo else 0
-            hi = max(lo + 1, int(np.searchsorted(ends, before + 1_900_000, "right")))
-            if hi < len(body):
-                back = int(np.searchsorted(number, number[hi]))
-                hi = back if back > lo else int(np.searchsorted(number, number[lo], "right"))
-            runs += [_ranges(s + b) for s, b in zip(repeated_starts(body[lo:hi], number[lo:hi], lead[lo:hi]), begin[lo:hi], strict=True)]
-            lo = hi
-        return pa.table({"gram": table.column("gram"), "mark": table.column("mark"), "runs": pa.array(runs, pa.list_(pa.int32()))})
-
-    return dealt.groupBy("bin").applyInArrow(solve, "gram long, mark long, runs array<int>")
-
-
-def _counted(contexts: DataFrame) -> DataFrame:
-    """The same for grams with too many contexts: counts of the bytes that the strings of a block share, block by smaller block.
-
-    A block is a range of distances from the anchor; the last blocks are single strings.
-    """
-    contexts = stage(contexts, "hot")
-    alive = None
-    for level, width in enumerate(BLOCKS):
-        parent = BLOCKS[level - 1] if level else REACH + 1
-        if alive is None:
-            source = contexts.withColumn("from", F.array(F.lit(0)))
-        else:
-            source = contexts.join(alive.groupBy("gram", "mark").agg(F.collect_set("low").alias("from")), ["gram", "mark"])
-
-        def run(batches, width=width, parent=parent):
-            for whole in batches:
-                for batch in slices(whole, "body"):
-                    gram, mark, lead = (batch.column(i).to_numpy() for i in range(3))
-                    body, lows = batch.column(3).to_pylist(), batch.column(4)
-                    sizes = np.array([len(b) for b in body], np.int64)
-                    far = lead.astype(np.int64)
-                    steps = np.arange(0, parent, width)
-                    per = np.diff(lows.offsets.to_numpy())
-                    low = (lows.flatten().to_numpy().astype(np.int64)[:, None] + steps).ravel()
-                    row = np.repeat(np.repeat(np.arange(len(body)), per), len(steps))
-                    fits = low <= REACH
-                    at = np.cumsum(sizes) - sizes + far
-                    row, low, key = _block_keys(np.frombuffer(b"".join(body), np.uint8), at, np.maximum(far + LENGTH - sizes, 0), far, row[fits], low[fits], width)
-                    yield pa.RecordBatch.from_arrays([pa.array(gram[row]), pa.array(mark[row]), pa.array(lead[row]), pa.array(low.astype(np.int32)), pa.array(key.view(np.int64))], ["gram", "mark", "lead", "low", "key"])
-
-        cores = stage(source.select("gram", "mark", "lead", "body", "from").mapInArrow(run, "gram long, mark long, lead int, low int, key long"), "cores")
-        shared = cores.groupBy("gram", "low", "key").agg(F.count("*").alias("n")).where("n > 1").drop("n")
-        alive = cores.join(shared, ["gram", "low", "key"], "left_semi")
-    start = F.col("lead") - F.col("low")
-    return alive.groupBy("gram", "mark").agg(F.flatten(F.array_sort(F.collect_set(F.array(start, start)))).alias("runs"))
+def _solved(units: DataFrame) -> DataFrame:
+    """units -> (m1, m2, ranges array of (first, last) distances): the repeated strings of the contexts that are not repeated as a whole."""
+    twin, single = F.col("lo") < F.col("hi"), F.col("lo") >= F.col("hi")
+    hulls = stage(units.groupBy(*_KEY).agg(*_owners()).withColumn("id", F.monotonically_increasing_id()), "hulls")
+    names = hulls.groupBy("c1", "c2").agg(F.count("*").alias("n"), F.max(single).alias("any")).where(F.col("any") & (F.col("n") > 1)).select("c1", "c2")
+    open_ = stage(hulls.join(names, ["c1", "c2"], "left_semi"), "open")
+    strings = stage(_sorted_rows(open_.select("id", *_KEY, "lo", "hi")), "strings")
+    string = ["c1", "c2", "d", "around"]
+    again = strings.where(F.col("head")).groupBy(*string).agg(*_owners()).where(twin).select(*string)
+    hits = strings.where(twin).select("id", "d").union(strings.where(single).join(again, string, "left_semi").select("id", "d"))
+    ranges = hits.groupBy("id").agg(F.collect_set(F.struct(F.col("d").alias("first"), F.col("d").alias("last"))).alias("ranges"))
+    partly = hulls.where(single).join(ranges, "id").select(*_KEY, "ranges")
+    fully = hulls.where(twin).select(*_KEY, F.array(F.struct(F.col("l").alias("first"), F.col("h").alias("last"))).alias("ranges"))
+    found = stage(fully.union(partly), "found")
+    return units.where(single).join(found, _KEY).groupBy("m1", "m2").agg(F.flatten(F.collect_list("ranges")).alias("ranges"))
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
-    """docs(doc_id, th, text) -> (doc_id, th, found array of (pos, lead, runs)): all runs of repeated strings by text."""
+    """docs(doc_id, th, text, own) -> (doc_id, th, found array of (kind, first, last)): all runs of starts of repeated strings by text."""
+    twin = F.col("lo") < F.col("hi")
     every = stage(_anchor_rows(docs), "anchors")
-    twice = every.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram")
-    places = stage(_places(every.join(twice, "gram", "left_semi")), "places")
-    refs = stage(_read_at(docs, places, False).drop("body"), "contexts")
-    distinct = refs.groupBy("gram", "mark").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "th", "pos")).alias("one"), F.min("size").alias("size"))
-    per_gram = distinct.groupBy("gram").agg(F.count("*").alias("kinds"))
-    known = stage(distinct.join(per_gram, "gram"), "distinct")
-    whole = known.where("n > 1").select("gram", "mark", F.array(F.lit(0), F.col("size") - LENGTH).cast("array<int>").alias("runs"))
-    open_ = known.where("kinds > 1")
-    bodies = _read_at(docs, stage(_places(open_.select("one.*")), "places"), True)
-    bodies = bodies.join(open_.select("gram", "mark", "kinds"), ["gram", "mark"]).dropDuplicates(["gram", "mark"]).select("gram", "mark", "lead", "body", "kinds")
-    bodies = stage(bodies, "bodies")
-    solved = stage(_sorted_bins(bodies.where(F.col("kinds") <= MOST).drop("kinds")).where("size(runs) > 0"), "solved")
-    runs = whole.union(solved)
-    hot = bodies.where(F.col("kinds") > MOST).drop("kinds")
-    if not hot.isEmpty():
-        runs = runs.union(stage(_counted(hot), "counted"))
-    spans = refs.join(runs, ["gram", "mark"]).groupBy("doc_id", "th").agg(F.collect_set(F.struct("pos", "lead", "runs")).alias("found"))
-    return stage(spans, "spans")
+    twice = every.groupBy("gram").agg(F.min("owner").alias("lo"), F.max("owner").alias("hi")).where(twin).select("gram")
+    refs = stage(every.join(twice, "gram", "left_semi"), "refs")
+    known = stage(refs.groupBy("m1", "m2").agg(F.min("owner").alias("lo"), F.max("owner").alias("hi"), F.min(F.struct("doc_id", "th", "place")).alias("one"), F.min("gram").alias("gram")), "known")
+    several = known.groupBy("gram").agg(F.count("*").alias("n"), F.max(~twin).alias("any")).where(F.col("any") & (F.col("n") > 1)).select("gram")
+    contexts = stage(known.join(several, "gram", "left_semi").select("one.*", "m1", "m2", "lo", "hi"), "contexts")
+    solved = stage(_solved(stage(_unit_rows(docs, contexts), "units")), "solved")
+    none = F.lit(None).cast(solved.schema["ranges"].dataType)
+    verdicts = known.where(twin).select("m1", "m2", none.alias("ranges")).union(solved)
+    pos, least, most = F.shiftright("place", 21), F.shiftright("place", 11).bitwiseAND(1023), F.shiftright("place", 1).bitwiseAND(1023)
+    kind = (F.col("place") % 2).cast("byte")
+    runs = F.coalesce(F.col("ranges"), F.array(F.struct(least.cast("int").alias("first"), most.cast("int").alias("last"))))
+    runs = F.transform(runs, lambda r: F.struct(kind.alias("kind"), (pos - r["last"]).alias("first"), (pos - r["first"]).alias("last")))
+    marked = refs.join(verdicts, ["m1", "m2"]).select("doc_id", "th", runs.alias("runs"))
+    return stage(marked.groupBy("doc_id", "th").agg(F.flatten(F.collect_set("runs")).alias("found")), "spans")
+
+
+def _runs(found: pa.ListArray, kind: Kind) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Row, first and last start of the runs of a kind."""
+    row = np.repeat(np.arange(len(found)), pc.fill_null(pc.list_value_length(found), 0).to_numpy())
+    number, first, last = (x.to_numpy() for x in found.flatten().flatten())
+    own = number == kind.number
+    return row[own], first[own], last[own]
 
 
 def _gone(raw: np.ndarray, off: np.ndarray, found: pa.ListArray) -> tuple[np.ndarray, np.ndarray]:
     """Of a batch of texts and their found runs: which bytes go, and where maximal removed runs begin (a run is within one text)."""
     edge = np.zeros(len(raw) + 1, np.int64)
-    pos, lead, runs = found.flatten().flatten()
-    base = np.repeat(off[:-1], pc.fill_null(pc.list_value_length(found), 0).to_numpy()) + pos.to_numpy() - lead.to_numpy()
-    base = np.repeat(base, pc.list_value_length(runs).to_numpy() // 2)
-    flat = runs.flatten().to_numpy()
-    np.add.at(edge, base + flat[::2], 1)
-    np.add.at(edge, base + flat[1::2] + LENGTH, -1)
+    row, begin, end = _runs(found, BYTES)
+    np.add.at(edge, off[row] + begin, 1)
+    np.add.at(edge, off[row] + end + LENGTH, -1)
     gone = np.cumsum(edge[:-1]) > 0
     first = gone.copy()
     first[1:] &= ~gone[:-1]
@@ -347,9 +342,24 @@ def _gone(raw: np.ndarray, off: np.ndarray, found: pa.ListArray) -> tuple[np.nda
     return gone, np.flatnonzero(first)
 
 
+def _covered(found: pa.ListArray) -> np.ndarray:
+    """Words of each row that repeated passages cover: the size of the union of its runs."""
+    row, first, last = _runs(found, WORDS)
+    out = np.zeros(len(found), np.int64)
+    if not len(row):
+        return out
+    base = row * (int(last.max()) + WORDS.length + 1)
+    order = np.lexsort((first, row))
+    begin, end, row = (base + first)[order], (base + last + WORDS.length)[order], row[order]
+    upto = np.maximum.accumulate(end)
+    before = np.concatenate(([0], upto[:-1]))
+    np.add.at(out, row, np.maximum(end - np.maximum(begin, before), 0))
+    return out
+
+
 def _prepared(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    body = F.coalesce(F.col(text), F.lit(""))
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.xxhash64(body).alias("th"), body.alias("text"))
+    body, own = F.coalesce(F.col(text), F.lit("")), F.col(doc_id).cast("long")
+    return docs.select(own.alias("doc_id"), F.xxhash64(body).alias("th"), body.alias("text"), F.xxhash64(own, body).alias("own"))
 
 
 def _marked(docs: DataFrame) -> DataFrame:
@@ -363,7 +373,8 @@ def _marked(docs: DataFrame) -> DataFrame:
 
 
 def repeats_digest(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256."""
+    """One row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256, n_passage_words (words in passages of 50 words that stand in
+    another document too)."""
 
     def run(batches):
         for whole in batches:
@@ -376,9 +387,9 @@ def repeats_digest(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
                 for i, n in enumerate(removed):
                     own = raw[off[i] : off[i + 1]]
                     marks.append(hashlib.sha256((own[~gone[off[i] : off[i + 1]]] if n else own).tobytes()).hexdigest())
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(off)), pa.array(removed), pa.array(spans), pa.array(marks, pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(off)), pa.array(removed), pa.array(spans), pa.array(marks, pa.string()), pa.array(_covered(batch.column(2)))], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passage_words"])
 
-    return _marked(_prepared(docs, doc_id, text)).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return _marked(_prepared(docs, doc_id, text)).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, n_passage_words long")
 
 
 def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

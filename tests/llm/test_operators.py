@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import random
 import re
 import zlib
@@ -81,22 +82,52 @@ def test_near_dedup(docs, rows, few, monkeypatch):
     assert got == {r[0]: (len(s), c, c == r[0]) for r, s, c in zip(rows, sets, comp, strict=True)}
 
 
-@pytest.mark.parametrize("most", [repeats.MOST, 2])
-def test_repeats(docs, rows, most, monkeypatch):
-    monkeypatch.setattr(repeats, "MOST", most)
+def _repeated(sequences, owners, length):
+    """Of each sequence, which symbols a string covers that another owner has too."""
+    seen: dict = {}
+    for s, o in zip(sequences, owners, strict=True):
+        for i in range(len(s) - length + 1):
+            seen.setdefault(s[i : i + length], set()).add((o, i) if isinstance(o, int) else o)
+    out = []
+    for s in sequences:
+        gone = np.zeros(len(s), bool)
+        for i in range(len(s) - length + 1):
+            if len(seen[s[i : i + length]]) > 1:
+                gone[i : i + length] = True
+        out.append(gone)
+    return out
+
+
+@pytest.mark.parametrize("sorted_rows", [repeats.SORTED_ROWS, 3])
+def test_repeats(docs, rows, sorted_rows, monkeypatch):
+    monkeypatch.setattr(repeats, "SORTED_ROWS", sorted_rows)
     raw = [(r[1] or "").encode() for r in rows]
-    seen: dict[bytes, int] = {}
-    for b in raw:
-        for s in range(len(b) - 399):
-            seen[b[s : s + 400]] = seen.get(b[s : s + 400], 0) + 1
-    want = {}
-    for r, b in zip(rows, raw, strict=True):
-        gone = np.zeros(len(b), bool)
-        for s in range(len(b) - 399):
-            if seen[b[s : s + 400]] > 1:
-                gone[s : s + 400] = True
-        want[r[0]] = (len(b), int(gone.sum()))
-    assert {r.doc_id: (r.n_bytes, r.n_removed) for r in repeats.repeats_digest(docs).collect()} == want
+    said = [tuple(re.findall(r"[^ \t-\r]+", r[1] or "")) for r in rows]
+    gone = _repeated(raw, range(len(rows)), 400)
+    passages = _repeated(said, [(r[0], r[1]) for r in rows], 50)
+    want = set()
+    for r, b, g, p in zip(rows, raw, gone, passages, strict=True):
+        spans = int((np.diff(np.concatenate(([0], g.astype(int)))) == 1).sum())
+        want.add((r[0], len(b), int(g.sum()), spans, hashlib.sha256(bytes(np.frombuffer(b, np.uint8)[~g])).hexdigest(), int(p.sum())))
+    assert {tuple(r) for r in repeats.repeats_digest(docs).collect()} == want
+    left = {(r.doc_id, bytes(r.content)) for r in repeats.remove_repeats(docs).collect()}
+    assert left == {(r[0], bytes(np.frombuffer(b, np.uint8)[~g])) for r, b, g in zip(rows, raw, gone, strict=True)}
+
+
+def test_repeats_of_made_texts(spark):
+    """Shared passages at every offset, periodic texts, repeats inside one text, and a passage that most texts share."""
+    r = random.Random(9)
+    text = lambda n: " ".join("".join(r.choice("abcd") for _ in range(r.randint(1, 9))) for _ in range(n))
+    hot, other = text(130), text(100)
+    bodies = [text(r.randint(0, 60)) + hot[r.randint(0, 40) : 640 - r.randint(0, 40)] + text(r.randint(0, 60)) for _ in range(60)]
+    bodies += [text(9) + other[k:] for k in range(0, 60, 7)] + [("xyz" * 200)[k:] for k in range(4)] + ["q" * 900, other + " " + other, None, "", "word " * 120]
+    table = [(i if i % 17 else None, b) for i, b in enumerate(bodies)]
+    raw = [(b or "").encode() for b in bodies]
+    gone = _repeated(raw, range(len(raw)), 400)
+    passages = _repeated([tuple(b.split()) for b in (x or "" for x in bodies)], [(i, b) for i, b in table], 50)
+    want = sorted((-1 if i is None else i, len(b), int(g.sum()), int(p.sum())) for (i, _), b, g, p in zip(table, raw, gone, passages, strict=True))
+    got = repeats.repeats_digest(spark.createDataFrame(table, "doc_id long, text string")).collect()
+    assert sorted((-1 if x.doc_id is None else x.doc_id, x.n_bytes, x.n_removed, x.n_passage_words) for x in got) == want
 
 
 def test_suffix_array():
