@@ -28,16 +28,38 @@ def shared_folder(spark: SparkSession) -> str:
     return _own_folder
 
 
+#: Removes a query's shuffle files when it ends: a stage table never runs its plan again.
+_CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def stage(df: DataFrame, name: str = "stage") -> DataFrame:
-    """Write df as a stage table and read it back. Deleted when the driver's JVM ends."""
+    """Write df as a stage table and read it back. Deleted by release(), or when the driver's JVM ends."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/regroup/{name}-{uuid.uuid4().hex}"
     schema = df.schema
-    df.write.parquet(path)
-    jvm = spark.sparkContext._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
-    return spark.read.schema(schema).parquet(path)
+    before = spark.conf.get(_CLEAN, "false")
+    spark.conf.set(_CLEAN, "true")
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(_CLEAN, before)
+    where, files = _located(spark, path)
+    files.deleteOnExit(where)
+    out = spark.read.schema(schema).parquet(path)
+    out._stage_path = path
+    return out
+
+
+def _located(spark: SparkSession, path: str):
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where, where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+def release(*tables: DataFrame) -> None:
+    """Delete stage tables that nothing will read again."""
+    for t in tables:
+        where, files = _located(t.sparkSession, t._stage_path)
+        files.delete(where, True)
 
 
 def narrow_side(df: DataFrame, max_rows: int) -> DataFrame:
