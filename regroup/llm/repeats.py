@@ -17,7 +17,8 @@ cluster, on the short named sequences that are left. Strings have a kind's LENGT
    one row per different string on; strings that stand once in their task meet equal ones of other tasks by their name and symbols.
 
 No step depends on how often a gram, context, name or string stands in the corpus: hot ones are combined before every shuffle, and joins
-are of kinds that adaptive execution splits. Digests have 128 bits of a cryptographic hash and stand for the bytes.
+are of kinds that adaptive execution splits. Digests are 128 bits (names) and 96 bits
+(contexts) of a cryptographic hash and stand for the bytes.
 
 Cases: null text is empty: no bytes, nothing removed; texts shorter than a string keep all; rows with equal doc_id and text are two
 places, so their strings are repeated, but one document, so they share no passage with another; rows with equal doc_id and other text are told apart;
@@ -37,7 +38,7 @@ from pyspark.sql import functions as F
 
 from regroup.llm.suffix_array import suffix_array
 from regroup.llm.textkit import BYTE_CODES, Words, mix64, powers, slices, utf8
-from regroup.plans.staging import narrow_side, stage
+from regroup.plans.staging import narrow_side, release, stage
 
 
 @dataclass(frozen=True)
@@ -56,12 +57,16 @@ class Kind:
         return self.length - self.gram
 
 
-BYTES = Kind(0, 400, 100, 18, 1)
+BYTES = Kind(0, 400, 100, 27, 1)
 WORDS = Kind(1, 50, 6, 9, 8)
 KINDS = (BYTES, WORDS)
 LENGTH = BYTES.length
 #: Document ids (8 bytes) that a broadcast may hold.
 BROADCAST_ROWS = 1 << 20
+#: Grams (8 bytes) that a broadcast may hold.
+BROADCAST_GRAMS = 1 << 20
+#: Bytes of text that a task works on at once.
+SLICE_BYTES = 1 << 20
 #: Named sequences that one suffix array sorts.
 SORTED_ROWS = 20_000
 _KEY = ["kind", "c1", "c2", "l", "h", "left", "right"]
@@ -148,21 +153,19 @@ def _sequences(batch: pa.RecordBatch, text: int):
 
 
 def _anchor_rows(docs: DataFrame) -> DataFrame:
-    """docs(doc_id, th, text, own) -> a row for each anchor; owner tells places (bytes) or documents (words) apart."""
+    """docs(doc_id, th, text) -> a row for each anchor: its place, gram and context's digest (m1, m2)."""
 
     def run(batches):
         for whole in batches:
-            for batch in slices(whole):
+            for batch in slices(whole, most_bytes=SLICE_BYTES):
                 for kind, body, codes, off in _sequences(batch, 2):
                     doc, pos, gram, least, most = anchors(codes(), off, kind)
                     at = off[doc] + pos
                     m1, m2 = _digests(body, at - most, at - least + kind.length, _packed(kind, 0 * pos, least, most))
                     row = pa.array(doc)
-                    ids = [batch.column(i).take(row) for i in (0, 1, 3)]
-                    yield pa.RecordBatch.from_arrays([*ids, pa.array(_packed(kind, pos, least, most)), pa.array(gram.view(np.int64)), pa.array(m1), pa.array(m2)], ["doc_id", "th", "own", "place", "gram", "m1", "m2"])
+                    yield pa.RecordBatch.from_arrays([*(batch.column(i).take(row) for i in (0, 1)), pa.array(_packed(kind, pos, least, most)), pa.array(gram.view(np.int64)), pa.array(m1), pa.array(m2.astype(np.int32))], ["doc_id", "th", "place", "gram", "m1", "m2"])
 
-    rows = docs.select("doc_id", "th", "text", "own").mapInArrow(run, "doc_id long, th long, own long, place long, gram long, m1 long, m2 long")
-    return rows.withColumn("owner", F.when(F.col("place") % 2 == BYTES.number, F.monotonically_increasing_id()).otherwise(F.col("own"))).drop("own")
+    return docs.select("doc_id", "th", "text").mapInArrow(run, "doc_id long, th long, place long, gram long, m1 long, m2 int")
 
 
 def _only(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -180,7 +183,7 @@ def _unit_rows(docs: DataFrame, contexts: DataFrame) -> DataFrame:
 
     def run(batches):
         for whole in batches:
-            for batch in slices(whole):
+            for batch in slices(whole, most_bytes=SLICE_BYTES):
                 lists = batch.column(1)
                 place, m1, m2, lo, hi = (x.to_numpy() for x in lists.flatten().flatten())
                 number, pos, least, most = _unpacked(place)
@@ -202,7 +205,7 @@ def _unit_rows(docs: DataFrame, contexts: DataFrame) -> DataFrame:
                         ["m1", "m2", "lo", "hi", *_KEY],
                     )
 
-    return both.select("text", "places").mapInArrow(run, "m1 long, m2 long, lo long, hi long, kind byte, c1 long, c2 long, l int, h int, left binary, right binary")
+    return both.select("text", "places").mapInArrow(run, "m1 long, m2 int, lo long, hi long, kind byte, c1 long, c2 long, l int, h int, left binary, right binary")
 
 
 def _binary(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -297,27 +300,39 @@ def _solved(units: DataFrame) -> DataFrame:
     partly = hulls.where(single).join(ranges, "id").select(*_KEY, "ranges")
     fully = hulls.where(twin).select(*_KEY, F.array(F.struct(F.col("l").alias("first"), F.col("h").alias("last"))).alias("ranges"))
     found = stage(fully.union(partly), "found")
-    return units.where(single).join(found, _KEY).groupBy("m1", "m2").agg(F.flatten(F.collect_list("ranges")).alias("ranges"))
+    release(hulls, open_, strings)
+    solved = stage(units.where(single).join(found, _KEY).groupBy("m1", "m2").agg(F.flatten(F.collect_list("ranges")).alias("ranges")), "solved")
+    release(units, found)
+    return solved
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
-    """docs(doc_id, th, text, own) -> (doc_id, th, found array of (kind, first, last)): all runs of starts of repeated strings by text."""
-    twin = F.col("lo") < F.col("hi")
+    """docs(doc_id, th, text) -> (doc_id, th, found array of (kind, first, last)): all runs of starts of repeated strings by text."""
+    twin, kind = F.col("lo") < F.col("hi"), (F.col("place") % 2).cast("byte")
     every = stage(_anchor_rows(docs), "anchors")
-    twice = every.groupBy("gram").agg(F.min("owner").alias("lo"), F.max("owner").alias("hi")).where(twin).select("gram")
-    refs = stage(every.join(twice, "gram", "left_semi"), "refs")
-    known = stage(refs.groupBy("m1", "m2").agg(F.min("owner").alias("lo"), F.max("owner").alias("hi"), F.min(F.struct("doc_id", "th", "place")).alias("one"), F.min("gram").alias("gram")), "known")
+    twice = stage(every.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram"), "twice")
+    refs = stage(every.join(narrow_side(twice, BROADCAST_GRAMS), "gram", "left_semi"), "refs")
+    release(every, twice)
+    # bytes: places tell strings apart, so each context that stands once has an owner of its own; words: documents do
+    own = F.xxhash64("doc_id", "th")
+    known = refs.groupBy("m1", "m2").agg(F.count("*").alias("n"), F.max(own).alias("most"), F.min(F.struct(own.alias("own"), "doc_id", "th", "place")).alias("one"), F.min("gram").alias("gram"))
+    place = (F.col("one.place") % 2) == BYTES.number
+    mark = F.shiftright("m1", 1)
+    lo, hi = F.when(place, mark).otherwise(F.col("one.own")), F.when(place, mark + (F.col("n") > 1).cast("long")).otherwise(F.col("most"))
+    known = stage(known.select("m1", "m2", "gram", "one.doc_id", "one.th", "one.place", lo.alias("lo"), hi.alias("hi")), "known")
     several = known.groupBy("gram").agg(F.count("*").alias("n"), F.max(~twin).alias("any")).where(F.col("any") & (F.col("n") > 1)).select("gram")
-    contexts = stage(known.join(several, "gram", "left_semi").select("one.*", "m1", "m2", "lo", "hi"), "contexts")
-    solved = stage(_solved(stage(_unit_rows(docs, contexts), "units")), "solved")
+    contexts = stage(known.join(several, "gram", "left_semi").select("doc_id", "th", "place", "m1", "m2", "lo", "hi"), "contexts")
+    units = stage(_unit_rows(docs, contexts), "units")
+    solved = _solved(units)
     none = F.lit(None).cast(solved.schema["ranges"].dataType)
     verdicts = known.where(twin).select("m1", "m2", none.alias("ranges")).union(solved)
     pos, least, most = F.shiftright("place", 21), F.shiftright("place", 11).bitwiseAND(1023), F.shiftright("place", 1).bitwiseAND(1023)
-    kind = (F.col("place") % 2).cast("byte")
     runs = F.coalesce(F.col("ranges"), F.array(F.struct(least.cast("int").alias("first"), most.cast("int").alias("last"))))
     runs = F.transform(runs, lambda r: F.struct(kind.alias("kind"), (pos - r["last"]).alias("first"), (pos - r["first"]).alias("last")))
-    marked = refs.join(verdicts, ["m1", "m2"]).select("doc_id", "th", runs.alias("runs"))
-    return stage(marked.groupBy("doc_id", "th").agg(F.flatten(F.collect_set("runs")).alias("found")), "spans")
+    marked = refs.drop("gram").join(verdicts, ["m1", "m2"]).select("doc_id", "th", runs.alias("runs"))
+    spans = stage(marked.groupBy("doc_id", "th").agg(F.flatten(F.collect_set("runs")).alias("found")), "spans")
+    release(refs, known, contexts, solved)
+    return spans
 
 
 def _runs(found: pa.ListArray, kind: Kind) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -359,7 +374,7 @@ def _covered(found: pa.ListArray) -> np.ndarray:
 
 def _prepared(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
     body, own = F.coalesce(F.col(text), F.lit("")), F.col(doc_id).cast("long")
-    return docs.select(own.alias("doc_id"), F.xxhash64(body).alias("th"), body.alias("text"), F.xxhash64(own, body).alias("own"))
+    return docs.select(own.alias("doc_id"), F.xxhash64(body).alias("th"), body.alias("text"))
 
 
 def _marked(docs: DataFrame) -> DataFrame:
