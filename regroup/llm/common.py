@@ -21,3 +21,11 @@ def normal_space(text: Column) -> Column:
 def held_out(doc_id: Column) -> Column:
     """Rows that no model may learn from."""
     return F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0
+
+
+def free_name(name: str, taken: list[str], prefix: str = "mix_") -> str:
+    """name, or with as many prefixes as it takes to clash with no other column (letter case does not count)."""
+    known = {c.lower() for c in taken}
+    while name.lower() in known:
+        name = prefix + name
+    return name
