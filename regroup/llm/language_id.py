@@ -207,5 +207,9 @@ def identify(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang:
 
 def keep_known(docs: DataFrame, least_score: float = 0.4, doc_id: str = "doc_id", text: str = "text", lang: str = "lang") -> DataFrame:
     """docs without the rows that have no letter or whose language is too uncertain."""
-    scored = predict(docs, fit(docs, doc_id, text, lang), doc_id, text)
-    return scored.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score)).select(docs.columns)
+    # columns of the caller that have the names of predictions go through under others
+    own = {c: f"__own_{i}" for i, c in enumerate(docs.columns) if c.lower() in ("lang_pred", "score")}
+    known = fit(docs, doc_id, text, lang)
+    scored = predict(docs.withColumnsRenamed(own), known, doc_id, text)
+    kept = scored.where((F.col("lang_pred") != UNKNOWN) & (F.col("score") >= least_score))
+    return kept.select(*[F.col(own.get(c, c)).alias(c) for c in docs.columns])
