@@ -102,3 +102,10 @@ def super_features(f: np.ndarray, slots: int) -> np.ndarray:
             h = mix64(h * np.uint64(0x9E3779B97F4A7C15) + f[:, j].astype(np.uint64))
         out[:, k] = h
     return out
+
+
+def bloom_places(values: np.ndarray, bits: int, probes: int) -> np.ndarray:
+    """The bits that each value sets, from two hashes."""
+    a = mix64(values.astype(np.int64).view(np.uint64))
+    b = mix64(a ^ np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+    return ((a[:, None] + np.arange(probes, dtype=np.uint64) * b[:, None]) % np.uint64(bits)).astype(np.int64)

@@ -3,23 +3,30 @@
 from __future__ import annotations
 
 import hashlib
+import lzma
+import zlib
 from dataclasses import dataclass
 from math import ceil, log
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from regroup.config import ARCHIVE, REGION_BYTES, Config
 from regroup.functions.codecs import Codec
-from regroup.functions.kernels import features, mix64, super_features, window_hashes
+from regroup.functions.kernels import bloom_places, features, super_features, window_hashes
 from regroup.operators.cluster import METHODS
 from regroup.operators.positions import running_totals
 from regroup.plans.staging import stage
 
 PHASES = 3
+#: Chunks of a file, by their number in it, that are rebuilt and hashed in one piece.
+PIECE = 64
+#: Regions that one task packs, about, where regions are closed one by one.
+BUCKET_REGIONS = 64
+_DIRECTORY = "array<struct<fp:string,off:int,len:int>>"
 
 
 @dataclass
@@ -98,12 +105,6 @@ def bloom_size(n: int, fpp: float) -> tuple[int, int]:
     return bits, max(1, round(bits / max(n, 1) * log(2)))
 
 
-def _bloom_places(values: np.ndarray, bits: int, probes: int) -> np.ndarray:
-    a = mix64(values.astype(np.int64).view(np.uint64))
-    b = mix64(a ^ np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
-    return ((a[:, None] + np.arange(probes, dtype=np.uint64) * b[:, None]) % np.uint64(bits)).astype(np.int64)
-
-
 def bloom_build(values: DataFrame, fpp: float = 0.01, most_bits: int = 1 << 28) -> tuple[np.ndarray, int]:
     """values(v long) -> (bit array, probes). One bit array a task, merged by or; the size is checked against most_bits before anything is built."""
     bits, probes = bloom_size(values.count(), fpp)
@@ -113,7 +114,7 @@ def bloom_build(values: DataFrame, fpp: float = 0.01, most_bits: int = 1 << 28)
     def build(batches):
         own = np.zeros(bits, bool)
         for b in batches:
-            own[_bloom_places(b.column(0).to_numpy(), bits, probes).ravel()] = True
+            own[bloom_places(b.column(0).to_numpy(), bits, probes).ravel()] = True
         yield pa.RecordBatch.from_arrays([pa.array([0], pa.int32()), pa.array([np.packbits(own).tobytes()], pa.binary())], ["k", "bits"])
 
     def merge(table: pa.Table) -> pa.Table:
@@ -137,21 +138,28 @@ def bloom_might_contain(rows: DataFrame, filters: list[tuple[np.ndarray, int]])
             sf = b.column(at).flatten().to_numpy().reshape(b.num_rows, -1)
             keep = np.zeros(b.num_rows, bool)
             for s, (f, k) in enumerate(held):
-                keep |= f[_bloom_places(sf[:, s], len(f), k)].all(axis=1)
+                keep |= f[bloom_places(sf[:, s], len(f), k)].all(axis=1)
             yield b.filter(pa.array(keep))
 
     return rows.mapInArrow(run, schema)
 
 
-def pack_regions(members: DataFrame, cap: int = REGION_BYTES, policy: str = "aligned", buckets: int = 16) -> DataFrame:
+def region_key(phase: Column, region_no: Column) -> Column:
+    """A region's number in the index."""
+    return phase.cast("long") * (1 << 40) + region_no
+
+
+def pack_regions(members: DataFrame, cap: int = REGION_BYTES, policy: str = "aligned", buckets: int | None = None) -> DataFrame:
     """members(phase, cluster_no, pos, byte_len, ...) -> + region_no. A phase's chunks in cluster order.
 
     aligned: a region is the chunks that begin in one stretch of cap bytes; packed: a region is closed when the next chunk would exceed cap,
-    bucket by bucket of clusters.
+    bucket by bucket of clusters, as many buckets as hold about BUCKET_REGIONS regions each.
     """
     if policy == "aligned":
         placed = running_totals(members, ["phase", "cluster_no", "pos"], "byte_len", scope="phase")
         return placed.withColumn("region_no", F.floor(F.col("start") / F.lit(cap))).drop("row_no", "start")
+    if buckets is None:
+        buckets = max(1, ceil((members.agg(F.sum("byte_len")).first()[0] or 0) / (BUCKET_REGIONS * cap)))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(["cluster_no", "pos"])
@@ -163,28 +171,67 @@ def pack_regions(members: DataFrame, cap: int = REGION_BYTES, policy: str = "ali
             out.append(region)
         return pd.DataFrame({"pos": pdf.pos.to_numpy(), "bucket": pdf.bucket.to_numpy(), "inside": out})
 
-    keyed = members.withColumn("bucket", F.pmod(F.xxhash64("cluster_no"), F.lit(buckets)).cast("int"))
+    # a cluster of more than a bucket's bytes is cut: its chunks meet in the order of their places
+    stretch = F.floor(F.sum("byte_len").over(Window.partitionBy("phase", "cluster_no").orderBy("pos")) / F.lit(BUCKET_REGIONS * cap))
+    keyed = members.withColumn("stretch", stretch).withColumn("bucket", F.pmod(F.xxhash64("cluster_no", "stretch"), F.lit(buckets)).cast("int"))
     inside = keyed.select("phase", "bucket", "cluster_no", "pos", "byte_len").groupBy("phase", "bucket").applyInPandas(run, "pos bigint, bucket int, inside int")
-    return members.join(inside.select("pos", (F.col("bucket").cast("long") * (1 << 32) + F.col("inside")).alias("region_no")), "pos")
+    return members.join(inside.select("pos", (F.col("bucket").cast("long") * (1 << 20) + F.col("inside")).alias("region_no")), "pos")
 
 
-def encode_regions(store: Store, placed: DataFrame, codec: Codec = Codec("gzip")) -> DataFrame:  # noqa: B008
-    """placed(pos, phase, region_no, cluster_no) -> one row per region: raw and compressed bytes and the blob."""
-    rows = store.containers.select("pos", "payload").join(placed.select("pos", "phase", "region_no", "cluster_no"), "pos")
+def encode_regions(containers: DataFrame, placed: DataFrame, codec: Codec = Codec("gzip"), workers: int | None = None) -> DataFrame:  # noqa: B008
+    """placed(pos, phase, region_no, cluster_no) -> one row per region: raw and compressed bytes, the blob, and the directory of its chunks. workers: so many
+    tasks at once at most."""
+    rows = containers.select("pos", "fp", "payload").join(placed.select("pos", "phase", "region_no", "cluster_no"), "pos")
+    if workers:
+        rows = rows.repartition(workers, "phase", "region_no")
 
     def run(table: pa.Table) -> pa.Table:
         table = table.sort_by([("cluster_no", "ascending"), ("pos", "ascending")])
-        raw = b"".join(table.column("payload").to_pylist())
+        body = table.column("payload").to_pylist()
+        raw = b"".join(body)
         blob = codec.encode(raw)
-        return pa.table({"phase": table.column("phase").slice(0, 1), "region_no": table.column("region_no").slice(0, 1), "raw_len": pa.array([len(raw)], pa.int64()), "comp_len": pa.array([len(blob)], pa.int64()), "blob": pa.array([blob], pa.binary())})
+        size = np.array([len(x) for x in body], np.int64)
+        there = [{"fp": f, "off": int(o), "len": int(n)} for f, o, n in zip(table.column("fp").to_pylist(), np.cumsum(size) - size, size, strict=True)]
+        kind = pa.list_(pa.struct([("fp", pa.string()), ("off", pa.int32()), ("len", pa.int32())]))
+        return pa.table({"phase": table.column("phase").slice(0, 1), "region_no": table.column("region_no").slice(0, 1), "codec": [codec.name], "raw_len": pa.array([len(raw)], pa.int64()), "comp_len": pa.array([len(blob)], pa.int64()), "blob": pa.array([blob], pa.binary()), "directory": pa.array([there], kind)})
+
+    return rows.groupBy("phase", "region_no").applyInArrow(run, f"phase int, region_no bigint, codec string, raw_len bigint, comp_len bigint, blob binary, directory {_DIRECTORY}")
+
+
+def decode_regions(regions: DataFrame, wanted: DataFrame | None = None) -> DataFrame:
+    """regions -> (region_id, fp, payload) of every chunk, or of the chunks of wanted(region_id, fp); payload is null where the region cannot be decoded.
+
+    A region is decoded once, in the task that reads it; regions that nothing wants are not.
+    """
+    keyed = regions.withColumn("region_id", region_key(F.col("phase"), F.col("region_no")))
+    if wanted is not None:
+        asked = wanted.groupBy("region_id").agg(F.collect_set("fp").alias("asked"))
+        keyed = keyed.join(asked, "region_id").withColumn("directory", F.filter("directory", lambda d: F.array_contains("asked", d.fp)))
 
-    return rows.groupBy("phase", "region_no").applyInArrow(run, "phase int, region_no bigint, raw_len bigint, comp_len bigint, blob binary")
+    def run(batches):
+        for b in batches:
+            number, fp, body = [], [], []
+            for i, there in enumerate(b.column(3).to_pylist()):
+                try:
+                    raw = Codec(b.column(1)[i].as_py()).decode(b.column(2)[i].as_py())
+                except (zlib.error, lzma.LZMAError, OSError, ValueError, EOFError):
+                    raw = None
+                number += [b.column(0)[i].as_py()] * len(there)
+                fp += [d["fp"] for d in there]
+                body += [None if raw is None else raw[d["off"] : d["off"] + d["len"]] for d in there]
+            yield pa.RecordBatch.from_arrays([pa.array(number, pa.int64()), pa.array(fp, pa.string()), pa.array(body, pa.binary())], ["region_id", "fp", "payload"])
+
+    return keyed.select("region_id", "codec", "blob", "directory").mapInArrow(run, "region_id bigint, fp string, payload binary")
+
+
+def source_order(store: Store) -> DataFrame:
+    """Every chunk in the region where it is."""
+    return store.containers.select("pos", F.lit(0).alias("phase"), F.col("region_id").alias("region_no"), F.col("pos").alias("cluster_no"))
 
 
-def copy_tier(store: Store, codec: Codec = Codec("gzip")) -> DataFrame:  # noqa: B008
+def copy_tier(store: Store, codec: Codec = Codec("gzip"), workers: int | None = None) -> DataFrame:  # noqa: B008
     """The plain way: regions as they are, recompressed in the same order."""
-    same = store.containers.select("pos", F.lit(1).alias("phase"), F.col("region_id").alias("region_no"), F.col("pos").alias("cluster_no"))
-    return encode_regions(store, same, codec)
+    return encode_regions(store.containers, source_order(store), codec, workers)
 
 
 @dataclass
@@ -195,70 +242,88 @@ class Migration:
     index: DataFrame
 
 
-def migrate(store: Store, cfg: Config = ARCHIVE, phases: tuple[int, ...] = (1, 2, 3), cap: int = REGION_BYTES, fpp: float | None = None, codec: Codec = Codec("gzip"), policy: str = "aligned") -> Migration:  # noqa: B008
+def migrate(store: Store, cfg: Config = ARCHIVE, phases: tuple[int, ...] = (1, 2, 3), cap: int = REGION_BYTES, fpp: float | None = None, codec: Codec = Codec("gzip"), policy: str = "aligned", workers: int | None = None) -> Migration:  # noqa: B008
     """Clusters, phases, regions, codec, index. Phases that are not asked for are copied in order of arrival.
 
-    With fpp, each phase thins its scan by a filter per slot before the exact join; without, the join alone decides. Only the index changes: files keep
-    their fingerprints.
+    With fpp, each phase reads the payload of containers only that hold a chunk which passes a filter of its slots; an exact join then drops what passed
+    by chance. Without, one join reads everything once. Only the index changes: files keep their fingerprints.
     """
     members = stage(assign_phase(clusters_of(scan_meta(store), cfg)), "members")
-    moved = None
-    for p in phases:
-        own = members.where(F.col("phase") == p)
-        if fpp is not None:
-            filters = [bloom_build(own.select(F.get("sf", F.lit(s)).alias("v")).distinct(), fpp) for s in range(cfg.n_slots)]
-            passed = bloom_might_contain(scan_meta(store).select("pos", "sf"), filters)
-            own = own.join(passed.select("pos"), "pos", "left_semi")
-        moved = own if moved is None else moved.union(own)
+    moved = members.where(F.col("phase").isin(list(phases)))
     rest = members.where(~F.col("phase").isin(list(phases))).withColumns({"cluster_no": F.col("pos"), "phase": F.lit(PHASES + 1)})
-    both = rest.select(members.columns) if moved is None else moved.select(members.columns).union(rest.select(members.columns))
-    placed = stage(pack_regions(both, cap, policy), "placed")
-    regions = stage(encode_regions(store, placed, codec), "regions")
-    return Migration(members, placed, regions, reindex(store.index, placed))
+    placed = stage(pack_regions(moved.union(rest.select(members.columns)), cap, policy), "placed")
+    if fpp is None:
+        regions = encode_regions(store.containers, placed, codec, workers)
+    else:
+        regions = None
+        for p in (*phases, PHASES + 1):
+            read = phase_containers(store, members.where(F.col("phase") == p), cfg.n_slots, fpp) if p <= PHASES else None
+            there = store.containers if read is None else store.containers.join(read, "container_id", "left_semi")
+            part = encode_regions(there, placed.where(F.col("phase") == p), codec, workers)
+            regions = part if regions is None else regions.union(part)
+    return Migration(members, placed, stage(regions, "regions"), reindex(store.index, placed))
+
+
+def phase_containers(store: Store, members: DataFrame, n_slots: int, fpp: float) -> DataFrame:
+    """(container_id) of the containers whose payload a phase reads: metadata alone is scanned, a filter for each slot."""
+    filters = [bloom_build(members.select(F.get("sf", F.lit(s)).alias("v")).distinct(), fpp) for s in range(n_slots)]
+    passed = bloom_might_contain(scan_meta(store).select("container_id", "sf"), filters)
+    return stage(passed.select("container_id").distinct(), "passed")
 
 
 def reindex(index: DataFrame, placed: DataFrame) -> DataFrame:
     """A new version of the fingerprint index: moved chunks point to the archive."""
-    there = placed.select("fp", (F.col("phase").cast("long") * (1 << 40) + F.col("region_no")).alias("new_region"))
+    there = placed.select("fp", region_key(F.col("phase"), F.col("region_no")).alias("new_region"))
     return index.join(there, "fp", "left").select("fp", F.when(F.col("new_region").isNotNull(), "archive").otherwise(F.col("tier")).alias("tier"), F.when(F.col("new_region").isNotNull(), F.col("version") + 1).otherwise(F.col("version")).alias("version"), F.coalesce("new_region", "region_id").alias("region_id"))
 
 
-def read_back(store: Store, files: DataFrame | None = None) -> DataFrame:
-    """(file_id, generation, n_bytes, sha256) of files rebuilt through the fingerprint index."""
+def read_back(store: Store, regions: DataFrame | None = None, index: DataFrame | None = None, files: DataFrame | None = None) -> DataFrame:
+    """(file_id, generation, piece, n_bytes, sha256) of files, rebuilt by fingerprint: from the regions that the index names, or, without
+    regions, from the active tier. A piece is the chunks of PIECE numbers of a file, so a long file is many pieces."""
     wanted = store.file_chunks if files is None else store.file_chunks.join(files, ["file_id", "generation"], "left_semi")
-    rows = wanted.join(store.containers.select("fp", "payload"), "fp")
+    if regions is None:
+        chunks = store.containers.select("fp", "payload")
+    else:
+        asked = index.join(wanted.select("fp").distinct(), "fp", "left_semi").select("region_id", "fp")
+        chunks = decode_regions(regions, asked).select("fp", "payload")
+    rows = wanted.withColumn("piece", F.floor(F.col("seq") / PIECE)).join(chunks, "fp")
 
     def run(table: pa.Table) -> pa.Table:
         body = b"".join(table.sort_by("seq").column("payload").to_pylist())
-        return pa.table({"file_id": table.column("file_id").slice(0, 1), "generation": table.column("generation").slice(0, 1), "n_bytes": pa.array([len(body)], pa.int64()), "sha256": [hashlib.sha256(body).hexdigest()]})
+        one = {c: table.column(c).slice(0, 1) for c in ("file_id", "generation", "piece")}
+        return pa.table(one | {"n_bytes": pa.array([len(body)], pa.int64()), "sha256": [hashlib.sha256(body).hexdigest()]})
 
-    return rows.groupBy("file_id", "generation").applyInArrow(run, "file_id string, generation int, n_bytes bigint, sha256 string")
+    return rows.groupBy("file_id", "generation", "piece").applyInArrow(run, "file_id string, generation int, piece bigint, n_bytes bigint, sha256 string")
 
 
 def readback_cost(file_chunks: DataFrame, index: DataFrame, region_bytes: DataFrame, cache_regions: int = 64, reads_per_s: float = 134.0, mb_per_s: float = 108.0) -> DataFrame:
-    """Per file: regions that its chunks touch, fetches with a cache of so many regions, bytes fetched, modelled seconds."""
+    """Per file: regions that its chunks touch, fetches with a cache of so many regions, seeks, bytes fetched, modelled seconds.
+
+    Regions lie in the order of their numbers, so a fetch of the region after the last fetched one costs no seek.
+    """
     rows = file_chunks.join(index.select("fp", "region_id"), "fp").join(region_bytes, "region_id")
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("seq")
         cache: dict[int, None] = {}
-        fetches = size = 0
+        fetches = seeks = size = 0
+        last = -2
         for r, n in zip(pdf.region_id, pdf.region_len, strict=True):
             if r in cache:
                 del cache[r]
             else:
-                fetches, size = fetches + 1, size + int(n)
+                fetches, seeks, size, last = fetches + 1, seeks + (r != last + 1), size + int(n), r
                 if len(cache) >= cache_regions:
                     del cache[next(iter(cache))]
             cache[r] = None
-        return pd.DataFrame({"file_id": pdf.file_id[:1], "generation": pdf.generation[:1], "regions": [pdf.region_id.nunique()], "fetches": [fetches], "bytes": [size], "seconds": [fetches / reads_per_s + size / 2**20 / mb_per_s]})
+        return pd.DataFrame({"file_id": pdf.file_id[:1], "generation": pdf.generation[:1], "regions": [pdf.region_id.nunique()], "fetches": [fetches], "seeks": [seeks], "bytes": [size], "seconds": [seeks / reads_per_s + size / 2**20 / mb_per_s]})
 
-    return rows.groupBy("file_id", "generation").applyInPandas(run, "file_id string, generation int, regions bigint, fetches bigint, bytes bigint, seconds double")
+    return rows.groupBy("file_id", "generation").applyInPandas(run, "file_id string, generation int, regions bigint, fetches bigint, seeks bigint, bytes bigint, seconds double")
 
 
 def region_lengths(regions: DataFrame) -> DataFrame:
     """Compressed length by the region's number in the index."""
-    return regions.select((F.col("phase").cast("long") * (1 << 40) + F.col("region_no")).alias("region_id"), F.col("comp_len").alias("region_len"))
+    return regions.select(region_key(F.col("phase"), F.col("region_no")).alias("region_id"), F.col("comp_len").alias("region_len"))
 
 
 def scrub(store: Store) -> DataFrame:
@@ -266,6 +331,11 @@ def scrub(store: Store) -> DataFrame:
     return store.containers.withColumn("now", F.sha2("payload", 256)).where("now <> fp").select("fp", "now")
 
 
+def scrub_regions(regions: DataFrame) -> DataFrame:
+    """(region_id, fp, now) of chunks that their region no longer gives back: now is the hash of what comes out, null if nothing does."""
+    return decode_regions(regions).select("region_id", "fp", F.sha2("payload", 256).alias("now")).where(~F.col("fp").eqNullSafe(F.col("now")))
+
+
 def collect_garbage(store: Store, live_files: DataFrame) -> DataFrame:
     """Fingerprints that no live file holds."""
     live = store.file_chunks.join(live_files, ["file_id", "generation"], "left_semi").select("fp")

@@ -164,7 +164,7 @@ def cluster_components(chunks: DataFrame, n_slots: int | None = None) -> DataFra
     return out.select("scope", "pos", F.coalesce("component", "pos").alias("leader"), F.lit(None).cast("int").alias("via_slot"))
 
 
-METHODS = {"greedy": cluster_greedy, "sorted": cluster_sorted, "best": cluster_best_match, "components": cluster_components}
+METHODS = {"greedy": cluster_greedy, "sorted": cluster_sorted, "best": cluster_best_match, "components": cluster_components, "features": lambda rows, n_slots=None: cluster_all_features(rows)}
 
 
 def cluster_stats(assign: DataFrame) -> DataFrame:

@@ -11,21 +11,6 @@ from pyspark.sql import functions as F
 from regroup.config import OPEN_REGIONS, REGION_BYTES
 
 
-def compression(packs: DataFrame, raw_bytes: DataFrame) -> DataFrame:
-    """raw_bytes(object_id, raw_bytes) and packs -> out bytes, recipe bytes and the factor, recipe included."""
-    per = packs.groupBy("object_id").agg(F.sum("comp_len").alias("out_bytes"), F.sum(F.when(F.col("kind") == "recipe", F.col("comp_len")).otherwise(0)).alias("recipe_bytes"))
-    return raw_bytes.join(per, "object_id").withColumn("cf", F.col("raw_bytes") / F.col("out_bytes"))
-
-
-def gain_percent(regrouped: float, plain: float) -> float:
-    return 100.0 * (regrouped / plain - 1)
-
-
-def decomposition(raw: int, unique: int, dedup_out: int, final_out: int) -> dict[str, float]:
-    """The factor as a product: dedup, codec after dedup, what regrouping (or delta) adds."""
-    return {"cf_dedup": raw / unique, "cf_codec": unique / dedup_out, "cf_extra": dedup_out / final_out}
-
-
 def timed(action: Callable[[], object], repeat: int = 1) -> tuple[float, float, object]:
     """(mean seconds, relative standard error, last result)."""
     took, out = [], None
@@ -38,11 +23,6 @@ def timed(action: Callable[[], object], repeat: int = 1) -> tuple[float, float,
     return mean, spread / repeat**0.5 / mean if mean else 0.0, out
 
 
-def repetition_stats(runs: DataFrame, by: list[str], value: str) -> DataFrame:
-    """Mean and relative standard error of repeated runs."""
-    return runs.groupBy(*by).agg(F.avg(value).alias("mean"), (F.stddev_samp(value) / F.sqrt(F.count("*")) / F.avg(value)).alias("rse"), F.count("*").alias("runs"))
-
-
 def fragmentation(layout: DataFrame) -> DataFrame:
     """Mean run of consecutive source chunks in the output, by object."""
     w = Window.partitionBy("object_id").orderBy("out_no")
@@ -70,9 +50,8 @@ def phase_factors(regions: DataFrame) -> DataFrame:
     return regions.rollup("phase").agg(F.sum("raw_len").alias("raw_bytes"), F.sum("comp_len").alias("out_bytes")).withColumn("cf", F.col("raw_bytes") / F.col("out_bytes"))
 
 
-def cumulative_saving(regions: DataFrame) -> DataFrame:
-    """Share of the bytes before compression that is saved up to each phase."""
-    per = regions.groupBy("phase").agg(F.sum("raw_len").alias("raw"), F.sum("comp_len").alias("out"))
-    upto = Window.orderBy("phase").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    whole = F.sum("raw").over(Window.partitionBy(F.lit(0)))
-    return per.withColumn("saved", F.sum(F.col("raw") - F.col("out")).over(upto) / whole)
+def sample_gain(chunks: DataFrame, tenths: int) -> DataFrame:
+    """(chunks, similar) of a sample by whole groups of the first super-feature: a sample of rows would part what is similar. similar: those that would
+    follow another chunk of their group."""
+    first = F.get("sf", F.lit(0))
+    return chunks.where(F.pmod(first, F.lit(10)) < tenths).agg(F.count("*").alias("chunks"), (F.count("*") - F.count_distinct(first)).alias("similar"))

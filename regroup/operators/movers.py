@@ -100,7 +100,7 @@ def join_stripes(pieces: DataFrame) -> DataFrame:
 
 
 def object_digests(stripes: DataFrame) -> DataFrame:
-    """(object_id, n_bytes, sha256) of whole objects, hashed stripe by stripe."""
+    """(object_id, n_bytes, sha256) of whole objects, which must fit in a task: for objects of the size of a file; same_bytes compares larger ones."""
     import hashlib
 
     def run(table: pa.Table) -> pa.Table:
@@ -113,3 +113,10 @@ def object_digests(stripes: DataFrame) -> DataFrame:
         return pa.table({"object_id": table.column("object_id").slice(0, 1), "n_bytes": pa.array([n], pa.int64()), "sha256": [h.hexdigest()]})
 
     return stripes.groupBy("object_id").applyInArrow(run, "object_id string, n_bytes bigint, sha256 string")
+
+
+def same_bytes(before: DataFrame, after: DataFrame) -> DataFrame:
+    """(object_id, raw_bytes, lossless): stripes are hashed where they are and compared one by one, so no task sees an object as a whole."""
+    marked = lambda df, c: df.where(F.octet_length("payload") > 0).select("object_id", "stripe_no", F.octet_length("payload").alias(f"{c}_n"), F.sha2("payload", 256).alias(c))
+    both = marked(before, "a").join(marked(after, "b"), ["object_id", "stripe_no"], "full_outer")
+    return both.groupBy("object_id").agg(F.sum("a_n").alias("raw_bytes"), F.min(F.col("a").eqNullSafe(F.col("b"))).alias("lossless"))

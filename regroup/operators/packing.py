@@ -25,22 +25,22 @@ def encode_frames(moved: DataFrame, codec: Codec, frame_bytes: int) -> DataFrame
 
 
 def decode_frames(packs: DataFrame, wanted: DataFrame, frame_bytes: int) -> DataFrame:
-    """wanted(object_id, out_off, byte_len, ...) -> + payload. Only frames that are wanted are decoded, each once a group."""
-    frames = packs.where("kind = 'frame'").select("object_id", "part", "raw_start", "codec", "blob").withColumn("part", F.col("part"))
-    keyed = wanted.withColumn("part", F.floor(F.col("out_off") / F.lit(frame_bytes)))
-    schema = keyed.schema
-    names = keyed.columns
-
-    def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        if not left.num_rows:
-            return pa.table({n: pa.array([], left.schema.field(n).type) for n in names} | {"payload": pa.array([], pa.binary())})
-        raw = Codec(right.column("codec")[0].as_py()).decode(right.column("blob")[0].as_py())
-        base = right.column("raw_start")[0].as_py()
-        body = [raw[o - base : o - base + n] for o, n in zip(left.column("out_off").to_pylist(), left.column("byte_len").to_pylist(), strict=True)]
-        return left.select(names).append_column("payload", pa.array(body, pa.binary()))
-
-    out = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in schema) + ", payload binary"
-    return keyed.groupBy("object_id", "part").cogroup(frames.groupBy("object_id", "part")).applyInArrow(run, out)
+    """wanted(object_id, out_off, byte_len, ...) -> + payload. Only frames that are wanted are decoded, each once, to its distinct chunks; references to a
+    chunk meet it in a join that adaptive execution can split, however many there are."""
+    distinct = wanted.select("object_id", "out_off", "byte_len").distinct().withColumn("part", F.floor(F.col("out_off") / F.lit(frame_bytes)))
+    lists = distinct.groupBy("object_id", "part").agg(F.collect_list(F.struct("out_off", "byte_len")).alias("asked"))
+    frames = packs.where("kind = 'frame'").select("object_id", "part", "raw_start", "codec", "blob").join(lists, ["object_id", "part"])
+
+    def run(batches):
+        for b in batches:
+            for i in range(b.num_rows):
+                raw, base = Codec(b.column(2)[i].as_py()).decode(b.column(3)[i].as_py()), b.column(1)[i].as_py()
+                off, size = (x.to_pylist() for x in b.column(4)[i].values.flatten())
+                body = [raw[o - base : o - base + n] for o, n in zip(off, size, strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array([b.column(0)[i].as_py()] * len(off), pa.string()), pa.array(off, pa.int64()), pa.array(body, pa.binary())], ["object_id", "out_off", "payload"])
+
+    chunks = frames.select("object_id", "raw_start", "codec", "blob", "asked").mapInArrow(run, "object_id string, out_off bigint, payload binary")
+    return wanted.join(chunks, ["object_id", "out_off"])
 
 
 def compress_plain(stripes: DataFrame, codec: Codec, frame_bytes: int) -> DataFrame:

@@ -44,36 +44,42 @@ def validate_recipes(layout: DataFrame, restore: DataFrame) -> DataFrame:
     return by_layout.join(lost, "object_id", "full_outer")
 
 
-def encode_recipe(kind: str, out_no: np.ndarray, out_off: np.ndarray, byte_len: np.ndarray, size: int = 0) -> bytes:
-    """Fixed chunks: block numbers, and the places and lengths of shorter blocks. Variable chunks: offsets and lengths."""
-    if kind == "fixed":
-        odd = np.flatnonzero(byte_len != size)
-        return varint.encode_recipe([out_no, odd, byte_len[odd], np.array([size])])
-    return varint.encode_recipe([out_off, byte_len])
-
-
-def decode_recipe(kind: str, blob: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """(offset, length) of each chunk; a fixed recipe must hold every block of the object that precedes another."""
-    if kind != "fixed":
-        off, length = varint.decode_recipe(blob)
-        return off, length
-    out_no, odd, short, size = varint.decode_recipe(blob)
-    length = np.full(len(out_no), size[0], np.int64)
-    length[odd] = short
-    by_block = np.full(int(out_no.max()) + 1 if len(out_no) else 0, size[0], np.int64)
-    by_block[out_no] = length
-    return (np.cumsum(by_block) - by_block)[out_no], length
-
-
-def recipe_packs(restore: DataFrame, segment: int = SEGMENT) -> DataFrame:
-    """restore(object_id, chunk_no, stripe_no, out_off, byte_len) -> recipe rows of the pack, compressed."""
+def pack_recipe(no: np.ndarray, stripe: np.ndarray, off: np.ndarray, size: np.ndarray, block: int | None = None) -> bytes:
+    """Consecutive chunks as bytes. Places are offsets; with block, the size of fixed chunks, they are block numbers and what short blocks before add to
+    them, and lengths are kept of short blocks only."""
+    if not block:
+        return varint.encode_recipe([no, stripe, off, size])
+    past, odd, turn = off % block, np.flatnonzero(size != block), np.flatnonzero(np.diff(stripe, prepend=-1))
+    step = np.flatnonzero(np.diff(past, prepend=0))
+    return varint.encode_recipe([no[:1], turn, stripe[turn], off // block, step, past[step], odd, size[odd], np.array([block, len(no)])])
+
+
+def _spread(place: np.ndarray, value: np.ndarray, n: int) -> np.ndarray:
+    """n values of which value[i] holds from place[i] on; 0 before the first."""
+    which = np.searchsorted(place, np.arange(n), "right") - 1
+    return np.where(which < 0, 0, value[np.maximum(which, 0)] if len(value) else 0)
+
+
+def unpack_recipe(kind: str, raw: bytes) -> list[np.ndarray]:
+    """chunk_no, stripe_no, out_off and byte_len; kind: blocks or offsets."""
+    cols = varint.decode_recipe(raw)
+    if kind != "blocks":
+        return cols
+    first, turn, stripe, number, step, past, odd, short, (block, n) = cols
+    size = np.full(n, block, np.int64)
+    size[odd] = short
+    return [first[0] + np.arange(n), _spread(turn, stripe, n), number * block + _spread(step, past, n), size]
+
+
+def recipe_packs(restore: DataFrame, segment: int = SEGMENT, block: int | None = None) -> DataFrame:
+    """restore(object_id, chunk_no, stripe_no, out_off, byte_len) -> recipe rows of the pack, compressed; block: the size of fixed chunks."""
+    kind = "blocks" if block else "offsets"
 
     def run(table: pa.Table) -> pa.Table:
         table = table.sort_by("chunk_no")
-        cols = [table.column(c).to_numpy().astype(np.int64) for c in ("chunk_no", "stripe_no", "out_off", "byte_len")]
-        raw = varint.encode_recipe(cols)
+        raw = pack_recipe(*(table.column(c).to_numpy().astype(np.int64) for c in ("chunk_no", "stripe_no", "out_off", "byte_len")), block)
         blob = zlib.compress(raw, 6)
-        return pa.table({"object_id": table.column("object_id").slice(0, 1), "kind": ["recipe"], "part": table.column("part").slice(0, 1), "raw_start": pa.array([0], pa.int64()), "codec": ["zlib"], "raw_len": pa.array([len(raw)], pa.int64()), "comp_len": pa.array([len(blob)], pa.int64()), "blob": pa.array([blob], pa.binary())})
+        return pa.table({"object_id": table.column("object_id").slice(0, 1), "kind": ["recipe"], "part": table.column("part").slice(0, 1), "raw_start": pa.array([0], pa.int64()), "codec": [kind], "raw_len": pa.array([len(raw)], pa.int64()), "comp_len": pa.array([len(blob)], pa.int64()), "blob": pa.array([blob], pa.binary())})
 
     rows = restore.select("object_id", "chunk_no", "stripe_no", "out_off", "byte_len", F.floor(F.col("chunk_no") / segment).alias("part"))
     return rows.groupBy("object_id", "part").applyInArrow(run, PACKS)
@@ -85,13 +91,13 @@ def recipe_rows(packs: DataFrame) -> DataFrame:
     def run(batches):
         for batch in batches:
             for i in range(batch.num_rows):
-                cols = varint.decode_recipe(zlib.decompress(batch.column(1)[i].as_py()))
+                cols = unpack_recipe(batch.column(1)[i].as_py(), zlib.decompress(batch.column(2)[i].as_py()))
                 yield pa.RecordBatch.from_arrays([pa.array([batch.column(0)[i].as_py()] * len(cols[0]), pa.string()), *(pa.array(c) for c in cols)], ["object_id", "chunk_no", "stripe_no", "out_off", "byte_len"])
 
-    return packs.where("kind = 'recipe'").select("object_id", "blob").mapInArrow(run, "object_id string, chunk_no bigint, stripe_no bigint, out_off bigint, byte_len bigint")
+    return packs.where("kind = 'recipe'").select("object_id", "codec", "blob").mapInArrow(run, "object_id string, chunk_no bigint, stripe_no bigint, out_off bigint, byte_len bigint")
 
 
 def recipe_overhead(packs: DataFrame) -> DataFrame:
     """Recipe bytes, object bytes and their ratio, by object."""
     raw = F.sum(F.when(F.col("kind") != "recipe", F.col("raw_len")))
-    return packs.groupBy("object_id").agg(F.sum(F.when(F.col("kind") == "recipe", F.col("comp_len"))).alias("recipe_bytes"), raw.alias("frame_bytes"))
+    return packs.groupBy("object_id").agg(F.sum(F.when(F.col("kind") == "recipe", F.col("comp_len"))).alias("recipe_bytes"), F.sum(F.when(F.col("kind") == "recipe", F.col("raw_len"))).alias("recipe_raw"), raw.alias("frame_bytes"))

@@ -15,12 +15,16 @@ from regroup.functions.codecs import Codec
 from regroup.operators import cluster
 from regroup.operators.dedup import first_copies
 from regroup.operators.movers import join_stripes, move
-from regroup.operators.packing import decode_frames, encode_frames
+from regroup.operators.packing import decode_frames, decompress_plain, encode_frames
+from regroup.operators.positions import running_totals
 from regroup.operators.recipe import layout_recipe, recipe_packs, recipe_rows, restore_recipe
 from regroup.operators.segment import number_chunks, segment_stripes
+from regroup.plans import costmodel
 from regroup.plans.staging import stage
 from regroup.schema import PACKS
 
+#: What the automatic mover reckons with: memory of a task, and a disk's bytes and positioned reads a second.
+TASK_BYTES, DISK_BYTES_S, DISK_READS_S = 256 << 20, 108 << 20, 134
 #: Followers that meet a copy of their leader in one task.
 DELTA_GROUP = 2000
 
@@ -67,17 +71,44 @@ def codec_of(cfg: Config) -> Codec:
     return Codec(cfg.codec, cfg.level)
 
 
+def mover_of(cfg: Config, p: Plan) -> str:
+    """The configured mover; 'auto': the cheapest by the cost model for the largest object."""
+    if cfg.mover != "auto":
+        return cfg.mover
+    per = p.layout.groupBy("object_id").agg(F.sum("byte_len").alias("size"), F.count("*").alias("n"))
+    size, n = per.agg(F.max(F.struct("size", "n")).alias("x")).select("x.*").first()
+    if not size:
+        return "shuffle"
+    tasks = p.layout.sparkSession.sparkContext.defaultParallelism
+    return costmodel.choose_mover(size, max(1, size // n), TASK_BYTES, DISK_BYTES_S, DISK_READS_S, tasks)[0]
+
+
+def block_of(cfg: Config) -> int | None:
+    """The size of fixed chunks, whose recipes hold block numbers."""
+    return cfg.chunks.avg if cfg.chunks.kind == "fixed" else None
+
+
 def regroup_compress(stripes: DataFrame, cfg: Config, ready: Plan | None = None) -> DataFrame:
-    """stripes -> pack: recipe segments and frames. The bytes are read twice and shuffled once."""
+    """stripes -> pack: recipe segments and frames. The bytes are read twice. Where the recipe of all stripes is too large to broadcast they are shuffled
+    by stripe to meet it, and then by frame; else by frame only."""
     p = ready or plan(analyse(stripes, cfg), cfg)
-    frames = encode_frames(move(stripes, p.layout, cfg.mover, cfg.band_bytes), codec_of(cfg), cfg.frame_bytes)
-    return recipe_packs(p.restore).union(frames)
+    frames = encode_frames(move(stripes, p.layout, mover_of(cfg, p), cfg.band_bytes), codec_of(cfg), cfg.frame_bytes)
+    return recipe_packs(p.restore, block=block_of(cfg)).union(frames)
 
 
 def regroup_decompress(packs: DataFrame, cfg: Config) -> DataFrame:
-    """pack -> stripes, with the original bytes."""
+    """pack -> stripes, with the original bytes. The shuffle mover decodes frames to chunks; the others move the regrouped object's frames by the restore
+    recipe, which is a layout like any other."""
     rows = stage(recipe_rows(packs), "recipe")
-    return join_stripes(decode_frames(packs, rows, cfg.frame_bytes).select("object_id", "stripe_no", "chunk_no", "payload"))
+    if cfg.mover in ("shuffle", "auto"):
+        return join_stripes(decode_frames(packs, rows, cfg.frame_bytes).select("object_id", "stripe_no", "chunk_no", "payload"))
+    frames = stage(decompress_plain(packs), "frames")
+    placed = running_totals(rows.withColumnRenamed("out_off", "there"), ["object_id", "chunk_no"], "byte_len", scope="object_id")
+    part = F.floor(F.col("there") / F.lit(cfg.frame_bytes)).cast("int")
+    there = placed.withColumn("part", part).join(frames.select("object_id", F.col("stripe_no").alias("part"), "base_offset"), ["object_id", "part"])
+    layout = there.select("object_id", F.col("chunk_no").alias("out_no"), F.col("start").alias("out_off"), F.col("part").alias("stripe_no"), (F.col("there") - F.col("base_offset")).cast("int").alias("in_stripe"), F.col("byte_len").cast("int").alias("byte_len"))
+    moved = move(frames, stage(layout, "back"), cfg.mover, cfg.band_bytes).select("object_id", F.col("out_no").alias("chunk_no"), "payload")
+    return join_stripes(moved.join(rows.select("object_id", "chunk_no", "stripe_no"), ["object_id", "chunk_no"]))
 
 
 def compress_dedup_only(stripes: DataFrame, cfg: Config) -> DataFrame:

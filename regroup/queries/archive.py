@@ -5,10 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from regroup.config import ARCHIVE
+from regroup.config import ARCHIVE, REPEATS
 from regroup.functions.codecs import Codec
 from regroup.operators import archive as ar
-from regroup.operators.metrics import cumulative_saving, phase_factors
+from regroup.operators.metrics import phase_factors, timed
 from regroup.operators.positions import running_totals
 from regroup.plans.staging import stage
 from regroup.queries.core import _sql_features, _sql_sorted, text_chunks
@@ -21,9 +21,10 @@ EVENTS_A_CHUNK = 8
 
 
 def files(spark, sf_dir, n: int = GENERATIONS) -> DataFrame:
-    """a_docs: one row per document of each backup."""
+    """a_docs: one row per document of each backup, which arrives file by file."""
     docs = generations(load_table(spark, sf_dir, "documents"), n)
-    return docs.select(F.col("source").alias("file_id"), F.col("generation").cast("int").alias("generation"), F.col("doc_id").alias("seq"), (F.col("generation").cast("bigint") * (1 << 36) + F.col("doc_id")).alias("pos"), F.col("text").alias("body"))
+    own = docs.select(F.col("source").alias("file_id"), F.col("generation").cast("int").alias("generation"), F.col("doc_id").alias("seq"), F.col("text").alias("body"))
+    return _numbered(own, ["generation", "file_id", "seq", "body"]).select("file_id", "generation", "seq", "pos", "body")
 
 
 def event_chunks(events: DataFrame) -> DataFrame:
@@ -119,8 +120,43 @@ def archive_bloom_no_false_negatives(spark, sf_dir):
     return wanted.agg(F.count("*").alias("wanted")).join(passed.agg(F.count("*").alias("passed")))
 
 
-@query(f"WITH {_FILES} SELECT file_id, generation, CAST(sum(strlen(text)) AS BIGINT) AS n_bytes, sha256(string_agg(text, '' ORDER BY seq)) AS sha256 FROM a_docs GROUP BY ALL")
+_PIECES = f"WITH {_FILES} SELECT file_id, generation, seq // {ar.PIECE} AS piece, CAST(sum(strlen(text)) AS BIGINT) AS n_bytes, sha256(string_agg(text, '' ORDER BY seq)) AS sha256 FROM a_docs GROUP BY ALL"
+
+
+@query(_PIECES)
 def archive_rebuild_all_files(spark, sf_dir):
+    """Every file, from decoded regions through the new index, after a full migration."""
+    s = store(spark, sf_dir)
+    m = ar.migrate(s, fpp=0.01)
+    return ar.read_back(s, m.regions, m.index)
+
+
+@query(_PIECES)
+def archive_rebuild_partial(spark, sf_dir):
+    """The same where only the top third was regrouped."""
+    s = store(spark, sf_dir)
+    m = ar.migrate(s, phases=(1,))
+    return ar.read_back(s, m.regions, m.index)
+
+
+@query(_PIECES)
+def archive_rebuild_packed(spark, sf_dir):
+    """The same where regions are closed one by one, by the fast codec."""
+    s = store(spark, sf_dir)
+    m = ar.migrate(s, policy="packed", codec=Codec("lz"), cap=32 << 10)
+    return ar.read_back(s, m.regions, m.index)
+
+
+@query(_PIECES)
+def archive_rebuild_plain(spark, sf_dir):
+    """The same after a plain copy, and the index as it was."""
+    s = store(spark, sf_dir)
+    return ar.read_back(s, stage(ar.copy_tier(s), "regions"), s.index)
+
+
+@query(_PIECES)
+def archive_read_active(spark, sf_dir):
+    """The same before any migration."""
     return ar.read_back(store(spark, sf_dir))
 
 
@@ -136,9 +172,20 @@ def archive_gc(spark, sf_dir):
     return ar.collect_garbage(s, s.file_chunks.where(F.col("generation") == GENERATIONS - 1).select("file_id", "generation").distinct())
 
 
-@query("SELECT CAST(0 AS BIGINT) AS damaged")
+@query(f"WITH {_FILES} SELECT DISTINCT sha256(text) AS fp FROM a_docs WHERE substr(sha256(text), 1, 1) = 'a'")
 def archive_scrub(spark, sf_dir):
-    return ar.scrub(store(spark, sf_dir)).agg(F.count("*").alias("damaged"))
+    """The chunks that a scrub finds where those whose fingerprint begins with a were damaged."""
+    s = store(spark, sf_dir)
+    hurt = F.concat(F.col("payload"), F.lit(b"!"))
+    s.containers = s.containers.withColumn("payload", F.when(F.substring("fp", 1, 1) == "a", hurt).otherwise(F.col("payload")))
+    return ar.scrub(s).select("fp")
+
+
+@query(f"WITH {_FILES}, u AS (SELECT DISTINCT sha256(text) AS fp FROM a_docs) SELECT count(*) AS chunks, CAST(0 AS BIGINT) AS damaged FROM u")
+def archive_scrub_regions(spark, sf_dir):
+    """Chunks that regions hold, and those that they no longer give back."""
+    regions = ar.migrate(store(spark, sf_dir)).regions
+    return regions.agg(F.sum(F.size("directory")).cast("long").alias("chunks")).join(ar.scrub_regions(regions).agg(F.count("*").alias("damaged")))
 
 
 @query()
@@ -167,24 +214,54 @@ def archive_cf_by_phase(spark, sf_dir):
 
 @query()
 def archive_saved_cumulative(spark, sf_dir):
+    """Share of the bytes after dedup that is saved: by the codec alone, with the top third regrouped, two thirds, and all."""
+
     def measure(s: ar.Store) -> DataFrame:
-        return cumulative_saving(ar.migrate(s).regions).withColumn("way", F.lit("regrouped")).union(cumulative_saving(ar.copy_tier(s)).withColumn("way", F.lit("plain")))
+        ways = {"codec alone": ar.copy_tier(s)} | {f"{k} of {ar.PHASES} phases": ar.migrate(s, phases=tuple(range(1, k + 1))).regions for k in range(1, ar.PHASES + 1)}
+        out = None
+        for step, (way, regions) in enumerate(ways.items()):
+            one = regions.agg(F.sum("raw_len").alias("dedup_bytes"), F.sum("comp_len").alias("out_bytes")).select(F.lit(step).alias("step"), F.lit(way).alias("way"), "*")
+            out = one if out is None else out.union(one)
+        return out.withColumn("saved", 1 - F.col("out_bytes") / F.col("dedup_bytes"))
 
     return each_archive(spark, sf_dir, measure)
 
 
+@query()
+def migration_by_workers(spark, sf_dir):
+    """Seconds to move the archive with 1, 2, 4 and 8 tasks at once: plain, and regrouped with its scan, clusters and phases."""
+    s, rows = store(spark, sf_dir), []
+    for workers in (1, 2, 4, 8):
+        plain_s, plain_e, _ = timed(lambda w=workers: ar.copy_tier(s, workers=w).agg(F.sum("comp_len")).first(), REPEATS)
+        again_s, again_e, _ = timed(lambda w=workers: ar.migrate(s, workers=w).regions.agg(F.sum("comp_len")).first())
+        rows += [(workers, "plain", plain_s, plain_e), (workers, "regrouped", again_s, again_e)]
+    return spark.createDataFrame(rows, "workers int, way string, seconds double, relative_error double")
+
+
 @query()
 def archive_packed_regions(spark, sf_dir):
     m = ar.migrate(store(spark, sf_dir), policy="packed", cap=32 << 10)
     return m.regions.select("phase", "region_no", "raw_len", "comp_len")
 
 
-@query()
+@query(f"""WITH {_FILES}, o AS (SELECT *, row_number() OVER (ORDER BY generation, file_id, seq) AS pos, sha256(text) AS fp FROM a_docs),
+    u AS (SELECT fp, min(pos) AS pos, any_value(strlen(text)) AS n FROM o GROUP BY fp),
+    r AS (SELECT fp, floor((sum(n) OVER (ORDER BY pos) - n) / 32768) AS region FROM u)
+    SELECT file_id, generation, count(DISTINCT region) AS regions FROM o JOIN r ON o.fp = r.fp GROUP BY ALL""")
 def readback_regions_touched(spark, sf_dir):
-    """Reading back everything and the last generation: layout as it was, wholly regrouped, top third only."""
+    """Regions that each file touches in the layout as it was."""
     s = store(spark, sf_dir)
-    plain = ar.copy_tier(s)
-    layouts = {"original": (s.index, plain.select(F.col("region_no").alias("region_id"), F.col("comp_len").alias("region_len")))}
+    lengths = s.index.select("region_id").distinct().withColumn("region_len", F.lit(1))
+    return ar.readback_cost(s.file_chunks, s.index, lengths).select("file_id", "generation", "regions")
+
+
+@query()
+def readback_slowdown(spark, sf_dir):
+    """Reading back everything and the last generation: layout as it was, wholly regrouped, top third only; seconds modelled, and their ratio to the
+    first layout."""
+    s = store(spark, sf_dir)
+    plain = stage(ar.copy_tier(s), "plain")
+    layouts = {"original": (s.index, ar.region_lengths(plain))}
     for name, phases in (("regrouped", (1, 2, 3)), ("top third", (1,))):
         m = ar.migrate(s, phases=phases, cap=32 << 10)
         layouts[name] = (m.index, ar.region_lengths(m.regions))
@@ -192,9 +269,10 @@ def readback_regions_touched(spark, sf_dir):
     for name, (index, lengths) in layouts.items():
         cost = ar.readback_cost(s.file_chunks, index, lengths, cache_regions=16)
         for scope, rows in (("all", cost), ("last", cost.where(F.col("generation") == GENERATIONS - 1))):
-            one = rows.agg(F.sum("regions").alias("regions"), F.sum("fetches").alias("fetches"), F.sum("bytes").alias("bytes"), F.sum("seconds").alias("seconds")).select(F.lit(name).alias("layout"), F.lit(scope).alias("scope"), "*")
+            one = rows.agg(*[F.sum(c).alias(c) for c in ("regions", "fetches", "seeks", "bytes", "seconds")]).select(F.lit(name).alias("layout"), F.lit(scope).alias("scope"), "*")
             out = one if out is None else out.union(one)
-    return out
+    out = stage(out, "slowdown")
+    return out.join(out.where("layout = 'original'").select("scope", F.col("seconds").alias("first")), "scope").withColumn("slowdown", F.col("seconds") / F.col("first")).drop("first")
 
 
 @query()

@@ -10,7 +10,7 @@ from regroup.functions.sqlfeatures import features_sql, match_probability, permu
 from regroup.operators import cluster
 from regroup.operators.dedup import dedup_estimate, dedup_factor, first_copies
 from regroup.operators.metrics import chunk_sizes, fragmentation, pair_quality
-from regroup.operators.movers import move, object_digests
+from regroup.operators.movers import move, object_digests, same_bytes
 from regroup.operators.packing import compress_plain, decompress_plain
 from regroup.operators.positions import running_totals
 from regroup.operators.recipe import layout_recipe, recipe_overhead, restore_recipe, validate_recipes
@@ -415,10 +415,11 @@ def pack_roundtrip(spark, sf_dir):
 
 @query()
 def recipe_overhead_docs(spark, sf_dir):
+    """Recipes of block numbers and of offsets: bytes as written and before compression, and their share."""
     out = None
     for spec in (ChunkSpec("fixed", 2048), ChunkSpec(avg=2048), ChunkSpec(avg=8192)):
         stripes = corpus(spark, sf_dir, "c_docs", STRIPE)
-        one = recipe_overhead(plans.regroup_compress(stripes, CFG.but(chunks=spec))).select(F.lit(f"{spec.kind} {spec.avg}").alias("chunks"), "recipe_bytes", (F.col("recipe_bytes") / F.col("frame_bytes")).alias("share"))
+        one = recipe_overhead(plans.regroup_compress(stripes, CFG.but(chunks=spec))).select(F.lit(f"{spec.kind} {spec.avg}").alias("chunks"), "recipe_bytes", "recipe_raw", (F.col("recipe_bytes") / F.col("frame_bytes")).alias("share"))
         out = one if out is None else out.union(one)
     return out
 
@@ -440,15 +441,15 @@ def flagship(spark, sf_dir) -> DataFrame:
     """The regroup codec over c_docs: bytes, factors and whether the way back is exact, one row an object."""
     from regroup.functions.codecs import Codec
 
+    cfg = CFG.but(frame_bytes=1 << 20)
     stripes = stage(corpus(spark, sf_dir, "c_docs", STRIPE), "stripes")
-    p = plans.plan(plans.analyse(stripes, CFG), CFG)
-    packs = stage(plans.regroup_compress(stripes, CFG, p), "packs")
-    plain = compress_plain(stripes, Codec("gzip"), CFG.frame_bytes).groupBy("object_id").agg(F.sum("comp_len").alias("plain_bytes"))
+    p = plans.plan(plans.analyse(stripes, cfg), cfg)
+    packs = stage(plans.regroup_compress(stripes, cfg, p), "packs")
+    plain = compress_plain(stripes, Codec("gzip"), cfg.frame_bytes).groupBy("object_id").agg(F.sum("comp_len").alias("plain_bytes"))
     sizes = p.layout.groupBy("object_id").agg(F.sum("byte_len").alias("unique_bytes"))
     out = packs.groupBy("object_id").agg(F.sum("comp_len").alias("regrouped_bytes"), F.sum(F.when(F.col("kind") == "recipe", F.col("comp_len"))).alias("recipe_bytes"))
-    before, after = object_digests(stripes), object_digests(plans.regroup_decompress(packs, CFG)).select("object_id", F.col("sha256").alias("back"))
-    joined = before.join(after, "object_id").join(sizes, "object_id").join(plain, "object_id").join(out, "object_id")
-    return joined.select("object_id", F.col("n_bytes").alias("raw_bytes"), "unique_bytes", "plain_bytes", "regrouped_bytes", "recipe_bytes", (F.col("n_bytes") / F.col("plain_bytes")).alias("cf_plain"), (F.col("n_bytes") / F.col("regrouped_bytes")).alias("cf_regrouped"), (F.col("sha256") == F.col("back")).alias("lossless"))
+    joined = same_bytes(stripes, plans.regroup_decompress(packs, cfg)).join(sizes, "object_id").join(plain, "object_id").join(out, "object_id")
+    return joined.select("object_id", "raw_bytes", "unique_bytes", "plain_bytes", "regrouped_bytes", "recipe_bytes", (F.col("raw_bytes") / F.col("plain_bytes")).alias("cf_plain"), (F.col("raw_bytes") / F.col("regrouped_bytes")).alias("cf_regrouped"), "lossless")
 
 
 @query()

@@ -9,11 +9,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from regroup.config import BAND_SHARE, DEFAULT_SCALED, LARGE_SCALED, SMALL_SCALED, ChunkSpec, Config
+from regroup.config import BAND_SHARE, DEFAULT_SCALED, LARGE_SCALED, REPEATS, SMALL_SCALED, ChunkSpec, Config
 from regroup.functions.codecs import Codec
 from regroup.operators import cluster
 from regroup.operators.metrics import timed
-from regroup.operators.movers import move
+from regroup.operators.movers import move, same_bytes
+from regroup.operators.packing import compress_plain, decompress_plain
 from regroup.operators.recipe import recipe_packs
 from regroup.plans import codec as plans
 from regroup.plans import costmodel
@@ -39,14 +40,15 @@ def corpora(spark, sf_dir, names=CORPORA) -> DataFrame:
     return stage(out, "corpora")
 
 
-def coded(moved: DataFrame, codecs: list[Codec]) -> DataFrame:
-    """(object_id, codec, level, raw, out, enc_s, dec_s): each object as one stream through each codec, timed inside the task."""
+def coded(moved: DataFrame, codecs: list[Codec], frame_bytes: int = CFG.frame_bytes) -> DataFrame:
+    """(object_id, codec, level, raw, out, enc_s, dec_s): each object through each codec in frames of frame_bytes, timed inside the tasks."""
     grid = F.explode(F.array(*[F.struct(F.lit(c.name).alias("codec"), F.lit(c.strength).alias("level"), F.lit(c.window or 0).cast("long").alias("window")) for c in codecs]))
+    key = ["object_id", "codec", "level", "window"]
 
     def run(table: pa.Table) -> pa.Table:
         table = table.sort_by("out_no")
         raw = b"".join(table.column("payload").to_pylist())
-        name, level, window = (table.column(c)[0].as_py() for c in ("codec", "level", "window"))
+        name, level, window = (table.column(c)[0].as_py() for c in key[1:])
         codec = Codec(name, level, window or None)
         a = time.perf_counter()
         blob = codec.encode(raw)
@@ -55,12 +57,14 @@ def coded(moved: DataFrame, codecs: list[Codec]) -> DataFrame:
         c = time.perf_counter()
         return pa.table({"object_id": table.column("object_id").slice(0, 1), "codec": [name], "level": pa.array([level], pa.int32()), "window": pa.array([window], pa.int64()), "raw": pa.array([len(raw)], pa.int64()), "out": pa.array([len(blob)], pa.int64()), "enc_s": [b - a], "dec_s": [c - b]})
 
-    rows = moved.select("object_id", "out_no", "payload", grid.alias("c")).select("object_id", "out_no", "payload", "c.*")
-    return rows.groupBy("object_id", "codec", "level", "window").applyInArrow(run, "object_id string, codec string, level int, window bigint, raw bigint, out bigint, enc_s double, dec_s double")
+    part = F.floor(F.col("out_off") / F.lit(frame_bytes)).alias("part")
+    rows = moved.select("object_id", "out_no", part, "payload", grid.alias("c")).select("object_id", "out_no", "part", "payload", "c.*")
+    frames = rows.groupBy(*key, "part").applyInArrow(run, "object_id string, codec string, level int, window bigint, raw bigint, out bigint, enc_s double, dec_s double")
+    return frames.groupBy(*key).agg(*[F.sum(c).alias(c) for c in ("raw", "out", "enc_s", "dec_s")])
 
 
 def plain_bytes(stripes: DataFrame) -> DataFrame:
-    return stripes.select("object_id", F.col("base_offset").alias("out_no"), "payload")
+    return stripes.select("object_id", F.col("base_offset").alias("out_no"), F.col("base_offset").alias("out_off"), "payload")
 
 
 def both_ways(stripes: DataFrame, codecs: list[Codec], cfg: Config = CFG) -> DataFrame:
@@ -97,25 +101,29 @@ def cf_breakdown(spark, sf_dir):
     stripes = corpora(spark, sf_dir)
     p = plans.plan(plans.analyse(stripes, CFG), CFG)
     gz = [Codec("gzip")]
-    source_order = p.layout.withColumn("out_no", F.col("chunk_no"))
+    source_order = p.layout.withColumns({"out_no": F.col("chunk_no"), "out_off": F.col("byte_off")})
     raw = stripes.groupBy("object_id").agg(F.sum(F.octet_length("payload")).alias("raw_bytes"))
     name = lambda df, c: df.select("object_id", F.col("out").alias(c), F.col("raw").alias(f"{c}_in"))
     dedup, again = name(coded(move(stripes, source_order), gz), "dedup_out"), name(coded(move(stripes, p.layout), gz), "regrouped_out")
-    scripts = plans.delta_rows(stripes, p).select("object_id", F.col("chunk_no").alias("out_no"), "payload")
+    scripts = plans.delta_rows(stripes, p).join(p.layout.select("object_id", "chunk_no", F.col("byte_off").alias("out_off")), ["object_id", "chunk_no"]).withColumnRenamed("chunk_no", "out_no")
     all_ = raw.join(dedup, "object_id").join(again, "object_id").join(name(coded(scripts, gz), "delta_out"), "object_id")
     unique = F.col("dedup_out_in")
     return all_.select("object_id", "raw_bytes", (F.col("raw_bytes") / unique).alias("cf_dedup"), (unique / F.col("dedup_out")).alias("cf_codec"), (F.col("dedup_out") / F.col("regrouped_out")).alias("cf_extra_regroup"), (F.col("dedup_out") / F.col("delta_out")).alias("cf_extra_delta"))
 
 
 def _stages(spark, sf_dir, names, configs: dict[str, Config]) -> DataFrame:
-    """Factor and seconds by stage for each configuration and corpus."""
+    """Factor and seconds by stage for each configuration and corpus. Configurations that cut and describe chunks alike share one analysis."""
     rows = []
     for name in names:
         stripes = corpora(spark, sf_dir, (name,))
         raw = stripes.agg(F.sum(F.octet_length("payload"))).first()[0]
         plain_s, _, plain = timed(lambda s=stripes: coded(plain_bytes(s), [Codec("gzip")]).agg(F.sum("out")).first()[0])
+        known: dict = {}
         for label, cfg in configs.items():
-            seg_s, _, chunks = timed(lambda s=stripes, c=cfg: plans.analyse(s, c))
+            alike = cfg.but(matching=CFG.matching, n_slots=CFG.n_slots)
+            if alike not in known:
+                known[alike] = timed(lambda s=stripes, c=alike: plans.analyse(s, c))
+            seg_s, _, chunks = known[alike]
             clu_s, _, p = timed(lambda k=chunks, c=cfg: plans.plan(k, c))
             out_s, _, out = timed(lambda s=stripes, c=cfg, q=p: plans.regroup_compress(s, c, q).groupBy("kind").agg(F.sum("comp_len")).collect())
             sizes = {r[0]: r[1] for r in out}
@@ -125,25 +133,52 @@ def _stages(spark, sf_dir, names, configs: dict[str, Config]) -> DataFrame:
     return spark.createDataFrame(rows, "dataset string, variant string, raw_bytes long, plain_bytes long, frame_bytes long, recipe_bytes long, cf double, cf_plain double, t_segment double, t_cluster double, t_reorganise_compress double, t_plain double, chunks long, followers long, first_slot_share double")
 
 
+SIZES = {str(c.avg): CFG.but(chunks=c) for c in (SMALL_SCALED, DEFAULT_SCALED, LARGE_SCALED)}
+CUTS = {k: CFG.but(chunks=ChunkSpec(k, 2048)) for k in ("fixed", "variable")}
+#: Sixteen features whatever the slots, so the slots of a smaller setting are the first ones of a larger.
+SLOTS = {str(n): CFG.but(n_slots=n) for n in (1, 2, 3, 4)}
+RULES = {m: CFG.but(matching=m) for m in ("greedy", "sorted", "best", "components", "features")}
+
+
 @query()
 def cf_chunk_size(spark, sf_dir):
-    return _stages(spark, sf_dir, CHUNK_CORPORA, {str(c.avg): CFG.but(chunks=c) for c in (SMALL_SCALED, DEFAULT_SCALED, LARGE_SCALED)})
+    return _stages(spark, sf_dir, CHUNK_CORPORA, SIZES)
 
 
 @query()
 def cf_chunk_kind(spark, sf_dir):
-    return _stages(spark, sf_dir, CHUNK_CORPORA, {k: CFG.but(chunks=ChunkSpec(k, 2048)) for k in ("fixed", "variable")})
+    return _stages(spark, sf_dir, CHUNK_CORPORA, CUTS)
 
 
 @query()
 def cf_slots(spark, sf_dir):
-    """Super-features of four features each: 1 to 4 slots."""
-    return _stages(spark, sf_dir, CORPORA, {str(n): CFG.but(n_slots=n, n_features=4 * n) for n in (1, 2, 3, 4)})
+    """Sixteen features in super-features of four: the first 1 to 4 slots."""
+    return _stages(spark, sf_dir, CORPORA, SLOTS)
 
 
 @query()
 def cf_matching(spark, sf_dir):
-    return _stages(spark, sf_dir, ("c_docs",), {m: CFG.but(matching=m) for m in ("greedy", "sorted", "best", "components")})
+    return _stages(spark, sf_dir, ("c_docs",), RULES)
+
+
+@query()
+def throughput_end_to_end(spark, sf_dir):
+    """Megabytes a second of all corpora together, three times over, from stripes to packs and back to stripes: the codec alone, regrouped, and delta."""
+    stripes, rows = corpora(spark, sf_dir), []
+    mb = stripes.agg(F.sum(F.octet_length("payload"))).first()[0] / 2**20
+    cfg = CFG.but(frame_bytes=4 << 20)
+    back = lambda df: df.agg(F.sum(F.octet_length("payload"))).first()[0]
+    ways = {
+        "plain": (lambda: compress_plain(stripes, Codec("gzip"), cfg.frame_bytes), decompress_plain),
+        "regrouped": (lambda: plans.regroup_compress(stripes, cfg), lambda packs: plans.regroup_decompress(packs, cfg)),
+        "delta": (lambda: plans.delta_compress(stripes, cfg), plans.delta_decompress),
+    }
+    for way, (there, again) in ways.items():
+        out_s, out_e, packs = timed(lambda f=there: stage(f(), "packs"), REPEATS)
+        in_s, in_e, n = timed(lambda f=again, p=packs: back(f(p)), REPEATS)
+        out = packs.agg(F.sum("comp_len")).first()[0]
+        rows.append((way, mb, n / out, mb / out_s, out_e, mb / in_s, in_e, REPEATS))
+    return spark.createDataFrame(rows, "way string, mb double, cf double, compress_mb_s double, compress_error double, decompress_mb_s double, decompress_error double, runs int")
 
 
 @query()
@@ -190,3 +225,55 @@ def block_sort_context(spark, sf_dir):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ok, pa.bool_()), pa.array(runs, pa.int64()), pa.array(many, pa.int32())], ["doc_id", "exact", "runs", "blocks"])
 
     return load_table(spark, sf_dir, "documents").select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, exact boolean, runs long, blocks int")
+
+
+# facts that SQL knows too, for each of these settings: every byte comes back
+
+
+FACT_CORPORA = ("c_docs", "c_docs_gen2", "c_conv", "c_pages")
+_RAW = """SELECT 'c_docs' AS dataset, CAST(sum(strlen(coalesce(text, '')) + 1) AS BIGINT) AS raw_bytes FROM documents
+    UNION ALL SELECT 'c_docs_gen2', CAST(sum(strlen(CASE WHEN g > 0 AND (doc_id + g) % 7 = 0 THEN 'rev ' || g || chr(10) || coalesce(text, '') WHEN g > 0 AND (doc_id + g) % 7 = 1 THEN replace(coalesce(text, ''), '. ', '; ') ELSE coalesce(text, '') END) + 1) AS BIGINT)
+        FROM documents, (VALUES (0), (1)) v(g) WHERE g = 0 OR (doc_id + g) % 10 <> 0
+    UNION ALL SELECT 'c_conv', CAST(sum(strlen(coalesce(role, '')) + strlen(coalesce(text, '')) + 3) AS BIGINT) FROM conversations
+    UNION ALL SELECT 'c_pages', CAST(sum(strlen(coalesce(html, '')) + 1) AS BIGINT) FROM pages"""
+
+
+def _facts(name: str, variants: dict, there_and_back, datasets=FACT_CORPORA) -> None:
+    """Register name_facts: raw bytes of each corpus and variant, and whether all its stripes come back byte for byte."""
+    told = ", ".join(f"('{v}')" for v in variants)
+    sql = f"SELECT dataset, variant, raw_bytes, TRUE AS lossless FROM ({_RAW}), (VALUES {told}) w(variant) WHERE dataset IN ({', '.join(repr(d) for d in datasets)})"
+
+    @query(sql, name=f"{name}_facts")
+    def run(spark, sf_dir):
+        stripes, out = corpora(spark, sf_dir, datasets), None
+        for label, setting in variants.items():
+            one = same_bytes(stripes, there_and_back(stripes, setting)).select(F.col("object_id").alias("dataset"), F.lit(label).alias("variant"), "raw_bytes", "lossless")
+            out = one if out is None else out.union(one)
+        return out
+
+    run.__doc__ = f"Bytes of each corpus under the settings of {name}, and whether they come back."
+
+
+def _regrouped(stripes: DataFrame, cfg: Config) -> DataFrame:
+    return plans.regroup_decompress(stage(plans.regroup_compress(stripes, cfg), "packs"), cfg)
+
+
+def _delta(stripes: DataFrame, primed: bool) -> DataFrame:
+    return plans.delta_decompress(stage(plans.delta_compress(stripes, CFG, primed=primed), "packs"), primed)
+
+
+_facts("cf_by_codec", {c: CFG.but(codec=c) for c in CODECS}, _regrouped)
+_facts("cf_max_levels", {c: CFG.but(codec=c, level=Codec(c).max().level) for c in ("gzip", "lzma", "longrange")}, _regrouped, ("c_docs",))
+_facts("cf_breakdown", {"scripts": False, "primed": True}, _delta)
+_facts("cf_chunk_size", SIZES, _regrouped, CHUNK_CORPORA)
+_facts("cf_chunk_kind", CUTS, _regrouped, CHUNK_CORPORA)
+_facts("cf_slots", SLOTS, _regrouped, ("c_docs", "c_pages"))
+_facts("cf_matching", RULES, _regrouped, ("c_docs",))
+_facts("movers_under_memory", {m: CFG.but(mover=m, band_bytes=300_000) for m in ("memory", "per_chunk", "multipass", "shuffle", "auto")}, _regrouped, ("c_conv", "c_pages"))
+_facts("regroup_codec", {"gzip": CFG.but(frame_bytes=1 << 20)}, _regrouped)
+
+
+@query("SELECT doc_id, TRUE AS exact, CAST(ceil(strlen(coalesce(text, '')) / 900000.0) AS INT) AS blocks FROM documents")
+def block_sort_facts(spark, sf_dir):
+    """Every document comes back from its sorted blocks."""
+    return block_sort_context(spark, sf_dir).select("doc_id", "exact", "blocks")

@@ -3,11 +3,12 @@
 from __future__ import annotations
 
 import uuid
+from datetime import timedelta
 
 from pyspark.sql import functions as F
 
 from regroup.operators import cluster
-from regroup.plans.staging import shared_folder
+from regroup.plans.staging import shared_folder, stage
 from regroup.queries.archive import event_chunks
 from regroup.queries.registry import query
 from regroup.sources.tables import load_table
@@ -57,6 +58,24 @@ def stream_stateful_cluster(spark, sf_dir):
     return found.groupBy("leader").agg(F.count("*").alias("members")).join(F.broadcast(recall))
 
 
+@query("SELECT count(*) AS events, TRUE AS led FROM events")
+def stream_cluster_facts(spark, sf_dir):
+    """Clusters with state that expires after 40 days: every event is in one, led by itself or an event that leads itself."""
+    slots = F.array(F.xxhash64("user_id"), F.xxhash64("event_type", F.date_trunc("hour", "ts")))
+    rows = st.read_events_stream(spark, sf_dir).select(F.col("event_id").alias("pos"), slots.alias("sf"), "ts")
+    found = stage(st.run_once(st.stateful_cluster(rows, ttl=timedelta(days=40))), "found")
+    heads = found.where("leader = pos").select(F.col("pos").alias("head"))
+    return found.join(heads, F.col("leader") == F.col("head"), "left").agg(F.count("*").alias("events"), (F.count("head") == F.count("*")).alias("led"))
+
+
+@query("""SELECT a.event_id AS first, b.event_id AS then_ FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 6 HOURS
+    WHERE a.event_id % 2 = 0 AND b.event_id % 2 = 1""")
+def stream_stream_join(spark, sf_dir):
+    """Events of even number with the odd ones of their user in the six hours after, as two streams."""
+    one = lambda odd: st.read_events_stream(spark, sf_dir).where(F.col("event_id") % 2 == odd).select("event_id", "user_id", "ts")
+    return st.run_once(st.join_streams(one(0), one(1), "user_id", "6 HOURS", "40 days").select(F.col("a_event_id").alias("first"), F.col("b_event_id").alias("then_")))
+
+
 @query("SELECT count(*) AS moved FROM events")
 def stream_migration(spark, sf_dir):
     """Each micro-batch is moved to the archive tier under its id; counted are the events whose chunks the archive's index and regions hold."""

@@ -83,7 +83,7 @@ def corpus(spark: SparkSession, sf_dir: str, name: str, stripe_bytes: int = STRI
     if name == "c_docs_gen2":
         return object_from_rows(generations(t("documents"), 2), name, ["generation", "doc_id"], line("text"), stripe_bytes)
     if name == "c_conv":
-        return object_from_rows(t("conversations"), name, ["conv_id", "turn"], F.concat("role", F.lit(": "), "text", end), stripe_bytes)
+        return object_from_rows(t("conversations"), name, ["conv_id", "turn"], F.concat(F.coalesce("role", F.lit("")), F.lit(": "), F.coalesce("text", F.lit("")), end), stripe_bytes)
     if name == "c_pages":
         return object_from_rows(t("pages"), name, ["page_id"], line("html"), stripe_bytes)
     if name == "c_lineitem":

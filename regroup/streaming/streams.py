@@ -51,27 +51,52 @@ def stream_new_chunks(df: DataFrame, index: DataFrame, key: str = "fp") -> DataF
     return df.join(index.select(key), key, "left_anti")
 
 
-def stateful_cluster(df: DataFrame, shards: int = 8) -> DataFrame:
+def stateful_cluster(df: DataFrame, shards: int = 64, ttl: timedelta | None = None, delay: str = "1 day") -> DataFrame:
     """df(pos, sf, ts): greedy first match inside each shard, whose tables live in the stream's state. Sharded by the first slot, so matches through
-    other slots are found inside a shard only."""
+    other slots are found inside a shard only.
+
+    With ttl, a name that no chunk of the last ttl (by ts) has shown is forgotten, and a shard that stays silent so long after the
+    watermark loses its state; so state is bounded by what arrives within ttl.
+    """
 
     def step(key, frames, state):
-        tables = dict(zip(state.get[0], state.get[1], strict=True)) if state.exists else {}
-        pos, lead = [], []
+        if state.hasTimedOut:
+            state.remove()
+            return
+        names, leaders, seen = state.get if state.exists else ([], [], [])
+        tables = {n: (lead, at) for n, lead, at in zip(names, leaders, seen, strict=True)}
+        pos, lead, now = [], [], max(seen, default=0)
         for pdf in frames:
-            for p, sf in zip(pdf.pos, pdf.sf, strict=True):
-                names = [f"{k}:{v}" for k, v in enumerate(sf)]
-                hit = next((tables[n] for n in names if n in tables), None)
-                if hit is None:
-                    hit = int(p)
-                    tables.update(dict.fromkeys(names, hit))
+            times = pdf.ms.tolist() if "ms" in pdf else [0] * len(pdf)
+            for p, sf, at in zip(pdf.pos, pdf.sf, times, strict=True):
+                own = [f"{k}:{v}" for k, v in enumerate(sf)]
+                hit = next((tables[n][0] for n in own if n in tables), None)
+                known = hit is not None
+                hit = hit if known else int(p)
+                tables.update({n: (tables[n][0], max(at, tables[n][1])) for n in own if n in tables} if known else {n: (hit, at) for n in own})
+                now = max(now, at)
                 pos.append(int(p))
                 lead.append(int(hit))
-        state.update((list(tables), list(tables.values())))
+        if ttl is not None:
+            oldest = now - int(ttl.total_seconds() * 1000)
+            tables = {n: x for n, x in tables.items() if x[1] >= oldest}
+            state.setTimeoutTimestamp(max(now, state.getCurrentWatermarkMs() + 1) + int(ttl.total_seconds() * 1000))
+        state.update((list(tables), [x[0] for x in tables.values()], [x[1] for x in tables.values()]))
         yield pd.DataFrame({"pos": pos, "leader": lead})
 
-    keyed = df.withColumn("shard", F.pmod(F.get("sf", F.lit(0)), F.lit(shards))).select("shard", "pos", "sf")
-    return keyed.groupBy("shard").applyInPandasWithState(step, "pos long, leader long", "names array<string>, leaders array<long>", "append", "NoTimeout")
+    keyed = df.withColumn("shard", F.pmod(F.get("sf", F.lit(0)), F.lit(shards)))
+    if ttl is not None:
+        keyed = keyed.withWatermark("ts", delay).select("shard", "pos", "sf", "ts", F.unix_millis("ts").alias("ms"))
+    else:
+        keyed = keyed.select("shard", "pos", "sf")
+    return keyed.groupBy("shard").applyInPandasWithState(step, "pos long, leader long", "names array<string>, leaders array<long>, seen array<long>", "append", "NoTimeout" if ttl is None else "EventTimeTimeout")
+
+
+def join_streams(left: DataFrame, right: DataFrame, key: str, within: str, delay: str = "1 day") -> DataFrame:
+    """left(key, ts, ...) with the rows of right(key, ts, ...) that follow it within an interval; both sides' state ends with the watermark."""
+    a = left.withWatermark("ts", delay).withColumnsRenamed({c: f"a_{c}" for c in left.columns})
+    b = right.withWatermark("ts", delay).withColumnsRenamed({c: f"b_{c}" for c in right.columns})
+    return a.join(b, (F.col(f"a_{key}") == F.col(f"b_{key}")) & (F.col("b_ts") > F.col("a_ts")) & (F.col("b_ts") <= F.col("a_ts") + F.expr(f"INTERVAL {within}")))
 
 
 def run_migration(stream: DataFrame, migrate_batch, path: str) -> None:

@@ -10,8 +10,9 @@ from pyspark.sql import functions as F
 from regroup.config import ChunkSpec, Config
 from regroup.operators import cluster
 from regroup.operators.components import connected_components
-from regroup.operators.movers import move, object_digests
+from regroup.operators.movers import move, object_digests, read_per_chunk, same_bytes
 from regroup.operators.recipe import validate_recipes
+from regroup.operators.segment import chunk_auto
 from regroup.plans import codec as plans
 from regroup.plans.staging import stage
 
@@ -39,7 +40,7 @@ def digests(df):
     return sorted(map(tuple, object_digests(df).collect()))
 
 
-@pytest.mark.parametrize("cfg", [CFG, CFG.but(codec="longrange"), CFG.but(mover="multipass", band_bytes=9000, frame_bytes=7000)])
+@pytest.mark.parametrize("cfg", [CFG, CFG.but(codec="longrange"), CFG.but(mover="multipass", band_bytes=9000, frame_bytes=7000), CFG.but(mover="memory", frame_bytes=7000), CFG.but(mover="per_chunk", frame_bytes=7000), CFG.but(mover="auto")])
 def test_way_back_is_exact(stripes, ready, cfg):
     packs = stage(plans.regroup_compress(stripes, cfg, ready))
     assert digests(plans.regroup_decompress(packs, cfg)) == digests(stripes)
@@ -87,3 +88,48 @@ def test_distributed_components(spark):
 def test_metadata_shuffles_carry_no_bytes(ready):
     plan = ready.unique._jdf.queryExecution().toString()
     assert "payload" not in plan and "CartesianProduct" not in plan
+
+
+def test_fixed_chunks_have_recipes_of_block_numbers(stripes):
+    cfg = CFG.but(chunks=ChunkSpec("fixed", 512))
+    packs = stage(plans.regroup_compress(stripes, cfg))
+    assert {r.codec for r in packs.where("kind = 'recipe'").collect()} == {"blocks"}
+    assert digests(plans.regroup_decompress(packs, cfg)) == digests(stripes)
+
+
+def test_same_bytes_tells_lost_and_changed_stripes(stripes):
+    assert {r.lossless for r in same_bytes(stripes, stripes).collect()} == {True}
+    lost = {r.object_id: r.lossless for r in same_bytes(stripes, stripes.where("NOT (object_id = 'big' AND stripe_no = 1)")).collect()}
+    changed = {r.object_id: r.lossless for r in same_bytes(stripes, stripes.withColumn("payload", F.when(F.col("object_id") == "flat", F.lit(b"b")).otherwise(F.col("payload")))).collect()}
+    assert lost["big"] is False and lost["flat"] is True and changed["flat"] is False and changed["big"] is True
+
+
+def test_recipe_check_tells_broken_recipes(ready):
+    broken = ready.layout.withColumn("out_off", F.when(F.col("out_no") == 2, F.col("out_off") + 1).otherwise(F.col("out_off")))
+    row = [r for r in validate_recipes(broken, ready.restore).collect() if r.object_id == "big"][0]
+    assert row.gaps > 0 and row.not_inverse > 0
+
+
+def test_bytes_are_shuffled_once_where_the_recipe_is_broadcast(stripes, ready):
+    """Reads the plan: between the stripes and the frames, the payload crosses one exchange."""
+    plan = plans.encode_frames(move(stripes, ready.layout), plans.codec_of(CFG), CFG.frame_bytes)._jdf.queryExecution().executedPlan().toString()
+    carrying = [line for line in plan.splitlines() if " Exchange hashpartitioning" in line]
+    assert "BroadcastHashJoin" in plan and len(carrying) == 2  # the recipe's own grouping, and the frames'
+
+
+def test_cut_by_a_sample(spark):
+    r = random.Random(2)
+    own = r.randbytes(40_000)
+    as_stripes = lambda parts: spark.createDataFrame([("o", i, i * 41_000, bytearray(p)) for i, p in enumerate(parts)], "object_id string, stripe_no int, base_offset bigint, payload binary")
+    assert chunk_auto(as_stripes([own, b"shift" + own, b"more" + own]), CFG, 1.0) == "variable"
+    blocks = [r.randbytes(512) for _ in range(40)]
+    assert chunk_auto(as_stripes([b"".join(r.sample(blocks, 40)) for _ in range(4)]), CFG, 1.0) == "fixed"
+
+
+def test_positioned_reads_of_a_stored_object(stripes, ready, tmp_path):
+    """The object as a file: every chunk by seek and read, in layout order."""
+    parts = sorted((r.stripe_no, bytes(r.payload)) for r in stripes.where("object_id = 'big'").collect())
+    (tmp_path / "big").write_bytes(b"".join(p for _, p in parts))
+    layout = ready.layout.where("object_id = 'big'")
+    own = {r.out_no: bytes(r.payload) for r in read_per_chunk(str(tmp_path / "big"), layout).collect()}
+    assert own == {r.out_no: bytes(r.payload) for r in move(stripes, layout).collect()}

@@ -11,7 +11,7 @@ from regroup.functions import codecs, delta, kernels, varint
 from regroup.functions.sqlfeatures import match_probability
 from regroup.operators.cluster import greedy_loop
 from regroup.operators.components import settle
-from regroup.operators.recipe import decode_recipe, encode_recipe
+from regroup.operators.recipe import pack_recipe, unpack_recipe
 from regroup.plans import costmodel
 
 
@@ -95,18 +95,19 @@ def test_match_probability_is_met_by_sampling():
     assert abs(hits - match_probability(0.8, 4, 4)) < 0.01
 
 
-def test_fixed_recipe_is_smaller_and_both_decode():
+def test_block_recipe_is_smaller_and_both_decode():
     length = np.full(1000, 512)
-    length[-1] = 100
+    length[[249, 999]] = 100, 7  # the last blocks of two stripes
     no = np.random.default_rng(4).permutation(1000)
     by_block = np.empty(1000, np.int64)
     by_block[no] = length
     off = (np.cumsum(by_block) - by_block)[no]
-    fixed, variable = encode_recipe("fixed", no, off, length, 512), encode_recipe("variable", no, off, length)
-    for kind, blob in (("fixed", fixed), ("variable", variable)):
-        got = decode_recipe(kind, blob)
-        assert (got[0] == off).all() and (got[1] == length).all()
-    assert len(fixed) < len(variable)
+    chunk, stripe = np.arange(5, 1005), np.repeat([3, 4], [250, 750])
+    blocks, offsets = pack_recipe(chunk, stripe, off, length, 512), pack_recipe(chunk, stripe, off, length)
+    for kind, raw in (("blocks", blocks), ("offsets", offsets)):
+        for got, want in zip(unpack_recipe(kind, raw), (chunk, stripe, off, length), strict=True):
+            assert (got == want).all()
+    assert len(blocks) < 0.6 * len(offsets)
 
 
 def test_components_against_union_find():
