@@ -23,8 +23,8 @@ from regroup.queries.registry import QUERIES, query
 from regroup.sources.tables import corpus
 
 
-@query("""SELECT gb, p, f, tasks, round(p * gb * 1073741824.0 / 104857600.0 * (1 - f), 6) AS broken_s, CAST(ceil(gb * 1073741824.0 / 5164698624.0) AS BIGINT) AS passes, round((gb * 1024.0 / 100.0 + 2 * gb * 1024.0 / 400.0) / tasks, 6) AS shuffle_s
-    FROM (VALUES (15.0), (6.0)) a(gb), (VALUES (2), (3)) b(p), (VALUES (0.0), (0.016), (0.5)) c(f), (VALUES (8), (1000)) d(tasks)""")
+@query("""SELECT CAST(gb AS DOUBLE) AS gb, p, CAST(f AS DOUBLE) AS f, tasks, round(p * gb * 1073741824.0 / 104857600.0 * (1 - f), 6) AS broken_s, CAST(ceil(gb * 1073741824.0 / 5164698624.0) AS BIGINT) AS passes, round((gb * 1024.0 / 100.0 + 2 * gb * 1024.0 / 400.0) / tasks, 6) AS shuffle_s
+    FROM (VALUES (15.0::DOUBLE), (6.0)) a(gb), (VALUES (2), (3)) b(p), (VALUES (0.0::DOUBLE), (0.016), (0.5)) c(f), (VALUES (8), (1000)) d(tasks)""")
 def cost_model_streams(spark, sf_dir):
     """Passes that skip the dispersed share, the passes that bands of 4.81 GB need, and one shuffle."""
     g = param_grid(spark, gb=[15.0, 6.0], p=[2, 3], f=[0.0, 0.016, 0.5], tasks=[8, 1000])
@@ -40,8 +40,8 @@ def memory_footprint_grid(spark, sf_dir):
     return spark.createDataFrame(rows, "chunks int, dictionary int, regions long, features long, codec long")
 
 
-@query("""SELECT link, CAST(r AS BIGINT) AS raw_bytes, round(r / 1048576.0 / link, 6) AS raw_s, round(r / 2 / 1048576.0 / link, 6) AS plain_s, round(r / 4 / 1048576.0 / link + r / 1048576.0 / 50.0, 6) AS regrouped_s, r / 4 / 1048576.0 / link + r / 1048576.0 / 50.0 < r / 2 / 1048576.0 / link AS worth
-    FROM (SELECT sum(strlen(text)) AS r FROM documents), (VALUES (1.0), (10.0), (100.0)) v(link)""")
+@query("""SELECT CAST(link AS DOUBLE) AS link, CAST(r AS BIGINT) AS raw_bytes, round(r / 1048576.0 / link, 6) AS raw_s, round(r / 2 / 1048576.0 / link, 6) AS plain_s, round(r / 4 / 1048576.0 / link + r / 1048576.0 / 50.0, 6) AS regrouped_s, r / 4 / 1048576.0 / link + r / 1048576.0 / 50.0 < r / 2 / 1048576.0 / link AS worth
+    FROM (SELECT sum(strlen(text)) AS r FROM documents), (VALUES (1.0::DOUBLE), (10.0), (100.0)) v(link)""")
 def wire_saving_by_link(spark, sf_dir):
     """Sending the documents over links of three speeds: as they are, compressed to a half, regrouped to a quarter at 50 MB a second."""
     from regroup.sources.tables import load_table
