@@ -11,7 +11,6 @@ from pyspark.sql import functions as F
 
 from regroup.config import BAND_SHARE, DEFAULT_SCALED, LARGE_SCALED, REPEATS, SMALL_SCALED, ChunkSpec, Config
 from regroup.functions.codecs import Codec
-from regroup.operators import cluster
 from regroup.operators.metrics import timed
 from regroup.operators.movers import move, same_bytes
 from regroup.operators.packing import compress_plain, decompress_plain
@@ -22,7 +21,8 @@ from regroup.plans.staging import stage
 from regroup.queries.registry import query
 from regroup.sources.tables import CORPORA, corpus
 
-CFG = Config(chunks=DEFAULT_SCALED)
+#: Frames of the codec itself, and of streams whose codecs look far back.
+CFG, STREAM_FRAME = Config(chunks=DEFAULT_SCALED, frame_bytes=4 << 20), 64 << 20
 STRIPE = 1 << 20
 CODECS = ("gzip", "bzip2", "lzma", "longrange")
 #: Corpora of the chunk sweeps: high, template-heavy and repeated data.
@@ -40,7 +40,7 @@ def corpora(spark, sf_dir, names=CORPORA) -> DataFrame:
     return stage(out, "corpora")
 
 
-def coded(moved: DataFrame, codecs: list[Codec], frame_bytes: int = CFG.frame_bytes) -> DataFrame:
+def coded(moved: DataFrame, codecs: list[Codec], frame_bytes: int = STREAM_FRAME) -> DataFrame:
     """(object_id, codec, level, raw, out, enc_s, dec_s): each object through each codec in frames of frame_bytes, timed inside the tasks."""
     grid = F.explode(F.array(*[F.struct(F.lit(c.name).alias("codec"), F.lit(c.strength).alias("level"), F.lit(c.window or 0).cast("long").alias("window")) for c in codecs]))
     key = ["object_id", "codec", "level", "window"]
@@ -111,13 +111,14 @@ def cf_breakdown(spark, sf_dir):
     return all_.select("object_id", "raw_bytes", (F.col("raw_bytes") / unique).alias("cf_dedup"), (unique / F.col("dedup_out")).alias("cf_codec"), (F.col("dedup_out") / F.col("regrouped_out")).alias("cf_extra_regroup"), (F.col("dedup_out") / F.col("delta_out")).alias("cf_extra_delta"))
 
 
-def _stages(spark, sf_dir, names, configs: dict[str, Config]) -> DataFrame:
-    """Factor and seconds by stage for each configuration and corpus. Configurations that cut and describe chunks alike share one analysis."""
+def _stages(spark, sf_dir, names, configs: dict[str, Config], together: bool = False) -> DataFrame:
+    """Factor and seconds by stage for each configuration and corpus. Configurations that cut and describe chunks alike share one analysis. together: all
+    corpora go through each stage at once, as objects of one run, and seconds are of the run."""
     rows = []
-    for name in names:
-        stripes = corpora(spark, sf_dir, (name,))
-        raw = stripes.agg(F.sum(F.octet_length("payload"))).first()[0]
-        plain_s, _, plain = timed(lambda s=stripes: coded(plain_bytes(s), [Codec("gzip")]).agg(F.sum("out")).first()[0])
+    for group in [tuple(names)] if together else [(n,) for n in names]:
+        stripes = corpora(spark, sf_dir, group)
+        raw = {r[0]: r[1] for r in stripes.groupBy("object_id").agg(F.sum(F.octet_length("payload"))).collect()}
+        plain_s, _, plain = timed(lambda s=stripes: {r[0]: r[1] for r in coded(plain_bytes(s), [Codec("gzip")], CFG.frame_bytes).groupBy("object_id").agg(F.sum("out")).collect()})
         known: dict = {}
         for label, cfg in configs.items():
             alike = cfg.but(matching=CFG.matching, n_slots=CFG.n_slots)
@@ -125,11 +126,14 @@ def _stages(spark, sf_dir, names, configs: dict[str, Config]) -> DataFrame:
                 known[alike] = timed(lambda s=stripes, c=alike: plans.analyse(s, c))
             seg_s, _, chunks = known[alike]
             clu_s, _, p = timed(lambda k=chunks, c=cfg: plans.plan(k, c))
-            out_s, _, out = timed(lambda s=stripes, c=cfg, q=p: plans.regroup_compress(s, c, q).groupBy("kind").agg(F.sum("comp_len")).collect())
-            sizes = {r[0]: r[1] for r in out}
-            shares = {r[0]: r[1] for r in cluster.slot_shares(p.assign).collect()}
-            followers = sum(shares.values())
-            rows.append((name, label, raw, plain, sizes.get("frame", 0), sizes.get("recipe", 0), raw / sum(sizes.values()), raw / plain, seg_s, clu_s, out_s, plain_s, chunks.count(), followers, shares.get(1, 0) / followers if followers else None))
+            out_s, _, out = timed(lambda s=stripes, c=cfg, q=p: plans.regroup_compress(s, c, q).groupBy("object_id", "kind").agg(F.sum("comp_len")).collect())
+            sizes = {(r[0], r[1]): r[2] for r in out}
+            counts = {r[0]: r[1] for r in chunks.groupBy("object_id").count().collect()}
+            shares = {(r[0], r[1]): r[2] for r in p.assign.where("via_slot IS NOT NULL").groupBy("scope", "via_slot").count().collect()}
+            for name in group:
+                followers = sum(v for (o, _), v in shares.items() if o == name)
+                out_bytes = sizes.get((name, "frame"), 0) + sizes.get((name, "recipe"), 0)
+                rows.append((name, label, raw[name], plain[name], sizes.get((name, "frame"), 0), sizes.get((name, "recipe"), 0), raw[name] / out_bytes, raw[name] / plain[name], seg_s, clu_s, out_s, plain_s, counts[name], followers, shares.get((name, 1), 0) / followers if followers else None))
     return spark.createDataFrame(rows, "dataset string, variant string, raw_bytes long, plain_bytes long, frame_bytes long, recipe_bytes long, cf double, cf_plain double, t_segment double, t_cluster double, t_reorganise_compress double, t_plain double, chunks long, followers long, first_slot_share double")
 
 
@@ -153,7 +157,7 @@ def cf_chunk_kind(spark, sf_dir):
 @query()
 def cf_slots(spark, sf_dir):
     """Sixteen features in super-features of four: the first 1 to 4 slots."""
-    return _stages(spark, sf_dir, CORPORA, SLOTS)
+    return _stages(spark, sf_dir, CORPORA, SLOTS, together=True)
 
 
 @query()
@@ -166,7 +170,7 @@ def throughput_end_to_end(spark, sf_dir):
     """Megabytes a second of all corpora together, three times over, from stripes to packs and back to stripes: the codec alone, regrouped, and delta."""
     stripes, rows = corpora(spark, sf_dir), []
     mb = stripes.agg(F.sum(F.octet_length("payload"))).first()[0] / 2**20
-    cfg = CFG.but(frame_bytes=4 << 20)
+    cfg = CFG
     back = lambda df: df.agg(F.sum(F.octet_length("payload"))).first()[0]
     ways = {
         "plain": (lambda: compress_plain(stripes, Codec("gzip"), cfg.frame_bytes), decompress_plain),
