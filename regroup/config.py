@@ -40,12 +40,13 @@ class Config:
     level: int | None = None
     n_features: int = 16
     n_slots: int = 4
-    matching: str = "greedy"  # greedy, sorted, best, components
-    mover: str = "shuffle"  # shuffle, memory, per_chunk, multipass
+    matching: str = "greedy"  # greedy, sorted, best, components, features
+    mover: str = "shuffle"  # shuffle, memory, per_chunk, multipass, auto
     band_bytes: int | None = None
     frame_bytes: int = 64 << 20
     sample_bits: int = 0
     seed: int = 17
+    seam: str = "cut"  # cut: a stripe is read on its own; halo: with the bytes before it that its first windows reach into
 
     def but(self, **changes) -> Config:
         return replace(self, **changes)

@@ -52,21 +52,6 @@ def move_per_chunk(stripes: DataFrame, layout: DataFrame) -> DataFrame:
     return both.select("object_id", "out_no", "out_off", F.substring("stripe", F.col("in_stripe") + 1, F.col("byte_len")).alias("payload"))
 
 
-def read_per_chunk(path: str, layout: DataFrame) -> DataFrame:
-    """The same from a file that all executors can open: seek and read for each row, in layout order within a task."""
-
-    def run(batches):
-        with open(path, "rb") as f:
-            for b in batches:
-                body = []
-                for off, n in zip(b.column(3).to_pylist(), b.column(4).to_pylist(), strict=True):
-                    f.seek(off)
-                    body.append(f.read(n))
-                yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(3)), pa.array(body, pa.binary())], ["object_id", "out_no", "out_off", "payload"])
-
-    return layout.select("object_id", "out_no", "out_off", "byte_off", "byte_len").mapInArrow(run, MOVED)
-
-
 def bands(layout: DataFrame, band_bytes: int) -> int:
     """Passes that bands of so many output bytes need."""
     top = layout.agg(F.max(F.col("out_off"))).first()[0]

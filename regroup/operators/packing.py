@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
+import json
+from dataclasses import asdict
+
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from regroup.config import Config
 from regroup.functions.codecs import Codec
 from regroup.schema import MOVED, PACKS
 
+MAGIC, VERSION = "regroup", 1
+
 
 def encode_frames(moved: DataFrame, codec: Codec, frame_bytes: int) -> DataFrame:
     """moved(object_id, out_no, out_off, payload) -> frames. A frame holds the chunks that begin in one range of frame_bytes: the payload's
@@ -60,17 +66,30 @@ def decompress_plain(packs: DataFrame) -> DataFrame:
     return packs.where("kind = 'frame'").select("object_id", "part", "raw_start", "codec", "blob").mapInArrow(run, "object_id string, stripe_no int, base_offset bigint, payload binary")
 
 
-def write_pack(packs: DataFrame, path: str) -> None:
-    """Recipe rows before frames, by object; blobs are compressed already."""
-    packs.repartition("object_id").sortWithinPartitions("object_id", F.col("kind").desc(), "part").write.option("compression", "uncompressed").parquet(path)
+def write_pack(packs: DataFrame, path: str, cfg: Config | None = None) -> None:
+    """One header row with magic, version and settings; then, by object, recipe rows before frames. Blobs are compressed already."""
+    told = json.dumps({"magic": MAGIC, "version": VERSION} | ({} if cfg is None else asdict(cfg))).encode()
+    head = packs.sparkSession.createDataFrame([("", "header", -1, 0, "json", len(told), len(told), bytearray(told))], PACKS)
+    body = packs.repartition("object_id").sortWithinPartitions("object_id", F.col("kind").desc(), "part")
+    head.coalesce(1).union(body).write.option("compression", "uncompressed").parquet(path)
+
+
+def pack_header(spark: SparkSession, path: str) -> dict:
+    """The header of a pack; an error if it is none, or of a version that is not known."""
+    row = spark.read.schema(PACKS).parquet(path).where("kind = 'header'").first()
+    told = json.loads(bytes(row.blob)) if row else {}
+    if told.get("magic") != MAGIC or told.get("version") != VERSION:
+        raise ValueError(f"{path} holds no pack of version {VERSION}")
+    return told
 
 
 def read_pack(spark: SparkSession, path: str) -> DataFrame:
-    return spark.read.schema(PACKS).parquet(path)
+    pack_header(spark, path)
+    return spark.read.schema(PACKS).parquet(path).where("kind <> 'header'")
 
 
 def write_meta(df: DataFrame, path: str, by: list[str]) -> None:
     df.write.partitionBy(*by).parquet(path)
 
 
-__all__ = ["MOVED", "compress_plain", "decode_frames", "decompress_plain", "encode_frames", "read_pack", "write_meta", "write_pack"]
+__all__ = ["MOVED", "compress_plain", "decode_frames", "decompress_plain", "encode_frames", "pack_header", "read_pack", "write_meta", "write_pack"]

@@ -11,8 +11,12 @@ from pyspark.sql import functions as F
 
 from regroup.config import ChunkSpec, Config
 from regroup.functions import kernels
+from regroup.plans.staging import narrow_side, stage
 from regroup.schema import CHUNK_META
 
+#: Ends of stripes (63 bytes each) that a broadcast may hold.
+HALO_ROWS = 1 << 20
+
 
 def cut(raw: np.ndarray, spec: ChunkSpec, hashes: np.ndarray | None = None, seed: int = 17) -> np.ndarray:
     """Ends of the chunks of one stripe."""
@@ -24,7 +28,8 @@ def cut(raw: np.ndarray, spec: ChunkSpec, hashes: np.ndarray | None = None, seed
 def segment_stripes(stripes: DataFrame, cfg: Config) -> DataFrame:
     """stripes -> one row per chunk, without its bytes: place, fingerprint, features, super-features.
 
-    A chunk ends at the edge of its stripe at the latest: one more cut per stripe than a reading of the whole object would make.
+    A chunk ends at the edge of its stripe at the latest: one more cut per stripe than a reading of the whole object would make. With a halo the
+    windows at the start of a stripe are whole, so cuts there are where a reading of the whole object would find them.
     """
     spec, n, slots, seed, bits = cfg.chunks, cfg.n_features, cfg.n_slots, cfg.seed, cfg.sample_bits
 
@@ -33,7 +38,8 @@ def segment_stripes(stripes: DataFrame, cfg: Config) -> DataFrame:
             for i in range(batch.num_rows):
                 payload = batch.column(3)[i].as_py() or b""
                 raw = np.frombuffer(payload, np.uint8)
-                short, long = kernels.window_hashes(raw, seed)
+                before = batch.column(4)[i].as_py() or b""
+                short, long = (x[len(before) :] for x in kernels.window_hashes(np.frombuffer(before + payload, np.uint8), seed))
                 ends = cut(raw, spec, long)
                 begins = np.concatenate(([0], ends[:-1])).astype(np.int64)[: len(ends)]
                 f = kernels.features(short, begins, ends, n, seed, bits)
@@ -48,7 +54,13 @@ def segment_stripes(stripes: DataFrame, cfg: Config) -> DataFrame:
                     ["object_id", "stripe_no", "stripe_chunk", "in_stripe", "byte_off", "byte_len", "fp", "features", "sf"],
                 )
 
-    return stripes.select("object_id", "stripe_no", "base_offset", "payload").mapInArrow(run, CHUNK_META)
+    names = ["object_id", "stripe_no", "base_offset", "payload"]
+    if cfg.seam != "halo":
+        return stripes.select(*names, F.lit(None).cast("binary").alias("before")).mapInArrow(run, CHUNK_META)
+    reach = kernels.CUT_WINDOW - 1
+    tails = stage(stripes.select(F.col("object_id").alias("o"), (F.col("stripe_no") + 1).alias("s"), F.expr(f"substring(payload, -{reach})").alias("before")), "tails")
+    both = stripes.join(narrow_side(tails, HALO_ROWS), (F.col("object_id") == F.col("o")) & (F.col("stripe_no") == F.col("s")), "left")
+    return both.select(*names, "before").mapInArrow(run, CHUNK_META)
 
 
 def number_chunks(meta: DataFrame) -> DataFrame:

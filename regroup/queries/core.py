@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -18,8 +20,9 @@ from regroup.operators.relational import chunks_in_range
 from regroup.operators.segment import chunk_fixed, chunk_records, number_chunks, segment_stripes
 from regroup.plans import codec as plans
 from regroup.plans import costmodel
-from regroup.plans.staging import stage
+from regroup.plans.staging import shared_folder, stage
 from regroup.queries.registry import query
+from regroup.sources.files import export_objects, move_by_seek
 from regroup.sources.tables import corpus, load_table, object_from_rows
 
 STRIPE = 1 << 18
@@ -290,12 +293,16 @@ def _mover_query(mover: str):
     def run(spark, sf_dir):
         docs, _, layout = doc_plan(spark, sf_dir)
         stripes = docs.select("object_id", F.col("chunk_no").cast("int").alias("stripe_no"), F.lit(0).cast("bigint").alias("base_offset"), F.col("text").cast("binary").alias("payload"))
-        return move(stripes, layout, mover, 1 << 20).select("out_no", "out_off", F.md5("payload").alias("fp"))
+        if mover == "seek":
+            moved = move_by_seek(export_objects(stripes, f"{shared_folder(spark)}/objects-{uuid.uuid4().hex}"), layout)
+        else:
+            moved = move(stripes, layout, mover, 1 << 20)
+        return moved.select("out_no", "out_off", F.md5("payload").alias("fp"))
 
     return run
 
 
-for _m in ("memory", "per_chunk", "multipass", "shuffle"):
+for _m in ("memory", "per_chunk", "multipass", "shuffle", "seek"):
     _mover_query(_m)
 
 
@@ -403,13 +410,10 @@ def read_range_digest(spark, sf_dir):
 @query(_CONV)
 def pack_roundtrip(spark, sf_dir):
     """Through pack files."""
-    import uuid
-
     from regroup.operators.packing import read_pack, write_pack
-    from regroup.plans.staging import shared_folder
 
     path = f"{shared_folder(spark)}/pack-{uuid.uuid4().hex}"
-    write_pack(plans.regroup_compress(corpus(spark, sf_dir, "c_conv", STRIPE), CFG), path)
+    write_pack(plans.regroup_compress(corpus(spark, sf_dir, "c_conv", STRIPE), CFG), path, CFG)
     return object_digests(plans.regroup_decompress(read_pack(spark, path), CFG))
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -17,8 +18,9 @@ from regroup.operators.packing import compress_plain, decompress_plain
 from regroup.operators.recipe import recipe_packs
 from regroup.plans import codec as plans
 from regroup.plans import costmodel
-from regroup.plans.staging import stage
+from regroup.plans.staging import shared_folder, stage
 from regroup.queries.registry import query
+from regroup.sources.files import export_objects, move_by_seek
 from regroup.sources.tables import CORPORA, corpus
 
 #: Frames of the codec itself, and of streams whose codecs look far back.
@@ -188,12 +190,13 @@ def throughput_end_to_end(spark, sf_dir):
 @query()
 def movers_under_memory(spark, sf_dir):
     """Ways of moving each corpus under a memory of half of it, and one under a memory that nearly holds it: modelled seconds (disk: 108 MB/s,
-    134 reads/s; flash: 264 MB/s, 22000 reads/s) and measured ones. Where the object nearly fits, positioned reads go through a cache: one pass fills it,
+    134 reads/s; flash: 264 MB/s, 22000 reads/s) and measured ones, positioned reads by seeking in stored files. Where the object nearly fits, positioned reads go through a cache: one pass fills it,
     and only chunks of the share that does not fit are read again."""
     rows = []
     for name in CORPORA:
         stripes = corpora(spark, sf_dir, (name,))
         p = plans.plan(plans.analyse(stripes, CFG), CFG)
+        stored = export_objects(stripes, f"{shared_folder(spark)}/objects-{uuid.uuid4().hex}")
         size, count = p.layout.agg(F.coalesce(F.sum("byte_len"), F.lit(0)), F.count("*")).first()
         chunk = max(1, size) / max(1, count)
         for share in (0.5, NEAR_SHARE) if name == NEARLY_FITS else (0.5,):
@@ -205,7 +208,10 @@ def movers_under_memory(spark, sf_dir):
                 if mover == "per_chunk":
                     passes, reads = (0, size / chunk) if share < NEAR_SHARE else (1, (size - memory) / chunk)
                 model = costmodel.cost_multipass(size, passes, bw) + costmodel.cost_per_chunk(reads * chunk, chunk, iops)
-                took, _, _ = timed(lambda m=mover, s=stripes, q=p, b=band: move(s, q.layout, m, b).agg(F.sum(F.octet_length("payload"))).first())
+                if mover == "per_chunk":
+                    took, _, _ = timed(lambda f=stored, q=p: move_by_seek(f, q.layout).agg(F.sum(F.octet_length("payload"))).first())
+                else:
+                    took, _, _ = timed(lambda m=mover, s=stripes, q=p, b=band: move(s, q.layout, m, b).agg(F.sum(F.octet_length("payload"))).first())
                 rows.append((name, memory, mover, media, passes, size * passes, int(reads), float(model), took))
     return spark.createDataFrame(rows, "dataset string, memory_bytes long, mover string, medium string, passes int, sequential_bytes long, random_reads long, modelled_s double, measured_s double")
 

@@ -2,25 +2,29 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from regroup.config import DEFAULT_SCALED, LARGE_SCALED, SMALL_SCALED, ChunkSpec
+from regroup.config import DEFAULT_SCALED, LARGE_SCALED, SMALL_SCALED, ChunkSpec, Config
 from regroup.operators import archive as ar
 from regroup.operators import cluster
 from regroup.operators.dedup import dedup_estimate
 from regroup.operators.metrics import memory_footprint, sample_gain
+from regroup.operators.movers import object_digests, same_bytes
 from regroup.operators.recipe import layout_recipe, recipe_overhead
 from regroup.operators.relational import param_grid
 from regroup.operators.segment import chunk_auto, segment_stripes
 from regroup.plans import codec as plans
 from regroup.plans import costmodel
-from regroup.plans.staging import stage
+from regroup.plans.staging import shared_folder, stage
 from regroup.queries.archive import _FILES, store
 from regroup.queries.core import CFG, STRIPE, _line_chunks, _sql_features, text_chunks
 from regroup.queries.experiments import _RAW
 from regroup.queries.registry import QUERIES, query
-from regroup.sources.tables import corpus
+from regroup.sources.files import export_objects, list_files, read_stripes
+from regroup.sources.tables import corpus, load_table, object_from_fixed_width
 
 
 @query("""SELECT CAST(gb AS DOUBLE) AS gb, p, CAST(f AS DOUBLE) AS f, tasks, round(p * gb * 1073741824.0 / 104857600.0 * (1 - f), 6) AS broken_s, CAST(ceil(gb * 1073741824.0 / 5164698624.0) AS BIGINT) AS passes, round((gb * 1024.0 / 100.0 + 2 * gb * 1024.0 / 400.0) / tasks, 6) AS shuffle_s
@@ -44,8 +48,6 @@ def memory_footprint_grid(spark, sf_dir):
     FROM (SELECT sum(strlen(text)) AS r FROM documents), (VALUES (1.0::DOUBLE), (10.0), (100.0)) v(link)""")
 def wire_saving_by_link(spark, sf_dir):
     """Sending the documents over links of three speeds: as they are, compressed to a half, regrouped to a quarter at 50 MB a second."""
-    from regroup.sources.tables import load_table
-
     raw = int(load_table(spark, sf_dir, "documents").agg(F.sum(F.octet_length("text"))).first()[0] or 0)
     rows = []
     for link in (1.0, 10.0, 100.0):
@@ -165,3 +167,78 @@ def readback_facts(spark, sf_dir):
 
 
 
+
+
+@query("SELECT 'nation' AS object_id, CAST(count(*) * 36 AS BIGINT) AS n_bytes, sha256(string_agg(rpad(CAST(n_nationkey AS VARCHAR), 6, ' ') || rpad(n_name, 20, ' ') || rpad(CAST(n_regionkey AS VARCHAR), 10, ' '), '' ORDER BY n_nationkey)) AS sha256 FROM nation")
+def serialize_fixed_width_digest(spark, sf_dir):
+    rows = object_from_fixed_width(load_table(spark, sf_dir, "nation"), "nation", {"n_nationkey": 6, "n_name": 20, "n_regionkey": 10}, ["n_nationkey"])
+    return object_digests(rows)
+
+
+@query("SELECT 'c_embed' AS object_id, CAST(sum(len(embedding)) * 4 AS BIGINT) AS raw_bytes, TRUE AS lossless FROM embeddings")
+def serialize_floats_facts(spark, sf_dir):
+    """Embeddings as little-endian floats: their bytes, which come back from the codec though they hardly shrink."""
+    stripes = stage(corpus(spark, sf_dir, "c_embed"), "floats")
+    return same_bytes(stripes, plans.regroup_decompress(stage(plans.regroup_compress(stripes, CFG), "packs"), CFG))
+
+
+@query(f"WITH {_sql_features()}, d AS (SELECT source, min(doc_id) AS pos, text FROM documents GROUP BY source, text) SELECT d.source AS scope, d.pos, min(d.pos) OVER (PARTITION BY d.source, s.sf[1]) AS leader FROM d JOIN t ON d.text = t.text JOIN s ON s.pos = t.pos")
+def cluster_scoped(spark, sf_dir):
+    """Clusters by one slot that stay inside a source: the scope of matching."""
+    docs = load_table(spark, sf_dir, "documents").groupBy("source", "text").agg(F.min("doc_id").alias("pos"))
+    firsts = docs.groupBy("text").agg(F.min("pos").alias("first"))
+    sf = text_chunks(spark, sf_dir).select(F.col("pos").alias("first"), "sf")
+    rows = docs.join(firsts, "text").join(sf, "first").select(F.col("source").alias("scope"), "pos", "sf")
+    return cluster.cluster_sorted(rows, 1).select("scope", "pos", "leader")
+
+
+def _byte_features(name: str, cfg: Config):
+    @query("SELECT count(DISTINCT text) AS texts, TRUE AS same FROM documents WHERE text IS NOT NULL", name=name)
+    def run(spark, sf_dir):
+        rows = load_table(spark, sf_dir, "documents").where("text IS NOT NULL").select("doc_id", F.col("text").cast("binary").alias("payload"))
+        per = ar.byte_sf(rows, "payload", cfg).groupBy("payload").agg(F.count_distinct("sf").alias("kinds"))
+        return per.agg(F.count("*").alias("texts"), (F.max("kinds") == 1).alias("same"))
+
+    run.__doc__ = "Equal chunks have equal super-features by the byte kernels, very short and empty ones too."
+
+
+_byte_features("byte_features_facts", CFG)
+_byte_features("sampled_features_facts", CFG.but(sample_bits=4))
+
+
+@query(f"SELECT dataset, seam, raw_bytes, TRUE AS lossless FROM ({_RAW}), (VALUES ('cut'), ('halo')) v(seam) WHERE dataset IN ('c_docs', 'c_pages')")
+def seam_facts(spark, sf_dir):
+    """Both ways of cutting at the edges of stripes give every byte back."""
+    stripes, out = None, None
+    for name in ("c_docs", "c_pages"):
+        one = corpus(spark, sf_dir, name, STRIPE)
+        stripes = one if stripes is None else stripes.union(one)
+    stripes = stage(stripes, "stripes")
+    for seam in ("cut", "halo"):
+        cfg = CFG.but(seam=seam)
+        back = plans.regroup_decompress(stage(plans.regroup_compress(stripes, cfg), "packs"), cfg)
+        one = same_bytes(stripes, back).select(F.col("object_id").alias("dataset"), F.lit(seam).alias("seam"), "raw_bytes", "lossless")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query(f"WITH {_FILES} SELECT workers, CAST((SELECT sum(strlen(text)) FROM (SELECT DISTINCT text FROM a_docs)) AS BIGINT) AS dedup FROM (VALUES (1), (2), (4), (8)) v(workers)")
+def migration_workers_facts(spark, sf_dir):
+    """A plain copy moves the same bytes whatever the number of its tasks."""
+    s, out = store(spark, sf_dir), None
+    for n in (1, 2, 4, 8):
+        one = ar.copy_tier(s, workers=n).agg(F.sum("raw_len").alias("dedup")).select(F.lit(n).alias("workers"), "dedup")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query("SELECT CAST(sum(strlen(coalesce(role, '')) + strlen(coalesce(text, '')) + 3) AS BIGINT) AS bytes, TRUE AS same FROM conversations")
+def files_by_stripes_facts(spark, sf_dir):
+    """Stripes written as files, and the files read again in ranges of 10,000 bytes: all bytes, and the same in each file."""
+    stripes = stage(corpus(spark, sf_dir, "c_conv", STRIPE), "stripes")
+    folder = f"{shared_folder(spark)}/objects-{uuid.uuid4().hex}"
+    export_objects(stripes, folder)
+    back = object_digests(read_stripes(list_files(spark, folder), 10_000))
+    name = F.regexp_extract("object_id", "([0-9]+)$", 1).cast("int")
+    both = stripes.select("stripe_no", F.sha2("payload", 256).alias("a")).join(back.select(name.alias("stripe_no"), "n_bytes", F.col("sha256").alias("b")), "stripe_no", "full_outer")
+    return both.agg(F.sum("n_bytes").alias("bytes"), F.min(F.col("a").eqNullSafe(F.col("b"))).alias("same"))

@@ -43,6 +43,12 @@ def object_from_json(df: DataFrame, object_id: str, order_by: list[str], **more)
     return object_from_rows(df, object_id, order_by, F.concat(F.to_json(F.struct(*df.columns)), F.lit("\n")), **more)
 
 
+def object_from_fixed_width(df: DataFrame, object_id: str, widths: dict[str, int], order_by: list[str], **more) -> DataFrame:
+    """Rows of one length: each column's text, padded with spaces or cut to its width; null is blank."""
+    cells = [F.rpad(F.coalesce(F.col(c).cast("string"), F.lit("")), n, " ") for c, n in widths.items()]
+    return object_from_rows(df, object_id, order_by, F.concat(*cells), **more)
+
+
 def object_from_floats(df: DataFrame, object_id: str, order_by: list[str], col: str) -> DataFrame:
     """Arrays of floats as little-endian bytes, one stripe per row."""
 

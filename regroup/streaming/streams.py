@@ -59,6 +59,8 @@ def stateful_cluster(df: DataFrame, shards: int = 64, ttl: timedelta | None = No
     watermark loses its state; so state is bounded by what arrives within ttl.
     """
 
+    kept = None if ttl is None else int(ttl.total_seconds() * 1000)
+
     def step(key, frames, state):
         if state.hasTimedOut:
             state.remove()
@@ -70,17 +72,15 @@ def stateful_cluster(df: DataFrame, shards: int = 64, ttl: timedelta | None = No
             times = pdf.ms.tolist() if "ms" in pdf else [0] * len(pdf)
             for p, sf, at in zip(pdf.pos, pdf.sf, times, strict=True):
                 own = [f"{k}:{v}" for k, v in enumerate(sf)]
-                hit = next((tables[n][0] for n in own if n in tables), None)
-                known = hit is not None
-                hit = hit if known else int(p)
-                tables.update({n: (tables[n][0], max(at, tables[n][1])) for n in own if n in tables} if known else {n: (hit, at) for n in own})
+                alive = [n for n in own if n in tables and (kept is None or tables[n][1] >= at - kept)]
+                hit = tables[alive[0]][0] if alive else int(p)
+                tables.update({n: (tables[n][0], max(at, tables[n][1])) for n in alive} if alive else {n: (hit, at) for n in own})
                 now = max(now, at)
                 pos.append(int(p))
                 lead.append(int(hit))
-        if ttl is not None:
-            oldest = now - int(ttl.total_seconds() * 1000)
-            tables = {n: x for n, x in tables.items() if x[1] >= oldest}
-            state.setTimeoutTimestamp(max(now, state.getCurrentWatermarkMs() + 1) + int(ttl.total_seconds() * 1000))
+        if kept is not None:
+            tables = {n: x for n, x in tables.items() if x[1] >= now - kept}
+            state.setTimeoutTimestamp(max(now, state.getCurrentWatermarkMs() + 1) + kept)
         state.update((list(tables), [x[0] for x in tables.values()], [x[1] for x in tables.values()]))
         yield pd.DataFrame({"pos": pos, "leader": lead})
 

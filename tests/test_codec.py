@@ -10,11 +10,13 @@ from pyspark.sql import functions as F
 from regroup.config import ChunkSpec, Config
 from regroup.operators import cluster
 from regroup.operators.components import connected_components
-from regroup.operators.movers import move, object_digests, read_per_chunk, same_bytes
+from regroup.operators.movers import move, object_digests, same_bytes
+from regroup.operators.packing import pack_header, read_pack, write_pack
 from regroup.operators.recipe import validate_recipes
-from regroup.operators.segment import chunk_auto
+from regroup.operators.segment import chunk_auto, segment_stripes
 from regroup.plans import codec as plans
 from regroup.plans.staging import stage
+from regroup.sources.files import export_objects, list_files, move_by_seek, read_stripes
 
 CFG = Config(chunks=ChunkSpec(avg=512), frame_bytes=1 << 20)
 
@@ -126,10 +128,27 @@ def test_cut_by_a_sample(spark):
     assert chunk_auto(as_stripes([b"".join(r.sample(blocks, 40)) for _ in range(4)]), CFG, 1.0) == "fixed"
 
 
-def test_positioned_reads_of_a_stored_object(stripes, ready, tmp_path):
-    """The object as a file: every chunk by seek and read, in layout order."""
-    parts = sorted((r.stripe_no, bytes(r.payload)) for r in stripes.where("object_id = 'big'").collect())
-    (tmp_path / "big").write_bytes(b"".join(p for _, p in parts))
-    layout = ready.layout.where("object_id = 'big'")
-    own = {r.out_no: bytes(r.payload) for r in read_per_chunk(str(tmp_path / "big"), layout).collect()}
-    assert own == {r.out_no: bytes(r.payload) for r in move(stripes, layout).collect()}
+def test_positioned_reads_of_stored_objects(spark, stripes, ready, tmp_path):
+    """Every chunk by seek and read, in layout order; and the files again by ranges that do not fit their stripes."""
+    files = export_objects(stripes, str(tmp_path / "objects"))
+    key = lambda df: sorted((r.object_id, r.out_no, bytes(r.payload)) for r in df.collect())
+    assert key(move_by_seek(files, ready.layout)) == key(move(stripes, ready.layout))
+    back = read_stripes(list_files(spark, str(tmp_path / "objects")), 777)
+    assert sorted(r.sha256 for r in object_digests(back).collect()) == sorted(r.h for r in stripes.select(F.sha2("payload", 256).alias("h")).collect())
+
+
+def test_packs_tell_what_they_are(spark, stripes, ready, tmp_path):
+    write_pack(plans.regroup_compress(stripes, CFG, ready), f"{tmp_path}/pack", CFG)
+    assert pack_header(spark, f"{tmp_path}/pack")["codec"] == "gzip"
+    assert digests(plans.regroup_decompress(read_pack(spark, f"{tmp_path}/pack"), CFG)) == digests(stripes)
+    plans.regroup_compress(stripes, CFG, ready).write.parquet(f"{tmp_path}/bare")
+    with pytest.raises(ValueError):
+        read_pack(spark, f"{tmp_path}/bare")
+
+
+def test_halo_finds_the_cuts_of_the_whole_object(spark):
+    """Cuts inside a stripe do not depend on where the stripe begins."""
+    raw = random.Random(3).randbytes(60_000)
+    cut = lambda size, seam: {r.byte_off for r in segment_stripes(spark.createDataFrame([("o", i, i * size, bytearray(raw[i * size : (i + 1) * size])) for i in range(-(-60_000 // size))], "object_id string, stripe_no int, base_offset bigint, payload binary"), Config(chunks=ChunkSpec(avg=64, least=1, most=9000), seam=seam)).collect()}
+    whole = cut(60_000, "cut")
+    assert cut(7_000, "halo") >= whole and not cut(7_000, "cut") >= whole

@@ -93,3 +93,19 @@ def test_stream_clusters_tell_their_recall(spark, tmp_path):
     pq.write_table(pa.table(columns), f"{tmp_path}/events.parquet")
     got = query_streams.stream_stateful_cluster(spark, str(tmp_path)).collect()
     assert sum(r.members for r in got) == 60 and {r.recall < 1 for r in got} == {True} and got[0].recall > 0
+
+
+def test_state_of_stream_clusters_expires(spark, tmp_path):
+    """A chunk ten days later joins a leader only if state is kept so long."""
+    begin = datetime.datetime(2024, 1, 1)
+    for day in (0, 10):
+        columns = {"pos": [day * 10 + i for i in range(4)], "sf": [[i % 2, 7 + i] for i in range(4)], "ts": [begin + datetime.timedelta(days=day, minutes=i) for i in range(4)]}
+        pq.write_table(pa.table(columns), f"{tmp_path}/{day:02d}.parquet")
+    schema = "pos long, sf array<bigint>, ts timestamp"
+    found = {}
+    for days in (2, 40):
+        stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path))
+        out = streams.run_once(streams.stateful_cluster(stream, ttl=datetime.timedelta(days=days)))
+        found[days] = {r.pos: r.leader for r in out.collect()}
+    assert found[40] == {0: 0, 1: 1, 2: 0, 3: 1, 100: 0, 101: 1, 102: 0, 103: 1}
+    assert found[2] == {0: 0, 1: 1, 2: 0, 3: 1, 100: 100, 101: 101, 102: 100, 103: 101}
