@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from regroup.llm import decontaminate, html_extract, language_id, mixing, near_dedup, pii, quality
+from regroup.llm import decontaminate, html_extract, language_id, mixing, near_dedup, pii, quality, token_counts
 from regroup.llm.common import free_name
 from regroup.llm.gbt import train
 from regroup.llm.textkit import BYTE_CODES, utf8
@@ -192,6 +192,38 @@ def test_mix_keeps_columns_that_clash(spark):
     assert free_name("A", ["a", "mix_a"]) == "mix_mix_A"
 
 
+def test_token_counts_with_a_public_vocabulary(spark):
+    """A vocabulary file as it is: probabilities by rank, and counts of long texts, of scripts it lacks and of repeated rows by plain dynamic programming."""
+    pieces = token_counts.read_pieces(token_counts.default_vocabulary())
+    assert len(pieces) > 30_000 and abs(sum(math.exp(x) for x in pieces.values()) - 1) < 1e-9 and max(map(len, pieces)) < 40
+    r = random.Random(3)
+    words = ["the", "House", "größer", "naïve", "12345", "foo_bar()", "数学", "\u0b95", "supercalifragilistic", "a" * 60]
+    texts = [" ".join(r.choice(words) for _ in range(1500)), " leading", "x\t\ty\n", "  ", "", None, "the", "the"]
+    got = {x.doc_id: x.n_tokens for x in token_counts.token_counts(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), pieces).collect()}
+    floor = min(pieces.values()) - 10
+
+    def best(w):
+        score = [(0.0, 0)]
+        for e in range(1, len(w) + 1):
+            n = len(w[e - 1].encode())
+            c = (score[e - 1][0] + floor * n, score[e - 1][1] + n)
+            for b in range(e):
+                p = pieces.get(w[b:e])
+                if p is not None and score[b][0] + p > c[0]:
+                    c = (score[b][0] + p, score[b][1] + 1)
+            score.append(c)
+        return score[-1][1]
+
+    seen: dict[str, int] = {}
+    for i, t in enumerate(texts):
+        t = t or ""
+        t = " " + t if t and t[0] not in " \t\n" else t
+        cut = [w.replace(" ", token_counts.GAP) for w in re.findall(r" ?[^ \t-\r]+|[ \t-\r]", t)]
+        for w in set(cut) - set(seen):
+            seen[w] = best(w)
+        assert got[i] == sum(seen[w] for w in cut), i
+
+
 def test_pii_adds_and_refuses(spark):
     """A secret and an obfuscated address are added, a number that fails its check and a path are not; base spans stay."""
     r = random.Random(31)
