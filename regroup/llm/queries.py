@@ -87,8 +87,12 @@ ORACLE_SQL = {
         r AS (SELECT doc_id AS id, doc_id AS root FROM documents UNION SELECT g.y, r.root FROM r JOIN g ON g.x = r.id),
         c AS (SELECT id, min(root) AS component_id FROM r GROUP BY id)
         SELECT s.doc_id, CAST(len(items) AS BIGINT) AS n_shingles, component_id, component_id = s.doc_id AS kept FROM s JOIN c ON c.id = s.doc_id""",
-    "op9_suffix_array_dedup": """
-        WITH d AS (SELECT doc_id, encode(coalesce(text, '')) AS b FROM documents),
+    "op9_suffix_array_dedup": r"""
+        WITH pw AS (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws FROM documents),
+        pg AS (SELECT doc_id, s, md5(array_to_string(ws[s + 1:s + 50], ' ')) AS h FROM (SELECT doc_id, ws, unnest(range(0, len(ws) - 49)) AS s FROM pw WHERE len(ws) >= 50)),
+        pr AS (SELECT doc_id, s FROM (SELECT doc_id, s, min(doc_id) OVER (PARTITION BY h) AS lo, max(doc_id) OVER (PARTITION BY h) AS hi FROM pg) WHERE lo < hi),
+        pc AS (SELECT doc_id, sum(least(50, coalesce(nxt - s, 50))) AS words FROM (SELECT doc_id, s, lead(s) OVER (PARTITION BY doc_id ORDER BY s) AS nxt FROM pr) GROUP BY doc_id),
+        d AS (SELECT doc_id, encode(coalesce(text, '')) AS b FROM documents),
         n AS (SELECT doc_id, b, octet_length(b) AS n FROM d),
         w AS (SELECT doc_id, s, md5(b[s + 1:s + 400]) AS h FROM (SELECT doc_id, b, unnest(range(0, n - 399)) AS s FROM n WHERE n >= 400)),
         r AS (SELECT doc_id, s FROM (SELECT doc_id, s, count(*) OVER (PARTITION BY h) AS k FROM w) WHERE k > 1),
@@ -101,8 +105,8 @@ ORACLE_SQL = {
                 string_agg(CASE WHEN lo > since THEN hex(b[since + 1:lo]) ELSE '' END, '' ORDER BY lo) || CASE WHEN max(hi) < any_value(n) THEN hex(any_value(b)[max(hi) + 1:any_value(n)]) ELSE '' END AS kept
             FROM p JOIN n ON n.doc_id = p.doc_id GROUP BY p.doc_id)
         SELECT n.doc_id, CAST(n AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans,
-            CASE WHEN k.doc_id IS NULL THEN sha256(b) ELSE sha256(unhex(kept)) END AS kept_sha256
-        FROM n LEFT JOIN k ON k.doc_id = n.doc_id""",
+            CASE WHEN k.doc_id IS NULL THEN sha256(b) ELSE sha256(unhex(kept)) END AS kept_sha256, CAST(coalesce(pc.words, 0) AS BIGINT) AS n_passage_words
+        FROM n LEFT JOIN k ON k.doc_id = n.doc_id LEFT JOIN pc ON pc.doc_id = n.doc_id""",
     "op8_exact_dedup": """
         WITH d AS (SELECT doc_id, sha256(regexp_replace(coalesce(text, ''), '[\\x20\\x09-\\x0D]+', ' ', 'g')) AS text_sha256 FROM documents)
         SELECT doc_id, min(doc_id) OVER w AS keep_id, count(*) OVER w AS group_size, doc_id = min(doc_id) OVER w AS kept, text_sha256
