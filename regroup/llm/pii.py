@@ -8,8 +8,8 @@ that may be secrets (keys, tokens, passwords), a kind without a base pattern. La
  - context: a cue word of the kind shortly before the span.
 Expectation-maximisation, a kind at a time, estimates how reliable each labeler is from the votes alone; only the reliability of a card's check digit is
 given, since it is known by arithmetic. Its posteriors then train the final classifier, a logistic regression over votes and features of the
-span (wider, long, mostly digits, of many different characters), that decides on all but base spans. Candidates are counted by their votes and features before
-anything is gathered: at most 2^9 rows a kind, whatever the corpus holds.
+span (long, mostly digits, of many different characters), that decides on all but base spans. Candidates are counted by their votes and features before
+anything is gathered: at most 2^8 rows a kind, base or wider, whatever the corpus holds.
 
 Texts are scanned once: candidates with their votes are written to a stage table, from which the classifier learns and which it then decides on.
 Matching in Java's regular expressions is kept linear: possessive runs, a run start or the end of the last match in front, and
@@ -57,14 +57,14 @@ CHECK = {"card": (0.99, 0.1)}
 DOMAINS = ("com", "org", "net", "edu", "gov", "io", "de", "fr", "es", "uk", "eu", "info", "us", "ch", "at")
 LABELERS = 5
 EXTRAS = 3
-FEATURES = LABELERS + 2 + EXTRAS
+FEATURES = LABELERS + 1 + EXTRAS
 #: Matches whose places are added up in one go.
 CHUNK = 256
 CONTEXT = 40
 ROUNDS = 25
 STEPS = 60
 #: A wider candidate is added from this probability on.
-CUT = 0.9
+CUT = 0.8
 _SPAN = "array<struct<start:int,end:int,value:string>>"
 
 
@@ -258,7 +258,7 @@ def fit(spans: DataFrame) -> DataFrame:
 
     begin = F.struct(F.lit(0.5).alias("prior"), _numbers(LABELERS, 0.8).alias("hit"), _numbers(LABELERS, 0.2).alias("false_hit"))
     known = per_kind.withColumn("em", F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), begin, em))
-    taught = known.select("kind", "em", F.transform("seen", lambda p: F.struct(features(p["votes"], p["base"], p["extras"]).alias("x"), p["n"].alias("n"), posterior(p, F.col("em")).alias("q"))).alias("rows"))
+    taught = known.select("kind", "em", F.transform("seen", lambda p: F.struct(features(p["votes"], p["extras"]).alias("x"), p["n"].alias("n"), posterior(p, F.col("em")).alias("q"))).alias("rows"))
     everything = total(F.col("rows"), lambda p: p["n"])
 
     def descend(w, _):
@@ -269,8 +269,8 @@ def fit(spans: DataFrame) -> DataFrame:
     return taught.select("kind", "em.prior", "em.hit", "em.false_hit", weights.alias("weights"))
 
 
-def features(votes: Column, base: Column, extras: Column) -> Column:
-    return F.concat(F.array(F.lit(1.0)), votes, F.array((~base).cast("int").cast("double")), extras)
+def features(votes: Column, extras: Column) -> Column:
+    return F.concat(F.array(F.lit(1.0)), votes, extras)
 
 
 def decided(seen: DataFrame, cut: float = CUT) -> DataFrame:
@@ -280,7 +280,7 @@ def decided(seen: DataFrame, cut: float = CUT) -> DataFrame:
     weights = F.array(*[F.array(*[F.lit(float(x)) for x in learnt.get(i, unknown)]) for i in range(len(ALL_KINDS))])
 
     def good(s):
-        return ~s.base & (_sigmoid(_dot(F.get(weights, s.kind), features(s.votes, s.base, s.extras))) >= cut)
+        return ~s.base & (_sigmoid(_dot(F.get(weights, s.kind), features(s.votes, s.extras))) >= cut)
 
     def short(s):
         return F.struct(s.start.alias("start"), s.kind.alias("kind"), s.end.alias("end"))
