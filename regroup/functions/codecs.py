@@ -75,7 +75,7 @@ class Codec:
         return blob
 
 
-def _block_values(raw: np.ndarray, block: int) -> np.ndarray:
+def block_values(raw: np.ndarray, block: int) -> np.ndarray:
     """A polynomial hash of the block that begins at each place."""
     h, width, mul = raw.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(1), 1, 0xD6E8FEB86659FD93
     while width < block:
@@ -95,7 +95,7 @@ def long_range_encode(data: bytes, window: int = RANGE_WINDOWS[0], block: int =
     literals: list[bytes] = []
     at = 0
     if n >= 2 * block:
-        value = _block_values(raw, block)
+        value = block_values(raw, block)
         aligned = np.arange(0, len(value), block)
         known, rank = np.unique(value[aligned], return_inverse=True)
         keys = np.sort(rank.astype(np.int64) * (n + 1) + aligned)  # by value, then by place

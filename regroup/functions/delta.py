@@ -7,36 +7,42 @@ import zlib
 import numpy as np
 
 from regroup.functions import varint
+from regroup.functions.codecs import block_values
+
+
+def _common(a: np.ndarray, b: np.ndarray) -> int:
+    """Length of the common beginning."""
+    n = min(len(a), len(b))
+    differ = np.flatnonzero(a[:n] != b[:n])
+    return int(differ[0]) if len(differ) else n
 
 
 def delta_encode(base: bytes, target: bytes, block: int = 16) -> bytes:
-    """Copies found through an index of the base's aligned blocks and extended both ways; the rest inserted."""
-    index: dict[bytes, int] = {}
-    for at in range(0, len(base) - block + 1, block):
-        index.setdefault(base[at : at + block], at)
+    """Copies found through an index of the base's aligned blocks and extended both ways; the rest inserted.
+
+    All places of the target are looked up in the index at once; only hits that no copy covers yet are walked.
+    """
+    old, new = np.frombuffer(base, np.uint8), np.frombuffer(target, np.uint8)
     ops: list[int] = []
-    inserted = bytearray()
-    at = done = 0
-    stop = len(target) - block
-    while at <= stop and index:
-        src = index.get(target[at : at + block])
-        if src is None:
-            at += 1
-            continue
-        back = 0
-        while at - back > done and src - back > 0 and target[at - back - 1] == base[src - back - 1]:
-            back += 1
-        size = block
-        most = min(len(target) - at, len(base) - src)
-        while size < most and target[at + size] == base[src + size]:
-            size += 1
-        begin = at - back
-        ops += [begin - done, src - back, size + back]
-        inserted += target[done:begin]
-        at = done = begin + size + back
-    inserted += target[done:]
+    inserted = []
+    done = 0
+    if len(old) >= block and len(new) >= block:
+        known, first = np.unique(block_values(old, block)[::block], return_index=True)
+        value = block_values(new, block)
+        slot = np.minimum(np.searchsorted(known, value), len(known) - 1)
+        places = np.flatnonzero(known[slot] == value)
+        for at, src in zip(places.tolist(), (first[slot[places]] * block).tolist(), strict=True):
+            if at < done or base[src : src + block] != target[at : at + block]:
+                continue
+            size = block + _common(new[at + block :], old[src + block :])
+            back = _common(new[done:at][::-1], old[:src][::-1])
+            begin = at - back
+            ops += [begin - done, src - back, size + back]
+            inserted.append(target[done:begin])
+            done = at + size
+    inserted.append(target[done:])
     head = varint.encode(np.array([len(ops), *ops], np.uint64))
-    return len(head).to_bytes(4, "little") + head + bytes(inserted)
+    return len(head).to_bytes(4, "little") + head + b"".join(inserted)
 
 
 def delta_decode(base: bytes, script: bytes) -> bytes:
