@@ -39,7 +39,7 @@ def test_archive_datasets_are_whole(spark, tables):
 
 def test_sweeps_cover_their_corpora(spark, tables, monkeypatch):
     asked = []
-    monkeypatch.setattr(experiments, "_stages", lambda spark, sf_dir, names, configs: asked.append(set(names)))
+    monkeypatch.setattr(experiments, "_stages", lambda spark, sf_dir, names, configs, together=False: asked.append(set(names)))
     for q in (experiments.cf_chunk_size, experiments.cf_chunk_kind, experiments.cf_slots):
         q(spark, tables)
     assert asked == [{"c_docs", "c_pages", "c_docs_gen2"}] * 2 + [set(CORPORA)]
