@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from regroup.config import OPEN_REGIONS, REGION_BYTES
@@ -24,10 +24,10 @@ def timed(action: Callable[[], object], repeat: int = 1) -> tuple[float, float,
 
 
 def fragmentation(layout: DataFrame) -> DataFrame:
-    """Mean run of consecutive source chunks in the output, by object."""
-    w = Window.partitionBy("object_id").orderBy("out_no")
-    runs = layout.withColumn("breaks", (F.coalesce(F.col("chunk_no") != F.lag("chunk_no").over(w) + 1, F.lit(True))).cast("int"))
-    return runs.groupBy("object_id").agg(F.count("*").alias("chunks"), F.sum("breaks").alias("runs")).withColumn("mean_run", F.col("chunks") / F.col("runs"))
+    """Mean run of consecutive source chunks in the output, by object. A run goes on where both numbers of a chunk are one above another's."""
+    before = layout.select("object_id", (F.col("out_no") + 1).alias("out_no"), (F.col("chunk_no") + 1).alias("chunk_no"), F.lit(1).alias("goes_on"))
+    runs = layout.join(before, ["object_id", "out_no", "chunk_no"], "left")
+    return runs.groupBy("object_id").agg(F.count("*").alias("chunks"), (F.count("*") - F.count("goes_on")).alias("runs")).withColumn("mean_run", F.col("chunks") / F.col("runs"))
 
 
 def chunk_sizes(chunks: DataFrame) -> DataFrame:

@@ -6,7 +6,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from regroup.functions import varint
@@ -33,11 +33,13 @@ def restore_recipe(layout: DataFrame, refs: DataFrame) -> DataFrame:
 
 
 def validate_recipes(layout: DataFrame, restore: DataFrame) -> DataFrame:
-    """One row an object: violations of density, tiling and inverse (all 0 if the recipes are right)."""
-    w = Window.partitionBy("object_id").orderBy("out_no")
-    tiles = layout.withColumn("next", F.lead("out_off").over(w)).withColumn("at", F.row_number().over(w) - 1)
+    """One row an object: violations of density, tiling and inverse (all 0 if the recipes are right). Neighbours meet by their numbers, so no task orders
+    an object."""
+    after = layout.select("object_id", (F.col("out_no") - 1).alias("out_no"), F.col("out_off").alias("next"))
+    tiles = layout.join(after, ["object_id", "out_no"], "left")
+    places = F.count_distinct("out_no")
     by_layout = tiles.groupBy("object_id").agg(
-        F.sum((F.col("at") != F.col("out_no")).cast("int")).alias("not_dense"), F.sum(F.coalesce((F.col("next") != F.col("out_off") + F.col("byte_len")).cast("int"), F.lit(0))).alias("gaps")
+        (F.max("out_no") + 1 - places + F.count("*") - places).alias("not_dense"), F.sum(F.coalesce((F.col("next") != F.col("out_off") + F.col("byte_len")).cast("int"), F.lit(0))).alias("gaps")
     )
     inverse = restore.join(layout.select("object_id", "out_no", F.col("out_off").alias("o2"), F.col("byte_len").alias("l2")), ["object_id", "out_no"], "left")
     lost = inverse.groupBy("object_id").agg(F.sum((~(F.col("out_off").eqNullSafe(F.col("o2")) & F.col("byte_len").eqNullSafe(F.col("l2")))).cast("int")).alias("not_inverse"))

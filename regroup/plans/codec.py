@@ -118,11 +118,9 @@ def compress_dedup_only(stripes: DataFrame, cfg: Config) -> DataFrame:
 
 def read_range(packs: DataFrame, cfg: Config, object_id: str, begin: int, end: int) -> DataFrame:
     """(object_id, payload) of bytes begin..end of the object: decodes the frames that hold them only."""
-    from pyspark.sql import Window
-
-    rows = recipe_rows(packs.where(F.col("object_id") == object_id))
-    upto = F.sum("byte_len").over(Window.partitionBy("object_id").orderBy("chunk_no"))
-    hit = stage(rows.withColumn("to", upto).withColumn("at", F.col("to") - F.col("byte_len")).where((F.col("at") < end) & (F.col("to") > begin)), "range")
+    rows = running_totals(recipe_rows(packs.where(F.col("object_id") == object_id)), ["object_id", "chunk_no"], "byte_len")
+    placed = rows.withColumn("at", F.col("start")).withColumn("to", F.col("at") + F.col("byte_len"))
+    hit = stage(placed.where((F.col("at") < end) & (F.col("to") > begin)), "range")
     got = decode_frames(packs, hit, cfg.frame_bytes)
     part = F.substring("payload", F.greatest(F.lit(begin) - F.col("at"), F.lit(0)).cast("int") + 1, (F.least(F.col("to"), F.lit(end)) - F.greatest(F.col("at"), F.lit(begin))).cast("int"))
     return join_stripes(got.select("object_id", F.lit(0).alias("stripe_no"), "chunk_no", part.alias("payload"))).select("object_id", "payload")
