@@ -1,7 +1,8 @@
 """Exact dedup (8): counting quotient filters per partition, merged by sorted remainders.
 
 1. Every partition counts the 64-bit fingerprints of its normalised texts in a counting quotient filter: the leading
-   16 bits (the quotient) are kept only as two bitmaps, the other 48 (the remainder) sorted within their run, with a counter.
+   16 bits (the quotient) are kept only as the list of used quotients and a bitmap of where their runs end, the other 48 (the remainder) sorted within
+   their run, with a counter.
 2. Filters are cut by ranges of the quotient and the pieces of one range merge, without loss, by their sorted remainders.
 3. Fingerprints counted once are settled. Only the texts of the others are compared byte by byte: they are grouped by
    fingerprint and text itself, after a partial aggregation on the map side, so a group of copies of any size is one
