@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -54,6 +56,8 @@ def greedy_leaders(index: DataFrame, finish_rows: int = FINISH_ROWS) -> DataFram
     A chunk that is first in all its groups leads; all others of a group that a leader heads follow. Decided chunks leave, and the rest go on. When few
     index rows are left, one task applies the sequential rule to them: an undecided chunk shares nothing with a decided leader.
     """
+    if 0 < index.count() <= finish_rows:
+        return _finish(index)
     spans = index.groupBy("scope", "slot", "sf").agg(F.min("pos").alias("lo"), F.max("pos").alias("hi")).where("lo < hi").select("scope", "slot", "sf")
     shared = stage(index.join(spans, ["scope", "slot", "sf"], "left_semi"), "shared")
     alone = index.select("scope", "pos").distinct().join(shared.select("scope", "pos").distinct(), ["scope", "pos"], "left_anti")
@@ -77,18 +81,18 @@ def greedy_leaders(index: DataFrame, finish_rows: int = FINISH_ROWS) -> DataFram
 
 
 def _finish(active: DataFrame) -> DataFrame:
+    """The sequential rule over few index rows, in one task."""
+
     def run(frames):
-        pdf = pd.concat(list(frames), ignore_index=True).sort_values(["scope", "pos", "slot"])
+        pdf = pd.concat([pd.DataFrame({"scope": [], "pos": [], "slot": [], "sf": []}, dtype=object), *frames], ignore_index=True).sort_values(["scope", "pos", "slot"])
         held: dict[tuple, set] = {}
-        scopes, places = [], []
-        for (scope, pos), rows in pdf.groupby(["scope", "pos"], sort=False):
-            own = held.setdefault(scope, set())
-            keys = list(zip(rows.slot, rows.sf, strict=True))
-            if not any(k in own for k in keys):
-                own.update(keys)
-                scopes.append(scope)
-                places.append(pos)
-        yield pd.DataFrame({"scope": scopes, "pos": np.array(places, np.int64)})
+        found = []
+        for key, rows in itertools.groupby(zip(pdf.scope.tolist(), pdf.pos.tolist(), pdf.slot.tolist(), pdf.sf.tolist(), strict=True), key=lambda r: r[:2]):
+            own, slots = held.setdefault(key[0], set()), [r[2:] for r in rows]
+            if own.isdisjoint(slots):
+                own.update(slots)
+                found.append(key)
+        yield pd.DataFrame({"scope": [k[0] for k in found], "pos": np.array([k[1] for k in found], np.int64)})
 
     return active.coalesce(1).mapInPandas(run, "scope string, pos long")
 
