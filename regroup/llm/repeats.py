@@ -63,8 +63,6 @@ KINDS = (BYTES, WORDS)
 LENGTH = BYTES.length
 #: Document ids (8 bytes) that a broadcast may hold.
 BROADCAST_ROWS = 1 << 20
-#: Grams (8 bytes) that a broadcast may hold.
-BROADCAST_GRAMS = 1 << 20
 #: Bytes of text that a task works on at once.
 SLICE_BYTES = 1 << 20
 #: Named sequences that one suffix array sorts.
@@ -311,7 +309,7 @@ def repeated_spans(docs: DataFrame) -> DataFrame:
     twin, kind = F.col("lo") < F.col("hi"), (F.col("place") % 2).cast("byte")
     every = stage(_anchor_rows(docs), "anchors")
     twice = stage(every.groupBy("gram").agg(F.count("*").alias("n")).where("n > 1").select("gram"), "twice")
-    refs = stage(every.join(narrow_side(twice, BROADCAST_GRAMS), "gram", "left_semi"), "refs")
+    refs = stage(every.join(twice.hint("shuffle_merge"), "gram", "left_semi"), "refs")
     release(every, twice)
     # bytes: places tell strings apart, so each context that stands once has an owner of its own; words: documents do
     own = F.xxhash64("doc_id", "th")
