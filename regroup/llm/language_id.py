@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from regroup.llm.common import held_out
+from regroup.llm.common import bound_batches, held_out
 from regroup.llm.textkit import slices, utf8
 
 WINDOW = 256
@@ -29,6 +29,8 @@ WIDTHS = (2, 3, 4)
 FILTERS = 12
 TRAIN_DOCS = 4000
 UNKNOWN = "und"
+#: Bytes of text whose windows are laid out at once (nine bytes of scratch each, or more).
+SLICE = 1 << 19
 #: UTF-8 bytes above 127 and ASCII letters count as the letters that weigh a window.
 _LETTER = np.zeros(256, np.float32)
 _LETTER[[*range(65, 91), *range(97, 123), *range(128, 256)]] = 1
@@ -49,11 +51,15 @@ class ByteCnn:
         position and one addition give all filters.
         """
         two, three, four = (self.tables[w] for w in WIDTHS)
-        pair = lambda t, i: t[i][:, None, :] + t[i + 1][None, :, :]
-        last = np.broadcast_to(three[2][:, None, :], (256, 256, three.shape[2]))
-        whole = np.concatenate([pair(two, 0), pair(three, 0), pair(four, 0), last, pair(four, 2)], axis=2).reshape(65536, -1)
-        scale = 12_000 / max(1e-6, float(np.abs(whole).max()))
-        return np.ascontiguousarray(np.round(whole * scale).astype(np.int16)), scale
+        none = np.zeros_like(three[2])
+        pairs = [(two[0], two[1]), (three[0], three[1]), (four[0], four[1]), (three[2], none), (four[2], four[3])]
+        # rounding keeps order, so the extremes of a sum of two rows are the sums of their extremes
+        most = max(float(np.abs(f(a, axis=0) + f(b, axis=0)).max()) for a, b in pairs for f in (np.max, np.min))
+        scale, whole, at = 12_000 / max(1e-6, most), np.empty((256, 256, sum(a.shape[1] for a, _ in pairs)), np.int16), 0
+        for a, b in pairs:  # one block of columns at a time, so that little is held beside the table
+            whole[:, :, at : at + a.shape[1]] = np.round((a[:, None, :] + b[None, :, :]) * scale)
+            at += a.shape[1]
+        return whole.reshape(65536, -1), scale
 
 
 def _windows(raw: np.ndarray, off: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
@@ -178,6 +184,7 @@ def predict(docs: DataFrame, model: ByteCnn | None, doc_id: str = "doc_id", text
     lettered = F.col(text).rlike(r"\p{L}")
     if model is None:
         return docs.withColumns({"lang_pred": F.lit(UNKNOWN), "score": F.lit(0.0)})
+    bound_batches(docs.sparkSession)
     out = docs.drop("lang_pred", "score").withColumn("__lettered", F.coalesce(lettered, F.lit(False)))
     schema = out.schema
     at = schema.fieldNames().index(text)
@@ -188,7 +195,7 @@ def predict(docs: DataFrame, model: ByteCnn | None, doc_id: str = "doc_id", text
         parts = model.fused()
         names = np.array(model.labels, object)
         for whole in batches:
-            for batch in slices(whole, text):
+            for batch in slices(whole, text, SLICE):
                 raw, off = utf8(batch.column(at))
                 p = apply_model(model, parts, raw, off)
                 known = batch.column(batch.num_columns - 1).to_numpy(zero_copy_only=False) & (np.diff(off) > 0)
